@@ -30,9 +30,11 @@ from .tokens import cache_for, with_end
 
 MAGIC = b"RANKVB01"
 #: text bytes that one file is planned for
-FILE_BYTES = 32 << 20
+FILE_BYTES = 16 << 20
+#: values coded or decoded at once (a multiple of four)
+CHUNK = 1 << 20
 #: bytes of the four values under every control byte
-_SIZES = (np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1
+_SIZES = ((np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1).astype(np.uint8)
 
 
 def encode_ranks(ranks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -50,7 +52,7 @@ def encode_ranks(ranks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 def decode_ranks(control: np.ndarray, data: np.ndarray, n: int) -> np.ndarray:
     """The ``n`` values under the control bytes."""
     size = _SIZES[control].ravel()
-    first = np.cumsum(size) - size
+    first = np.cumsum(size, dtype=np.int64) - size
     out = data[first].astype(np.uint32)
     for k in range(1, int(size.max(initial=1))):
         more = np.flatnonzero(size > k)
@@ -63,9 +65,9 @@ def encode_file(doc_ids: np.ndarray, counts: np.ndarray, ids: np.ndarray) -> byt
     by_rank = np.argsort(-seen, kind="stable")[: np.count_nonzero(seen)]
     rank_of = np.zeros(len(seen), np.uint32)
     rank_of[by_rank] = np.arange(len(by_rank))
-    control, data = encode_ranks(rank_of[ids] if len(ids) else np.zeros(0, np.uint32))
+    coded = [encode_ranks(rank_of[ids[k : k + CHUNK]]) for k in range(0, len(ids), CHUNK)]
     head = MAGIC + struct.pack("<4Q", 1, len(doc_ids), len(ids), len(by_rank))
-    return b"".join([head, by_rank.astype("<u4").tobytes(), doc_ids.astype("<i8").tobytes(), counts.astype("<u4").tobytes(), control.tobytes(), data.tobytes()])
+    return b"".join([head, by_rank.astype("<u4").tobytes(), doc_ids.astype("<i8").tobytes(), counts.astype("<u4").tobytes(), *(c.tobytes() for c, _ in coded), *(d.tobytes() for _, d in coded)])
 
 
 def decode_file(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -79,7 +81,13 @@ def decode_file(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         parts.append(np.frombuffer(blob, kind, count, at))
         at += parts[-1].nbytes
     by_rank, doc_ids, counts, control = parts
-    return doc_ids, counts, by_rank[decode_ranks(control, np.frombuffer(blob, np.uint8, offset=at), n)].astype(np.uint32)
+    ids = np.empty(n, np.uint32)
+    for k in range(0, n, CHUNK):
+        part = control[k // 4 : (k + CHUNK) // 4]
+        data = np.frombuffer(blob, np.uint8, int(_SIZES[part].sum()), at)
+        ids[k : k + CHUNK] = by_rank[decode_ranks(part, data, min(CHUNK, n - k))]
+        at += len(data)
+    return doc_ids, counts, ids
 
 
 def write_token_files(docs: DataFrame, vocabulary: str, folder: str, end_id: int = END_ID, file_bytes: int = FILE_BYTES) -> list[tuple[int, str, int, int]]:
