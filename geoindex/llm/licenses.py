@@ -130,13 +130,13 @@ def oracle_sql() -> str:
     lower = "translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
     word = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
     places = " UNION ALL ".join(
-        f"SELECT rid, i - 1 AS at, '{label}' AS label FROM w, unnest(range(1, len(ws) + 1)) AS t(i) WHERE " + " AND ".join(f"ws[i + {k}] = '{p}'" for k, p in enumerate(phrase.split())) for phrase, label in BASE.items()
+        f"SELECT rid, i - 1 AS place, '{label}' AS label FROM w, unnest(range(1, len(ws) + 1)) AS t(i) WHERE " + " AND ".join(f"ws[i + {k}] = '{p}'" for k, p in enumerate(phrase.split())) for phrase, label in BASE.items()
     )
     return f"""
 WITH d AS (SELECT row_number() OVER () AS rid, doc_id, {lower} AS text FROM (SELECT doc_id, coalesce(text, '') AS text FROM documents)),
 w AS (SELECT rid, regexp_extract_all(text, '{word}') AS ws FROM d),
 p AS ({places}),
-b AS (SELECT rid, count(*) AS n, min(at) AS lo, max(at) AS hi, string_agg(DISTINCT label, ',' ORDER BY label) AS ls FROM p GROUP BY rid),
+b AS (SELECT rid, count(*) AS n, min(place) AS lo, max(place) AS hi, string_agg(DISTINCT label, ',' ORDER BY label) AS ls FROM p GROUP BY rid),
 t AS (SELECT * FROM (VALUES {templates}) AS v(label, ws, need)),
 li AS (SELECT DISTINCT rid, list_distinct(regexp_extract_all(line, '{word}')) AS have FROM d, unnest(string_split(text, chr(10))) AS u(line)),
 m AS (SELECT rid, label, len(list_intersect(have, ws)) / CAST(len(ws) AS DOUBLE) AS c FROM li, t WHERE len(list_intersect(have, ws)) >= need),

@@ -7,7 +7,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import licenses, mixing, packing, quality, token_files
+from . import jaccard, licenses, mixing, packing, quality, token_files
 from .common import read_table
 
 
@@ -26,6 +26,10 @@ def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sources(read_table(spark, sf_dir, "documents").select("doc_id", "source"))
 
 
+def op2_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.jaccard_components(read_table(spark, sf_dir, "documents"))
+
+
 def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.best_fit_pack(read_table(spark, sf_dir, "documents"), vocabulary_path())
 
@@ -43,7 +47,7 @@ def op9_token_id_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op3_best_fit_packing, op4_license_scan, op9_token_id_files, op10_quality_rules)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_ngram_jaccard_join, op3_best_fit_packing, op4_license_scan, op9_token_id_files, op10_quality_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
