@@ -133,7 +133,7 @@ def prefix_hash(words: Words, size: int) -> tuple[np.ndarray, np.ndarray]:
     which = np.flatnonzero(words.end - words.start > size)
     start = words.start[which]
     value = (words.prefix_sum[start + size] - words.prefix_sum[start]) * words.inverse[start]
-    return mix64(value + np.uint64(size + 1_000_003) * _MULT), which
+    return mix64(value + np.uint64((size + 1_000_003) * int(_MULT) % (1 << 64))), which
 
 
 def shingles_of(words: Words, rows: int, width: int) -> tuple[np.ndarray, np.ndarray]:

@@ -7,7 +7,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import jaccard, licenses, mixing, packing, quality, token_files
+from . import jaccard, langid, licenses, mixing, packing, quality, token_files, toxicity
 from .common import read_table
 
 
@@ -38,6 +38,14 @@ def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan_licenses(read_table(spark, sf_dir, "documents"))
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score_toxicity(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
+
+
+def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify(read_table(spark, sf_dir, "documents"))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_rules(read_table(spark, sf_dir, "documents"))
 
@@ -47,7 +55,7 @@ def op9_token_id_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op2_ngram_jaccard_join, op3_best_fit_packing, op4_license_scan, op9_token_id_files, op10_quality_rules)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_ngram_jaccard_join, op3_best_fit_packing, op4_license_scan, op6_toxicity, op7_language_id, op9_token_id_files, op10_quality_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
