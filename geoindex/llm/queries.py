@@ -6,8 +6,9 @@ import os
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import jaccard, langid, licenses, mixing, packing, quality, token_files, toxicity
+from . import ann, jaccard, langid, licenses, mixing, packing, quality, token_files, toxicity, warc
 from .common import read_table
 
 
@@ -38,6 +39,10 @@ def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan_licenses(read_table(spark, sf_dir, "documents"))
 
 
+def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.archive_round_trip(read_table(spark, sf_dir, "pages"))
+
+
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score_toxicity(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
 
@@ -50,13 +55,17 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_rules(read_table(spark, sf_dir, "documents"))
 
 
+def op8_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.search(read_table(spark, sf_dir, "embeddings"), F.col("vec_id") % 100 == 0)
+
+
 def op9_token_id_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.token_files(read_table(spark, sf_dir, "documents"), vocabulary_path())
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op2_ngram_jaccard_join, op3_best_fit_packing, op4_license_scan, op6_toxicity, op7_language_id, op9_token_id_files, op10_quality_rules)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_ngram_jaccard_join, op3_best_fit_packing, op4_license_scan, op5_warc, op6_toxicity, op7_language_id, op8_nearest_neighbours, op9_token_id_files, op10_quality_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_license_scan": licenses.oracle_sql(), "op10_quality_rules": quality.oracle_sql()}
+    return {"op4_license_scan": licenses.oracle_sql(), "op5_warc": warc.oracle_sql(), "op10_quality_rules": quality.oracle_sql()}

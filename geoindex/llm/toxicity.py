@@ -24,7 +24,7 @@ from .common import fold_of, materialise
 #: bounds on the labelled documents learned from, by label, and on the features
 TRAIN_TOXIC, TRAIN_CLEAN, FEATURES = 4000, 8000, 4096
 #: a feature needs so many documents, such a z-score and such a share of toxic documents
-LEAST_DOCS, LEAST_Z, LEAST_PURITY = 4, 4.0, 0.5
+LEAST_DOCS, LEAST_Z, LEAST_PURITY = 4, 4.0, 0.25
 PREFIXES = (4, 5, 6)
 NEIGHBOURS, BLOCK = 15, 128
 #: weight of the base rate among the votes
