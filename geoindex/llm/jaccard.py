@@ -327,3 +327,11 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     known = known.join(lowest, "component").select(F.col("node").alias("_node"), F.col("id").alias("class_id"), "component_id", F.col("size").alias("class_size"))
     out = rows.select("doc_id", "n", "node").join(known, (F.col("node") == F.col("_node")) & (F.col("n") > 0), "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("class_size", F.lit(1)).alias("class_size"))
+
+
+def keep_representatives(docs: DataFrame, width: int, percent: int) -> DataFrame:
+    """The rows of ``docs`` whose doc_id is the smallest of its component; documents without words stay, repeated rows of a kept doc_id give one row."""
+    found = jaccard_components(docs, width, percent)
+    keep = found.where(F.col("component_id").eqNullSafe(F.col("doc_id"))).select(F.col("doc_id").alias("_id")).distinct()
+    kept = docs.join(keep, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi")
+    return kept.dropDuplicates(["doc_id"])
