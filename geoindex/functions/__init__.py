@@ -1 +1 @@
-"""Functions of the engine."""
+"""Column builders, coordinate functions and range spaces."""

@@ -42,8 +42,12 @@ def shipped(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkS
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    from .plans import workloads
+
+    return dict(workloads.QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    from .plans import workloads
+
+    return dict(workloads.SQL)
