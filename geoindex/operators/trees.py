@@ -271,7 +271,7 @@ class NestedBoxTree(BoxTree):
         """Shrink to the first box on the heavy walk with at most 2/3 of the points, passing the fork with the hole if there is one."""
         lo, hi, hole = self.geometry[node]
         n, box, part, last = len(own), (lo, hi), own, (lo, hi)
-        while 3 * len(part) > 2 * n:
+        while 3 * len(part) > 2 * n and not (x[part] == x[part[0]]).all():
             axis, mid = _longest(*box)
             right = x[part, axis] >= mid
             heavy = right.sum() * 2 >= len(part)
@@ -279,6 +279,8 @@ class NestedBoxTree(BoxTree):
             part = part[right] if heavy else part[~right]
             if hole and _within(hole, box):
                 last = box
+        if box == (lo, hi):
+            return self._cut(node, x, own)
         if not hole or _within(hole, box):
             return self._inner(node, box, x, own)
         out = []
@@ -440,7 +442,7 @@ class SimplexTree(Tree):
         c = self.array("corners")[node]
         planes = query.reshape(len(query), -1, self.d + 1)
         value = np.einsum("nkd,nhd->nkh", c, planes[:, :, :-1]) - planes[:, None, :, -1]
-        slack = 1e-9 * (np.abs(np.einsum("nkd,nhd->nkh", np.abs(c), np.abs(planes[:, :, :-1]))).max(axis=(1, 2)) + 1e-300)
+        slack = 1e-6 * (np.abs(np.einsum("nkd,nhd->nkh", np.abs(c), np.abs(planes[:, :, :-1]))).max(axis=(1, 2)) + 1e-300)
         inside = (value <= -slack[:, None, None]).all(axis=(1, 2))
         apart = (value > slack[:, None, None]).all(axis=1).any(axis=1)
         return np.where(apart, DISJOINT, np.where(inside, INSIDE, CROSSING))
@@ -471,7 +473,7 @@ def _ratio(x: np.ndarray, corners: np.ndarray, a: np.ndarray, b: np.ndarray) ->
     origin = corners[:, 0]
     edges = np.swapaxes(corners[:, 1:] - origin[:, None], 1, 2)
     size = np.abs(edges).max(axis=(1, 2))
-    flat = np.abs(np.linalg.det(edges / np.where(size > 0, size, 1)[:, None, None])) < 1e-30
+    flat = np.abs(np.linalg.det(edges / np.where(size > 0, size, 1)[:, None, None])) < 1e-9
     rest = np.linalg.solve(np.where(flat[:, None, None], np.eye(d), edges), (x - origin)[:, :, None])[:, :, 0]
     full = np.concatenate([1 - rest.sum(1, keepdims=True), rest], axis=1)
     rows = np.arange(n)
