@@ -146,7 +146,7 @@ def identify(docs: DataFrame, model: tuple | None = None) -> DataFrame:
 
 def keep_identified(docs: DataFrame, least: float = 0.5) -> DataFrame:
     """The rows whose language is determined with at least ``least`` and does not contradict a declared one with certainty over 0.999."""
-    found = identify(docs).select(F.col("doc_id").alias("_id"), "lang_pred", "score").dropDuplicates(["_id"])
+    found = identify(docs).select(F.col("doc_id").alias("_id"), F.col("lang_pred").alias("_pred"), F.col("score").alias("_score")).dropDuplicates(["_id"])
     joined = docs.join(found, F.col("doc_id").eqNullSafe(F.col("_id")), "left")
-    bad = (F.col("lang_pred") == UNDETERMINED) | (F.col("score") < least) | ((F.col("lang_pred") != F.col("lang")) & (F.col("score") > 0.999))
+    bad = (F.col("_pred") == UNDETERMINED) | (F.col("_score") < least) | ((F.col("_pred") != F.col("lang")) & (F.col("_score") > 0.999))
     return joined.where(~F.coalesce(bad, F.lit(False))).select(*docs.columns)
