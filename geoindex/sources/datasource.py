@@ -83,5 +83,7 @@ class IndexReader(DataSourceReader):
 
 
 def register(spark: SparkSession) -> None:
+    """Make the format known and let Spark hand filters to it (a runtime setting)."""
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(IndexSource)
 
