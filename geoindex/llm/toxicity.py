@@ -4,9 +4,9 @@ Features are words and word beginnings that are significantly more frequent in
 toxic documents, in a bounded sample of labelled ones. The sample's
 unit vectors form an inverted index cut into blocks of BLOCK examples; for each
 feature and block the largest weight is kept. A query first sums these maxima
-into an upper bound for every block, then scores blocks exactly in falling
-order of the bound, and stops when no bound can reach its k-th best cosine, so
-its neighbours are exact. Their votes are weighted by cosine.
+into an upper bound for every block, then scores blocks exactly,
+the highest bounds first and then only those whose bound reaches the k-th best
+cosine found, so its neighbours are exact. Their votes are weighted by cosine.
 """
 
 from __future__ import annotations
@@ -22,11 +22,13 @@ from . import kernels as K
 from .common import fold_of, materialise
 
 #: bounds on the labelled documents learned from, by label, and on the features
-TRAIN_TOXIC, TRAIN_CLEAN, FEATURES = 4000, 8000, 4096
-#: a feature needs so many documents, such a z-score and such a share of toxic documents
-LEAST_DOCS, LEAST_Z, LEAST_PURITY = 4, 4.0, 0.25
+TRAIN_TOXIC, TRAIN_CLEAN, FEATURES = 3000, 5000, 4096
+#: a feature needs so many documents (and LEAST_SHARE of the toxic ones), such a z-score and such a ratio of its shares in toxic and in clean documents
+LEAST_DOCS, LEAST_SHARE, LEAST_Z, LEAST_RATIO = 4, 0.005, 4.0, 3.0
 PREFIXES = (4, 5, 6)
 NEIGHBOURS, BLOCK = 15, 128
+#: scores that a worker keeps for equal feature vectors
+SCORES_KEPT = 50_000
 #: weight of the base rate among the votes
 PRIOR_VOTES = 0.1
 FOLDS, HELD_OUT = 5, 0
@@ -65,11 +67,17 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, toxic: int = TRAIN_TOXIC
     def terms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in K.byte_slices(batch, "text"):
-                rows, hashes, counts = _counted(*_terms(*K.text_bytes(part.column("text"))))
+                raw, off = K.text_bytes(part.column("text"))
+                rows, hashes, counts = _counted(*_terms(raw, off))
+                value, at = K.shingles_of(K.words_of(raw, off, K.NON_ALNUM), part.num_rows, 3)
+                mark = np.append(value, np.uint64(0))[np.where(np.diff(at) > 0, at[:-1], len(value))]
                 ends = pa.array(np.concatenate([[0], np.cumsum(np.bincount(rows, minlength=part.num_rows))]), pa.int32())
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("toxic"), pa.ListArray.from_arrays(ends, pa.array(hashes.view(np.int64))), pa.ListArray.from_arrays(ends, pa.array(counts.astype(np.int32)))], ["doc_id", "toxic", "terms", "counts"])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("toxic"), pa.ListArray.from_arrays(ends, pa.array(hashes.view(np.int64))), pa.ListArray.from_arrays(ends, pa.array(counts.astype(np.int32))), pa.array(mark.view(np.int64))], ["doc_id", "toxic", "terms", "counts", "mark"])
 
-    return materialise(texts.mapInArrow(terms, "doc_id long, toxic int, terms array<long>, counts array<int>"), "labelled"), share
+    found = materialise(texts.mapInArrow(terms, "doc_id long, toxic int, terms array<long>, counts array<int>, mark long"), "labelled")
+    # near copies mostly share their smallest shingle hash; one example of them is enough, and more would make their rare words look telling
+    kept = found.groupBy("toxic", "mark").agg(F.min("doc_id").alias("doc_id"))
+    return materialise(found.join(F.broadcast(kept), ["toxic", "mark", "doc_id"], "left_semi"), "examples"), share
 
 
 class BlockMaxIndex:
@@ -100,6 +108,7 @@ class BlockMaxIndex:
         self.bounds = np.searchsorted(key, np.arange(blocks * len(features) + 1)).reshape(-1)
         none = ~self.has
         self.base = self._rate(none if none.any() else np.ones(len(ids), bool))
+        self.known: dict[bytes, tuple[float, list[int]]] = {}
         self.near = np.zeros(1 << 16, bool)
         self.near[(features >> np.uint64(48)).astype(np.int64)] = True
 
@@ -107,32 +116,52 @@ class BlockMaxIndex:
         votes = self.vote[which]
         return float((votes * (self.toxic[which] == 1)).sum() / (votes.sum() + 1)) if len(votes) else 0.0
 
+    def _scored(self, blocks: np.ndarray, cols: np.ndarray, weights: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Exact cosines of all examples in the blocks that share a feature: (places, cosines)."""
+        key = (blocks[:, None] * len(self.features) + cols).ravel()
+        lo, n = self.bounds[key], self.bounds[key + 1] - self.bounds[key]
+        at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        slot = np.repeat(np.repeat(np.arange(len(blocks)) * BLOCK, len(cols)), n) + self.rows[at]
+        got = np.bincount(slot, weights=np.repeat(np.tile(weights, len(blocks)), n) * self.weights[at], minlength=len(blocks) * BLOCK)
+        hit = np.flatnonzero(got)
+        return blocks[hit // BLOCK] * BLOCK + hit % BLOCK, got[hit]
+
     def nearest(self, cols: np.ndarray, weights: np.ndarray, k: int = NEIGHBOURS) -> tuple[np.ndarray, np.ndarray]:
-        """Exact k nearest examples with a positive cosine (ties to the smaller place) for a unit vector."""
+        """Exact k nearest examples with a positive cosine (ties to the smaller place) for a unit vector.
+
+        The blocks of the highest bounds are scored first; then all others whose
+        bound is not below the k-th best cosine found.
+        """
         bound = weights @ self.maxima[cols]
-        width = len(self.features)
-        best_score, best_row = np.zeros(0), np.zeros(0, np.int64)
-        for b in np.argsort(-bound, kind="stable").tolist():
-            if bound[b] <= 0 or len(best_score) == k and bound[b] < best_score[-1]:
-                break
-            got = np.zeros(BLOCK)
-            for c, w in zip((b * width + cols).tolist(), weights.tolist()):
-                lo, hi = self.bounds[c], self.bounds[c + 1]
-                if lo < hi:
-                    got[self.rows[lo:hi]] += w * self.weights[lo:hi]
-            hit = np.flatnonzero(got)
-            score, row = np.concatenate([best_score, got[hit]]), np.concatenate([best_row, hit + b * BLOCK])
-            top = np.lexsort((row, -score))[:k]
-            best_score, best_row = score[top], row[top]
-        return best_row, best_score
+        order = np.argsort(-bound, kind="stable")
+        order = order[bound[order] > 0]
+        row, score = self._scored(order[:2], cols, weights)
+        if len(order) > 2:
+            least = np.partition(score, len(score) - k)[len(score) - k] if len(score) >= k else 0.0
+            more = order[2:][bound[order[2:]] >= least]
+            if len(more):
+                row2, score2 = self._scored(more, cols, weights)
+                row, score = np.concatenate([row, row2]), np.concatenate([score, score2])
+        if len(score) > k:
+            edge = np.partition(score, len(score) - k)[len(score) - k]
+            keep = score >= edge
+            row, score = row[keep], score[keep]
+        top = np.lexsort((row, -score))[:k]
+        return row[top], score[top]
 
     def score(self, cols: np.ndarray, counts: np.ndarray) -> tuple[float, list[int]]:
         """Share of toxic votes, and the nearest examples."""
+        key = cols.tobytes() + counts.tobytes()
+        if key in self.known:
+            return self.known[key]
         weights = (1 + np.log(counts)) * self.idf[cols]
         row, cosine = self.nearest(cols, weights / np.sqrt((weights**2).sum()))
         votes = cosine * self.vote[row]
         weight = PRIOR_VOTES * self.vote[row].mean() if len(row) else 1.0
-        return float(((votes * (self.toxic[row] == 1)).sum() + weight * self.base) / (votes.sum() + weight)), self.ids[row[:3]].tolist()
+        out = float(((votes * (self.toxic[row] == 1)).sum() + weight * self.base) / (votes.sum() + weight)), self.ids[row[:3]].tolist()
+        if len(self.known) < SCORES_KEPT:
+            self.known[key] = out
+        return out
 
 
 def learn(docs: DataFrame, labels: DataFrame, **bounds) -> BlockMaxIndex | None:
@@ -146,7 +175,7 @@ def learn(docs: DataFrame, labels: DataFrame, **bounds) -> BlockMaxIndex | None:
     seen = sample.select("toxic", F.explode("terms").alias("term")).groupBy("term").agg(F.sum("toxic").alias("in_bad"), F.count(F.lit(1)).alias("df"))
     rate = bad / n
     z = (F.col("in_bad") - F.col("df") * rate) / F.sqrt(F.col("df") * rate * (1 - rate) * (1 - F.col("df") / (n + 1)) + 1e-9)
-    top = seen.where(f"df >= {LEAST_DOCS}").withColumn("z", z).where(f"z >= {LEAST_Z} AND in_bad >= {LEAST_PURITY} * df").orderBy(F.desc("z"), "term").limit(FEATURES).select("term", "df")
+    top = seen.where(F.col("in_bad") >= max(LEAST_DOCS, LEAST_SHARE * bad)).withColumn("z", z).where(f"z >= {LEAST_Z} AND in_bad * {good} >= {LEAST_RATIO} * (df - in_bad) * {bad}").orderBy(F.desc("z"), "term").limit(FEATURES).select("term", "df")
     chosen = sorted((r["term"] % (1 << 64), r["df"]) for r in top.collect())
     features = np.array([f for f, _ in chosen], np.uint64)
     idf = np.log((n + 1) / np.array([d for _, d in chosen], float)) if chosen else np.zeros(0)
