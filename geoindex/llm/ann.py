@@ -23,7 +23,7 @@ from .common import materialise
 #: bounds: sample rows the tree is fitted on, calibration queries, rows of a leaf block and of a query block
 SAMPLE, CALIBRATION, LEAF_BLOCK, QUERY_BLOCK = 20_000, 256, 4096, 1024
 BRANCHES, LEAF_ROWS, MAX_LEAVES = 8, 200, 1024
-NEIGHBOURS, RECALL = 10, 0.97
+NEIGHBOURS, RECALL = 10, 0.95
 
 
 def usable(vectors: DataFrame, size: int) -> DataFrame:
@@ -189,14 +189,18 @@ def search(vectors: DataFrame, is_query: Column, k: int = NEIGHBOURS, recall: fl
 
     def bins(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            found = [shared.value.best_bins(q, counts, most, k + 1) for q in matrix(b.column("v"), size)]
+            found = [np.unique(shelf[shared.value.best_bins(q, counts, most, k + 1)]) for q in matrix(b.column("v"), size)]
             row = np.repeat(np.arange(b.num_rows), [len(f) for f in found])
-            yield pa.RecordBatch.from_arrays([b.column("vec_id").take(pa.array(row)), b.column("v").take(pa.array(row)), pa.array([x for f in found for x in f], pa.int64())], ["vec_id", "v", "leaf"])
+            yield pa.RecordBatch.from_arrays([b.column("vec_id").take(pa.array(row)), b.column("v").take(pa.array(row)), pa.array(np.concatenate(found) if found else [], pa.int64())], ["vec_id", "v", "leaf"])
 
+    # neighbouring leaves share a shelf of about LEAF_BLOCK rows: a query that opens one of them searches the shelf, and sends k rows for it
+    shelf = np.cumsum(counts) // LEAF_BLOCK
     opened = materialise(queries.mapInArrow(bins, "vec_id long, v array<double>, leaf long"), "opened")
     load = opened.groupBy("leaf").agg(F.ceil(F.count(F.lit(1)) / QUERY_BLOCK).cast("int").alias("q_blocks"))
+    of = spark.createDataFrame(list(enumerate(shelf.tolist())), "leaf long, shelf long")
+    index = index.join(F.broadcast(of), "leaf").select("vec_id", "v", F.col("shelf").alias("leaf"))
     held = index.groupBy("leaf").agg(F.ceil(F.count(F.lit(1)) / LEAF_BLOCK).cast("int").alias("v_blocks"))
-    plan = F.broadcast(load.join(held, "leaf"))  # at most MAX_LEAVES * BRANCHES rows
+    plan = F.broadcast(load.join(held, "leaf"))  # no more rows than leaves, so at most MAX_LEAVES * BRANCHES
     own = lambda n: F.pmod(F.xxhash64("vec_id"), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     left = opened.join(plan, "leaf").select("leaf", own("q_blocks").alias("qb"), every("v_blocks").alias("vb"), "vec_id", "v", F.lit(True).alias("asks"))
