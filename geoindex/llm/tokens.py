@@ -19,7 +19,7 @@ import pyarrow.compute as pc
 from . import kernels as K
 
 #: distinct words that a worker's cache holds before it is emptied
-CACHE_WORDS = 700_000
+CACHE_WORDS = 250_000
 
 _ASCII_ALNUM = np.zeros(256, bool)
 _ASCII_SYMBOL = np.zeros(256, bool)
