@@ -19,6 +19,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -31,9 +32,13 @@ from .components import components
 WIDTH, PERCENT = 4, 85
 #: counters of the frequency sketch (a fixed size, whatever the corpus)
 SKETCH = 1 << 20
+#: bits of the filters that spare rows a shuffle (fixed too)
+FILTER = 1 << 25
 #: classes that one traversal takes from a group; larger groups are dealt as pairs of such blocks
 BLOCK = 2048
 LEAF, FANOUT = 8, 8
+#: groups of at most so many members are a leaf and are compared side by side
+SMALL = 16
 
 
 def _slices(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
@@ -71,13 +76,61 @@ def frequency_classes(docs: DataFrame, width: int, slots: int = SKETCH) -> np.nd
     return out.ravel()
 
 
+def id_filter(keys: DataFrame, slots: int = FILTER) -> np.ndarray:
+    """A bit set of fixed size over the 64-bit values of the one column of ``keys``: a clear bit means the value is not there.
+
+    Larger key sets only make it let more through; exact joins follow.
+    """
+    blocks = 64
+    name = keys.columns[0]
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = np.zeros(slots, bool)
+        for b in batches:
+            bits[_slot(b.column(0).to_numpy(), slots)] = True
+        used = np.flatnonzero(bits.reshape(blocks, -1).any(axis=1))
+        packed = np.packbits(bits.reshape(blocks, -1)[used], axis=1)
+        yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array([x.tobytes() for x in packed], pa.binary())], ["block", "bits"])
+
+    def merge(table: pa.Table) -> pa.Table:
+        total = np.zeros(slots // blocks // 8, np.uint8)
+        for x in table.column("bits"):
+            total |= np.frombuffer(x.as_buffer(), np.uint8)
+        return pa.table({"block": table.column("block").slice(0, 1), "bits": pa.array([total.tobytes()], pa.binary())})
+
+    few = keys.select(F.col(name).cast("long")).where(F.col(name).isNotNull()).coalesce(2 * keys.sparkSession.sparkContext.defaultParallelism)
+    out = np.zeros((blocks, slots // blocks // 8), np.uint8)
+    for r in few.mapInArrow(mark, "block int, bits binary").groupBy("block").applyInArrow(merge, "block int, bits binary").collect():
+        out[r["block"]] = np.frombuffer(r["bits"], np.uint8)
+    return out.ravel()
+
+
+def _slot(values: np.ndarray, slots: int) -> np.ndarray:
+    return (K.mix64(np.ascontiguousarray(values).view(np.uint64)) & np.uint64(slots - 1)).astype(np.int64)
+
+
+def passing(df: DataFrame, key: str, bits: np.ndarray, keep: bool = True) -> DataFrame:
+    """Rows whose key may be in the filter (null keys too), or the others."""
+    shared = df.sparkSession.sparkContext.broadcast(bits)
+
+    def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = shared.value
+        for b in batches:
+            col = b.column(key)
+            at = _slot(pc.fill_null(col, 0).to_numpy(), 8 * len(bits))
+            hit = (bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool) | col.is_null().to_numpy(zero_copy_only=False)
+            yield b.filter(pa.array(hit == keep))
+
+    return df.mapInArrow(test, ", ".join(f"`{c}` {t}" for c, t in df.dtypes))
+
+
 def prefix_length(n: np.ndarray, percent: int) -> np.ndarray:
     """Prefix of a set of size n: two sets at the threshold share a token in their prefixes."""
     return np.where(n > 0, n - -(-percent * n // 100) + 1, 0)
 
 
 def signatures(docs: DataFrame, width: int, percent: int, order: np.ndarray) -> DataFrame:
-    """Per row: doc_id, n, node (the fingerprint of the shingle set, equal for a class), prefix shingles and bitmap (a power of two of bits, over twice n)."""
+    """Per row: doc_id, n, print (fingerprint of the shingle set, equal for a class) and its first 64 bits as key, prefix shingles and bitmap (a power of two of bits, over four times n)."""
     shared = docs.sparkSession.sparkContext.broadcast(order)
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -95,11 +148,11 @@ def signatures(docs: DataFrame, width: int, percent: int, order: np.ndarray) ->
             prints = [_print(r.tobytes()) for r in rows]
             maps = [bitmap(r) for r in rows]
             yield pa.RecordBatch.from_arrays(
-                [part.column("doc_id"), pa.array(n, pa.int64()), pa.array(prints, pa.binary()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(prefix, pa.int64())), pa.array(maps, pa.binary())],
-                ["doc_id", "n", "node", "prefix", "bits"],
+                [part.column("doc_id"), pa.array(n, pa.int64()), pa.array(prints, pa.binary()), pa.array([int.from_bytes(p[:8], "little", signed=True) for p in prints], pa.int64()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(prefix, pa.int64())), pa.array(maps, pa.binary())],
+                ["doc_id", "n", "print", "key", "prefix", "bits"],
             )
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(sign, "doc_id long, n long, node binary, prefix array<long>, bits binary")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(sign, "doc_id long, n long, print binary, key long, prefix array<long>, bits binary")
 
 
 def _print(tokens: bytes) -> bytes:
@@ -107,7 +160,7 @@ def _print(tokens: bytes) -> bytes:
 
 
 def bitmap(tokens: np.ndarray) -> bytes:
-    size = 1 << max(6, int(2 * len(tokens)).bit_length())
+    size = 1 << max(6, int(4 * len(tokens)).bit_length())
     bits = np.zeros(size, bool)
     bits[(tokens >> np.uint64(20) & np.uint64(size - 1)).astype(np.int64)] = True
     return np.packbits(bits, bitorder="little").tobytes()
@@ -207,27 +260,11 @@ def _candidates(percent: int):
 
 
 def _group_pairs(table: pa.Table, edges: np.ndarray, percent: int) -> pa.RecordBatch:
-    """Pairs of the groups between ``edges``: large groups by their trees, small ones (a single leaf) side by side."""
+    """Pairs of the groups between ``edges``, by their trees."""
     n, label, side, i, j = (table.column(c).to_numpy() for c in ("n", "label", "side", "i", "j"))
     bits = [x.as_buffer() for x in table.column("bits")]
-    size = np.diff(edges)
-    of = np.repeat(np.arange(len(size)), size)
-    small = (size <= 2 * LEAF)[of]
     us, vs = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
-    for d in range(1, 2 * LEAF):
-        a = np.flatnonzero((of[d:] == of[:-d]) & small[d:])
-        b = a + d
-        ok = (label[a] != label[b]) & (100 * n[a] >= percent * n[b]) & (100 * n[b] >= percent * n[a]) & ((i[a] == j[a]) | (side[a] != side[b]))
-        a, b = a[ok], b[ok]
-        most = np.empty(len(a), np.int64)
-        for k, (x, y) in enumerate(zip(a.tolist(), b.tolist())):
-            m = _matrix([bits[x], bits[y]])
-            spare = n[[x, y]] - np.bitwise_count(m).sum(axis=1).astype(np.int64)
-            most[k] = int(np.bitwise_count(m[0] & m[1]).sum()) + spare.min()
-        ok = (100 + percent) * most >= percent * (n[a] + n[b])
-        us.append(a[ok])
-        vs.append(b[ok])
-    for g in np.flatnonzero(size > 2 * LEAF).tolist():
+    for g in range(len(edges) - 1):
         rows = np.arange(edges[g], edges[g + 1])
         m = _matrix([bits[r] for r in rows.tolist()])
         trees = []
@@ -248,18 +285,79 @@ def _group_pairs(table: pa.Table, edges: np.ndarray, percent: int) -> pa.RecordB
     return pa.RecordBatch.from_arrays([node.take(pa.array(np.concatenate(x))) for x in (us, vs)], ["u", "v"])
 
 
+def _side_by_side(percent: int):
+    """Pairs of all small groups (a single leaf each) of a partition sorted by token: other labels and near sizes only."""
+
+    def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
+        for batch in batches:
+            table = pa.Table.from_batches([batch] if held is None else [*held.to_batches(), batch]).combine_chunks()
+            token = table.column("token").to_numpy()
+            last = int(np.searchsorted(token, token[-1]))
+            held = table.slice(last)
+            yield pairs(table.slice(0, last))
+        if held is not None:
+            yield pairs(held)
+
+    def pairs(table: pa.Table) -> pa.RecordBatch:
+        token, node, n, label = (table.column(c).to_numpy() for c in ("token", "node", "n", "label"))
+        n = n.astype(np.int64)
+        us, vs = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for d in range(1, min(SMALL, len(token))):
+            ok = (token[d:] == token[:-d]) & (label[d:] != label[:-d]) & (100 * n[:-d] >= percent * n[d:]) & (100 * n[d:] >= percent * n[:-d])
+            us.append(node[:-d][ok])
+            vs.append(node[d:][ok])
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(us)), pa.array(np.concatenate(vs))], ["u", "v"])
+
+    return join
+
+
+def _labels(known: DataFrame | None, links: DataFrame) -> DataFrame:
+    """(node, label) after more links; what is known stands as a star around each label, so few rounds follow."""
+    if known is not None:
+        links = links.union(known.where("node <> label").select(F.col("node").alias("u"), F.col("label").alias("v")))
+    return components(links).withColumnRenamed("component", "label")
+
+
+def _best(pairs: DataFrame, by: list[str], most: int = 2) -> DataFrame:
+    """The ``most`` pairs with the highest count c for each value of ``by``; later steps look at all others."""
+    w = Window.partitionBy(*by).orderBy(F.desc("c"), "v", "u")
+    top = pairs.withColumn("_k", F.row_number().over(w)).where(F.col("_k") <= most)
+    return top.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
+
+
+def possible(pairs: DataFrame, single: DataFrame, percent: int) -> DataFrame:
+    """The pairs (u, v) whose largest possible overlap by bitmaps reaches the threshold."""
+    side = lambda c, k: single.select(F.col("node").alias(c), F.col("n").alias(f"n{k}"), F.col("bits").alias(f"b{k}"))
+
+    def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            n1, n2 = b.column("n1").to_numpy(), b.column("n2").to_numpy()
+            most = np.empty(b.num_rows, np.int64)
+            for k, (x, y) in enumerate(zip(b.column("b1"), b.column("b2"))):
+                m = _matrix([x.as_buffer(), y.as_buffer()])
+                spare = np.array([n1[k], n2[k]]) - np.bitwise_count(m).sum(axis=1).astype(np.int64)
+                most[k] = int(np.bitwise_count(m[0] & m[1]).sum()) + spare.min()
+            ok = pa.array((100 + percent) * most >= percent * (n1 + n2))
+            yield pa.RecordBatch.from_arrays([b.column("u").filter(ok), b.column("v").filter(ok)], ["u", "v"])
+
+    both = pairs.join(side("u", 1), "u").join(side("v", 2), "v")
+    return both.select("u", "v", "n1", "n2", "b1", "b2").mapInArrow(test, "u long, v long")
+
+
 def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, width: int, percent: int) -> DataFrame:
-    """The pairs (u, v) of classes whose whole shingle sets reach the threshold."""
-    wanted = pairs.select(F.explode(F.array("u", "v")).alias("node")).distinct()
-    ids = wanted.join(classes, "node").select("id").distinct()
+    """The pairs (u, v) of classes whose whole shingle sets reach the threshold; only texts of these classes are shuffled."""
+    wanted = materialise(pairs.select(F.explode(F.array("u", "v")).alias("node")).distinct().join(classes, "node").select("node", "print", "id"), "wanted")
+    maybe = passing(docs, "doc_id", id_filter(wanted.select("id")))
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for _, value, off in _slices(batches, width):
             data = [value[a:b].tobytes() for a, b in zip(off[:-1], off[1:])]
-            yield pa.RecordBatch.from_arrays([pa.array(map(_print, data), pa.binary()), pa.array(data, pa.binary())], ["node", "tokens"])
+            yield pa.RecordBatch.from_arrays([pa.array(map(_print, data), pa.binary()), pa.array(data, pa.binary())], ["print", "tokens"])
 
-    texts = docs.join(ids, docs["doc_id"].eqNullSafe(ids["id"]), "left_semi")
-    held = materialise(texts.select("text").mapInArrow(sets, "node binary, tokens binary").dropDuplicates(["node"]), "sets")
+    texts = maybe.join(wanted.select("id").distinct(), F.col("doc_id").eqNullSafe(F.col("id")), "left_semi")
+    held = texts.select("text").mapInArrow(sets, "print binary, tokens binary").join(wanted.select("print", "node"), "print").select("node", "tokens").dropDuplicates(["node"])
+    held = materialise(held, "sets")
     both = pairs.join(held.select(F.col("node").alias("u"), F.col("tokens").alias("_a")), "u").join(held.select(F.col("node").alias("v"), F.col("tokens").alias("_b")), "v")
 
     def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -272,7 +370,28 @@ def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, width: int,
                 ok[k] = 100 * shared >= percent * (len(x) + len(y) - shared)
             yield pa.RecordBatch.from_arrays([batch.column("u").filter(pa.array(ok)), batch.column("v").filter(pa.array(ok))], ["u", "v"])
 
-    return both.select("u", "v", "_a", "_b").mapInArrow(test, "u binary, v binary")
+    return both.select("u", "v", "_a", "_b").mapInArrow(test, "u long, v long")
+
+
+def _classes(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Classes (print, node, id, size) of equal shingle sets, and one row of signatures for each: (node, n, prefix, bits).
+
+    node is the smallest doc_id of the class, or 64 bits of its fingerprint if
+    doc_ids are null or shared by different sets. Rows that have no equal are
+    taken as they are; only rows that may have one are joined.
+    """
+    full = rows.where("n > 0")
+    found = full.groupBy("print", "key").agg(F.min("doc_id").alias("id"), F.count(F.lit(1)).alias("size"))
+    found = materialise(found, "classes")
+    clash = found.groupBy("id").count().where("count > 1 OR id IS NULL").limit(1).count()
+    node = F.col("key") if clash else F.col("id")
+    found = found.withColumn("node", node)
+    copies = found.where("size > 1")
+    bits = id_filter(copies.select("key"))
+    lone = passing(full, "key", bits, keep=False).select((F.col("key") if clash else F.col("doc_id")).alias("node"), "n", "prefix", "bits")
+    same = (F.col("print") == F.col("_print")) & F.col("doc_id").eqNullSafe(F.col("id"))
+    rest = passing(full, "key", bits).join(found.select(F.col("print").alias("_print"), "id", "node"), same)
+    return found, lone.union(rest.select("node", "n", "prefix", "bits").dropDuplicates(["node"]))
 
 
 def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
@@ -285,26 +404,42 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     rows = materialise(signatures(docs, width, percent, frequency_classes(docs, width)), "signatures")
-    full = rows.where("n > 0")
-    classes = materialise(full.groupBy("node").agg(F.min("doc_id").alias("id"), F.count(F.lit(1)).alias("size")), "classes")
-    single = full.join(classes, full["node"].eqNullSafe(classes["node"]) & full["doc_id"].eqNullSafe(classes["id"])).select(full["node"], "n", "prefix", "bits")
-    single = materialise(single.dropDuplicates(["node"]), "single")
-    tokens = single.select(F.explode("prefix").alias("token"), "node", "n")
+    classes, single = _classes(rows)
+    tokens = single.select(F.explode("prefix").alias("token"), "node", F.col("n").cast("int").alias("n"))
     shared = materialise(tokens.withColumn("members", F.count(F.lit(1)).over(Window.partitionBy("token"))).where("members > 1").drop("members"), "shared")
+    # signatures of the classes that still have a possible partner
+    keep = id_filter(shared.select("node"))
+    bits = materialise(passing(single.select("node", "n", "bits"), "node", keep), "bitmaps")
 
-    # neighbours by size in every group first: most components come out of these few pairs
+    # Neighbours by size in the groups first: the two partners of a class, and then the two pairs of two
+    # components, that are neighbours in most groups. Most components come out of these few pairs.
     by_size = Window.partitionBy("token").orderBy("n", "node")
     near = shared.select("node", "n", F.lead("node").over(by_size).alias("other"), F.lead("n").over(by_size).alias("n2"))
-    first = near.where(f"100 * n >= {percent} * n2").select(F.least("node", "other").alias("u"), F.greatest("node", "other").alias("v")).distinct()
-    links = materialise(verified(materialise(first, "first-pairs"), docs, classes, width, percent), "links")
-    found = components(links).withColumn("label", F.xxhash64("component")).drop("component")
-
-    tagged = shared.join(found, "node", "left").withColumn("label", F.coalesce("label", F.xxhash64("node")))
+    near = near.where(f"100L * n >= {percent}L * n2").groupBy(F.least("node", "other").alias("u"), F.greatest("node", "other").alias("v")).agg(F.count(F.lit(1)).alias("c"))
+    near = materialise(near, "neighbours")
+    both = near.union(near.select("v", "u", "c"))
+    picks = [_best(both, ["u"])]
+    label = None
+    for turn in range(2):
+        if turn:
+            la, lb = (label.select(F.col("node").alias(c), F.col("label").alias(f"l{c}")) for c in ("u", "v"))
+            apart = near.join(la, "u", "left").join(lb, "v", "left").withColumn("lu", F.coalesce("lu", "u")).withColumn("lv", F.coalesce("lv", "v")).where("lu <> lv")
+            picks.append(_best(apart.select("u", "v", "c", F.least("lu", "lv").alias("lu"), F.greatest("lu", "lv").alias("lv")), ["lu", "lv"]))
+        tried = materialise(possible(picks[turn], bits, percent), "pairs")
+        found = materialise(verified(tried, docs, classes, width, percent), "links")
+        label = _labels(label, found)
+
+    tagged = shared.join(label, "node", "left").withColumn("label", F.coalesce("label", "node"))
     group = Window.partitionBy("token")
-    open_ = tagged.withColumn("lo", F.min("label").over(group)).withColumn("hi", F.max("label").over(group)).where("lo < hi")
+    open_ = tagged.withColumn("lo", F.min("label").over(group)).withColumn("hi", F.max("label").over(group)).withColumn("members", F.count(F.lit(1)).over(group)).where("lo < hi")
+    open_ = materialise(open_.select("token", "node", "n", "label", "members"), "open")
+    few = open_.where(F.col("members") <= SMALL).repartition("token").sortWithinPartitions("token").mapInArrow(_side_by_side(percent), "u long, v long")
+    few = few.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
+    few = possible(few, bits, percent)
+    open_ = open_.where(F.col("members") > SMALL)
     # only sizes within the threshold meet: a size class meets itself and the next one
     size_class = F.floor(F.log(F.col("n")) / F.log(F.lit(100.0 / percent)) + 1e-9).cast("int")
-    open_ = materialise(open_.select("token", "node", "n", "label", size_class.alias("home")), "open")
+    open_ = open_.select("token", "node", "n", "label", size_class.alias("home"))
     counts = open_.groupBy("token", "home").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))
     above = counts.select("token", (F.col("home") - 1).alias("home"), F.col("blocks").alias("upper"))
     below = counts.select("token", (F.col("home") + 1).alias("home"), F.col("blocks").alias("lower"))
@@ -315,17 +450,18 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     up = f"transform(sequence(0, coalesce(upper, 1) - 1), k -> {cell.format(base='home', i='mine', j='-1 - k', side='0')})"
     down = f"transform(sequence(0, coalesce(lower, 1) - 1), k -> {cell.format(base='home - 1', i='k', j='-1 - mine', side='1')})"
     cells = dealt.select("token", "node", "n", "label", F.explode(F.expr(f"concat({within}, IF(upper IS NULL, slice({up}, 1, 0), {up}), IF(lower IS NULL, slice({down}, 1, 0), {down}))")).alias("cell"))
-    cells = cells.select("token", "node", "n", "label", "cell.*").join(single.select("node", "bits"), "node")
+    cells = cells.select("token", "node", F.col("n").cast("long").alias("n"), "label", "cell.*").join(bits.select("node", "bits"), "node")
     key = ["token", "base", "i", "j"]
-    pairs = cells.repartition(*key).sortWithinPartitions(*key).mapInArrow(_candidates(percent), "u binary, v binary")
-    pairs = pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
-    late = verified(materialise(pairs, "late-pairs"), docs, classes, width, percent)
-    label = components(links.union(late))
+    pairs = cells.repartition(*key).sortWithinPartitions(*key).mapInArrow(_candidates(percent), "u long, v long")
+    pairs = pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
+    pairs = materialise(pairs.union(few).distinct(), "late-pairs")
+    late = verified(pairs, docs, classes, width, percent)
+    label = _labels(label, late)
 
-    known = classes.join(label, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    known = classes.join(label, "node", "left").withColumn("component", F.coalesce("label", "node")).drop("label")
     lowest = known.groupBy("component").agg(F.min("id").alias("component_id"))
-    known = known.join(lowest, "component").select(F.col("node").alias("_node"), F.col("id").alias("class_id"), "component_id", F.col("size").alias("class_size"))
-    out = rows.select("doc_id", "n", "node").join(known, (F.col("node") == F.col("_node")) & (F.col("n") > 0), "left")
+    known = known.join(lowest, "component").select(F.col("print").alias("_print"), F.col("id").alias("class_id"), "component_id", F.col("size").alias("class_size"))
+    out = rows.select("doc_id", "n", "print").join(known, (F.col("print") == F.col("_print")) & (F.col("n") > 0), "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("class_size", F.lit(1)).alias("class_size"))
 
 
