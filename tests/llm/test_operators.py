@@ -113,8 +113,9 @@ def test_signature_tree_loses_no_pair():
 
 def test_components_of_chains_and_stars(spark):
     links = [(k, k + 1) for k in range(50)] + [(100, k) for k in range(101, 140)] + [(7, 7)]
-    got = {r["node"]: r["component"] for r in components(spark.createDataFrame(links, "u long, v long")).collect()}
-    assert got == {k: 0 for k in range(51)} | {k: 100 for k in range(100, 140)}
+    for bound in (1 << 20, 0):
+        got = {r["node"]: r["component"] for r in components(spark.createDataFrame(links, "u long, v long"), one_task=bound).collect()}
+        assert got == {k: 0 for k in range(51)} | {k: 100 for k in range(100, 140)}
     assert components(spark.createDataFrame([], "u long, v long")).count() == 0
 
 
