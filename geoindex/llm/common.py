@@ -5,7 +5,6 @@ from __future__ import annotations
 import atexit
 import uuid
 
-import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -116,14 +115,3 @@ def _all(conditions: list[Column]) -> Column:
     for c in conditions[1:]:
         out = out & c
     return out
-
-
-def largest_remainder(weights: np.ndarray, slots: int) -> np.ndarray:
-    """Whole shares of ``slots`` near the weights, each at least one."""
-    weights = np.asarray(weights, float)
-    n = len(weights)
-    ideal = weights / weights.sum() * (slots - n) if slots > n else np.zeros(n)
-    share = np.floor(ideal).astype(np.int64)
-    for k in np.argsort(share - ideal, kind="stable")[: max(0, slots - n - int(share.sum()))]:
-        share[k] += 1
-    return share + 1

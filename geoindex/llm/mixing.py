@@ -2,9 +2,12 @@
 
 Each source is a periodic task whose documents form blocks; block j of a source
 of weight w may run from slot floor(j/w) and must run by slot ceil((j+1)/w), and
-earliest-deadline-first picks among the released blocks. With weights in units
-of 1/frame the schedule repeats every ``frame`` slots, so one frame is planned
-on the driver and the slot of any block follows from its number by arithmetic.
+earliest-deadline-first picks among the released blocks. The weights are the
+targets themselves, as exact fractions, so no source is ever a whole block off
+its target within a phase, however long the phase is. The state before a slot
+is one count for each source: the driver goes through the slots (one for every
+``block_docs`` documents) and keeps the counts at the start of every frame, and
+the frames are played again side by side on the executors.
 When a source has no blocks left the others share its weight in proportion and
 a new phase begins; no document is dropped or repeated.
 """
@@ -12,62 +15,115 @@ a new phase begins; no document is dropped or repeated.
 from __future__ import annotations
 
 import heapq
+from collections.abc import Iterator
+from fractions import Fraction
+from math import lcm
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import grouped_rank, largest_remainder, materialise
+from .common import grouped_rank, materialise
 
-#: documents of a block, and slots of a frame (weights are multiples of 1/FRAME)
+#: documents of a block, and slots that one row of the plan stands for
 BLOCK_DOCS = 32
 FRAME = 1024
-#: bound on the number of sources; the plan has at most MAX_SOURCES * frame rows
+#: bound on the number of sources; a row of the plan has one count for each
 MAX_SOURCES = 1024
 
 
-def pfair_frame(shares: list[int]) -> list[list[int]]:
-    """Slots of every task in one frame of sum(shares) slots, by earliest deadline first among released subtasks."""
-    frame = sum(shares)
-    slots: list[list[int]] = [[] for _ in shares]
-    waiting = [(0, k) for k, a in enumerate(shares) if a]
+def whole_units(weights: list[float]) -> list[int]:
+    """Whole numbers in exactly the proportion of the weights."""
+    exact = [Fraction(float(w)) for w in weights]
+    scale = lcm(*(w.denominator for w in exact))
+    return [int(w * scale) for w in exact]
+
+
+def pfair_order(shares: list[int], counts: list[int], begin: int) -> Iterator[int]:
+    """The task of every slot from ``begin`` on, by earliest deadline first among released subtasks.
+
+    Task k has weight shares[k] / sum(shares) and has run ``counts[k]`` times in the slots before.
+    """
+    total, counts = sum(shares), list(counts)
+    waiting = [(counts[k] * total // a, k) for k, a in enumerate(shares) if a]
     heapq.heapify(waiting)
     ready: list[tuple[int, int]] = []
-    for t in range(frame):
+    t = begin
+    while True:
         while waiting and waiting[0][0] <= t:
             _, k = heapq.heappop(waiting)
-            heapq.heappush(ready, (-(-(len(slots[k]) + 1) * frame // shares[k]), k))
+            heapq.heappush(ready, (-(-(counts[k] + 1) * total // shares[k]), k))
         _, k = heapq.heappop(ready)
+        yield k
+        counts[k] += 1
+        heapq.heappush(waiting, (counts[k] * total // shares[k], k))
+        t += 1
+
+
+def pfair_frame(shares: list[int]) -> list[list[int]]:
+    """Slots of every task in the first sum(shares) slots, after which the order repeats."""
+    slots: list[list[int]] = [[] for _ in shares]
+    for t, k in zip(range(sum(shares)), pfair_order(shares, [0] * len(shares), 0)):
         slots[k].append(t)
-        if len(slots[k]) < shares[k]:
-            heapq.heappush(waiting, (len(slots[k]) * frame // shares[k], k))
     return slots
 
 
 def plan_phases(blocks: list[int], weights: list[float], frame: int = FRAME) -> list[dict]:
-    """Phases between the ends of sources: first slot, and per source its share, first block, end block and slots."""
-    left = np.array(blocks, np.int64)
-    done = np.zeros(len(blocks), np.int64)
+    """Phases between the ends of sources: first slot, length, per source its first and end block, and the blocks each has placed at the start of every frame."""
+    units = whole_units(weights)
+    left, done = list(blocks), [0] * len(blocks)
     begin, phases = 0, []
-    while left.any():
-        alive = np.flatnonzero(left)
-        slots = max(frame, 2 * len(alive)) if len(alive) > 1 else 1
-        share = largest_remainder(np.array(weights, float)[alive], slots)
-        order = pfair_frame(share.tolist())
-        ends = [(int(left[s]) - 1) // a * slots + order[k][(int(left[s]) - 1) % a] + 1 for k, (s, a) in enumerate(zip(alive, share.tolist()))]
-        length = min(ends)
+    while any(left):
+        alive = [s for s, n in enumerate(left) if n]
+        slots = max(frame, 2 * len(alive))
+        counts, frames, length = [0] * len(alive), [], 0
+        if len(alive) == 1:
+            length = left[alive[0]]
+            frames, counts = [[t] for t in range(0, length, slots)], [length]
+        else:
+            for k in pfair_order([units[s] for s in alive], counts, 0):
+                if length % slots == 0:
+                    frames.append(list(counts))
+                counts[k] += 1
+                length += 1
+                if counts[k] == left[alive[k]]:
+                    break
         tasks = []
-        for k, (s, a) in enumerate(zip(alive.tolist(), share.tolist())):
-            whole, rest = divmod(length, slots)
-            n = whole * a + sum(t < rest for t in order[k])
-            tasks.append({"source": s, "share": a, "first": int(done[s]), "end": int(done[s]) + n, "slots": order[k]})
+        for s, n in zip(alive, counts):
+            tasks.append({"source": s, "first": done[s], "end": done[s] + n})
             done[s] += n
             left[s] -= n
-        phases.append({"begin": begin, "frame": slots, "length": length, "tasks": tasks})
+        phases.append({"begin": begin, "frame": slots, "length": length, "tasks": tasks, "frames": frames})
         begin += length
     return phases
 
 
+def _seats(spark, phases: list[dict], units: list[int]) -> DataFrame:
+    """(task, number, phase, slot) of all blocks: every frame is played again from the counts at its start."""
+    rows = [
+        (p, x["begin"], f * x["frame"], min(x["frame"], x["length"] - f * x["frame"]), [t["source"] for t in x["tasks"]], [t["first"] for t in x["tasks"]], counts)
+        for p, x in enumerate(phases)
+        for f, counts in enumerate(x["frames"])
+    ]
+    plan = spark.createDataFrame(rows, "phase int, begin long, start long, slots long, sources array<int>, first array<long>, counts array<long>")
+    plan = plan.repartition(max(1, min(len(rows), 4 * spark.sparkContext.defaultParallelism)))
+
+    def play(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for r in b.to_pylist():
+                sources, at = r["sources"], [x + y for x, y in zip(r["first"], r["counts"])]
+                task, number = [], []
+                for _, k in zip(range(r["slots"]), pfair_order([units[s] for s in sources], r["counts"], r["start"])):
+                    task.append(sources[k])
+                    number.append(at[k])
+                    at[k] += 1
+                slot = r["begin"] + r["start"] + np.arange(r["slots"])
+                yield pa.RecordBatch.from_arrays([pa.array(task, pa.int32()), pa.array(number, pa.int64()), pa.array(np.full(len(slot), r["phase"]), pa.int32()), pa.array(slot, pa.int64())], ["task", "number", "phase", "slot"])
+
+    return plan.mapInArrow(play, "task int, number long, phase int, slot long")
+
+
 def mix_sources(docs: DataFrame, weights: dict | None = None, power: float = 0.5, block_docs: int = BLOCK_DOCS, frame: int = FRAME, seed: str = "mix") -> DataFrame:
     """Position of every document in the mix.
 
@@ -93,16 +149,11 @@ def mix_sources(docs: DataFrame, weights: dict | None = None, power: float = 0.5
     if (target <= 0).any():
         raise ValueError("target weights must be positive")
     phases = plan_phases([-(-int(c) // block_docs) for c in count], target.tolist(), frame)
-    spans = [(names[t["source"]], p, t["first"], t["end"], t["share"], x["begin"], x["frame"]) for p, x in enumerate(phases) for t in x["tasks"] if t["end"] > t["first"]]
-    seats = [(names[t["source"]], p, j, s) for p, x in enumerate(phases) for t in x["tasks"] if t["end"] > t["first"] for j, s in enumerate(t["slots"][: t["end"] - t["first"]])]
-    span = spark.createDataFrame(spans, "s string, phase int, first long, end long, share long, begin long, frame long")
-    seat = spark.createDataFrame(seats, "s2 string, phase2 int, j long, at long")
-    block = ranked.withColumn("block", F.floor(F.col("rank") / block_docs))
-    placed = block.join(F.broadcast(span), F.expr("source <=> s AND block >= first AND block < end"))
-    placed = placed.withColumn("_j", F.expr("(block - first) % share"))
-    placed = placed.join(F.broadcast(seat), F.expr("source <=> s2 AND phase = phase2 AND _j = j"))
-    slot = F.expr("begin + (block - first) div share * frame + at")
-    return placed.select("doc_id", "source", "block", "phase", slot.alias("slot"), (slot * block_docs + F.col("rank") % block_docs).alias("position"))
+    seats = _seats(spark, phases, whole_units(target.tolist()))
+    listed = spark.createDataFrame(list(enumerate(names)), "k int, s string")
+    block = ranked.join(F.broadcast(listed), F.expr("source <=> s")).withColumn("block", F.floor(F.col("rank") / block_docs))
+    placed = block.join(seats, F.expr("k = task AND block = number"))
+    return placed.select("doc_id", "source", "block", "phase", "slot", (F.col("slot") * block_docs + F.col("rank") % block_docs).alias("position"))
 
 
 def in_mixed_order(docs: DataFrame, **options) -> DataFrame:

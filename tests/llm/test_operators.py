@@ -194,6 +194,26 @@ def test_pfair_lag(shares):
         assert (np.abs(np.arange(frame_ + 1) * a / frame_ - done) < 1).all()
 
 
+def test_mixing_keeps_the_given_targets():
+    weights = [0.6] + [0.4 / 19] * 19
+    for targets in (weights, [x**0.5 for x in [100_000] + [11_000] * 19]):
+        phases = mixing.plan_phases([20_000] * 20, targets, 64)
+        counts = np.array(phases[0]["frames"])
+        t = np.arange(len(counts)) * phases[0]["frame"]
+        assert len(t) > 300 and (counts.sum(axis=1) == t).all()
+        assert (np.abs(counts - t[:, None] * np.array(targets) / sum(targets)) < 1 + 1e-6).all()
+
+
+def test_mixed_rows_follow_the_given_targets(spark):
+    rows = [(k, "t", "en", "hot" if k % 3 else f"s{k % 9}") for k in range(9000)]
+    weights = {"hot": 0.62, "s0": 0.1234, "s3": 0.1566, "s6": 0.1}
+    got = mixing.mix_sources(frame(spark, rows), weights, block_docs=2, frame=32).where("phase = 0").select("slot", "source").distinct().orderBy("slot").collect()
+    assert [r["slot"] for r in got] == list(range(len(got))) and len(got) > 1000
+    for s, w in weights.items():
+        placed = np.cumsum([r["source"] == s for r in got])
+        assert (np.abs(placed - w * np.arange(1, len(got) + 1)) < 1 + 1e-6).all()
+
+
 def test_mixing_odd_rows(spark, odd, empty):
     got = mixing.mix_sources(odd, {"a": 3.0, "b": 1.0}, block_docs=2, frame=16).collect()
     assert Counter(r["doc_id"] for r in got) == Counter({r[0] for r in ODD})
