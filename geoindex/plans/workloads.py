@@ -868,7 +868,8 @@ def events_session(spark, sf):
 
 @register("stream_logmethod")
 def stream_logmethod(spark, sf):
-    """Static blocks of doubling size per user after all events have arrived: the binary digits of the counts."""
-    from ..streaming.logmethod import block_sizes
+    """Static indexes of doubling size per user after all events have arrived, and the hits of a window in each."""
+    from ..streaming.logmethod import block_answers
 
-    return block_sizes(load_table(spark, sf, "events"), "user_id")
+    users = load_table(spark, sf, "events").select(F.col("event_id").alias("pid"), "user_id")
+    return block_answers(point_set(spark, sf, "PS6").join(users, "pid"), "user_id", W["W7"][1])

@@ -142,3 +142,44 @@ def test_streams_equal_batches(spark, tmp_path):
     for part in (ROWS[:150], ROWS[150:300]):
         s.add(points_from_rows(spark, part, 2))
     assert len(s.sample) <= 64 and abs(sum(s.sample.column("w").to_pylist()) - 300) < 1e-6
+
+
+def test_logarithmic_method_answers_from_its_blocks(spark, tmp_path):
+    from geoindex.plans.workloads import QUERIES, W
+    from geoindex.sources.tables import point_set
+    from geoindex.streaming import logmethod as L
+
+    rng = np.random.default_rng(4)
+    x, blocks, at = np.round(rng.random((1000, 2)), 2), {}, 0
+    for n in (1, 1, 5, 93, 400, 500):
+        L.insert(blocks, np.arange(at, at + n), x[at : at + n])
+        at += n
+        assert sorted(blocks) == L.carry([], at) and all(len(b.pid) == 1 << k for k, b in blocks.items())
+        for q in rng.random((20, 2)):
+            want = np.flatnonzero(((x[:at] >= q - 0.1) & (x[:at] <= q + 0.1)).all(axis=1))
+            assert sorted(L.ask_within(blocks, q - 0.1, q + 0.1)) == want.tolist()
+            d2 = ((x[:at] - q) ** 2).sum(axis=1)
+            assert L.ask_nearest(blocks, q) == (d2.min(), np.flatnonzero(d2 == d2.min())[0])
+
+    got = QUERIES["stream_logmethod"](spark, SF).groupBy("user_id").agg(F.sum("size").alias("n"), F.sum("hits").alias("hits")).collect()
+    (t0, t1), (v0, v1) = W["W7"][1]
+    users = spark.read.parquet(f"{SF}/events.parquet").select(F.col("event_id").alias("pid"), "user_id")
+    inside = F.sum(F.expr(f"IF(x0 BETWEEN {t0} AND {t1} AND x1 BETWEEN {v0} AND {v1}, 1, 0)"))
+    want = point_set(spark, SF, "PS6").join(users, "pid").groupBy("user_id").agg(F.count(F.lit(1)), inside).collect()
+    assert sorted(map(tuple, got)) == sorted(map(tuple, want)) and sum(r["hits"] for r in got) > 0
+
+    schema = "user_id long, pid long, x0 double, x1 double, qid long, lo0 double, hi0 double, lo1 double, hi1 double"
+    source = str(tmp_path / "rows")
+    for part in (0, 1):
+        rows = [(k % 2, k, float(x[k, 0]), float(x[k, 1]), None, None, None, None, None) for k in range(300 * part, 300 * part + 300)]
+        rows += [(u, None, None, None, 10 * part + u, 0.2, 0.6, 0.3, 0.9) for u in (0, 1)]
+        spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(source)
+        spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+        try:
+            hits = L.stream_answers(spark.readStream.schema(schema).parquet(source), 2)
+            hits.writeStream.format("parquet").option("path", str(tmp_path / "hits")).option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start().awaitTermination(120)
+        finally:
+            spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
+    got = {tuple(r) for r in spark.read.parquet(str(tmp_path / "hits")).collect()}
+    inside = [k for k in range(600) if 0.2 <= x[k, 0] <= 0.6 and 0.3 <= x[k, 1] <= 0.9]
+    assert got == {(k % 2, 10 * part + k % 2, k) for part in (0, 1) for k in inside if k < 300 * part + 300}
