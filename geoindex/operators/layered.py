@@ -204,6 +204,17 @@ def layered_count(index: LayeredIndex, queries: DataFrame) -> DataFrame:
     return _hits(index, queries).select("qid", "pid").unionByName(none).groupBy("qid").agg(F.count("pid").alias("n"))
 
 
+def layered_cost(index: LayeredIndex, queries: DataFrame) -> DataFrame:
+    """Per query (d > 1): T (largest list), W (points tested and reported), lists touched and k.
+
+    A stored list is tested point by point here, where a sorted one would be cut by search.
+    """
+    inside = F.expr(" AND ".join(f"x{k} BETWEEN lo{k} AND hi{k}" for k in range(index.d))).cast("long")
+    lists = structures(index, queries).join(index.copies, "sid").groupBy("qid", "sid").agg(F.count(F.lit(1)).alias("c"), F.sum(inside).alias("out"))
+    found = lists.groupBy("qid").agg(F.max(F.col("c") + F.col("out")).alias("T"), F.sum(F.col("c") + F.col("out")).alias("W"), F.count(F.lit(1)).alias("touched"), F.sum("out").alias("k"))
+    return queries.select("qid").join(found, "qid", "left").na.fill(0)
+
+
 def layered_space(index: LayeredIndex) -> DataFrame:
     """Words stored, copies a point, and the bound: (copies, per_point, bound)."""
     from ..model import layered_space_bound

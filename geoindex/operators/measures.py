@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..model import height_bound, phi_bound
 from ..plans.index import Index
@@ -42,19 +44,60 @@ def crossing_bound_holds(tree: KdTree, lines: list[tuple[int, float]]) -> bool:
     return all(crossings(tree, axis, value) <= bound for axis, value in lines)
 
 
-def crossing_slope(points_by_size: list[tuple[np.ndarray, np.ndarray]], kind: str = "simplex", lines: int = 40, seed: int = 3) -> float:
-    """Slope of log(mean nodes crossed) against log n over several sizes."""
-    logs = []
-    for x, pid in points_by_size:
-        tree = whole_tree(kind, x, pid)
-        rng = np.random.default_rng(seed)
-        scale = np.maximum(x.max(0) - x.min(0), 1e-9)
-        crossed = []
-        for _ in range(lines):
-            normal = rng.normal(size=x.shape[1]) / scale
-            through = x.min(0) + rng.random(x.shape[1]) * (x.max(0) - x.min(0))
-            crossed.append(tree.crossed(normal, float(normal @ through)) if isinstance(tree, SimplexTree) else crossings(tree, 0, float(through[0])))
-        logs.append((np.log(len(x)), np.log(max(1.0, float(np.mean(crossed))))))
+def crossing_counts(index: Index, leaf_sizes: tuple[int, ...] = (16, 4, 1), lines: int = 40, seed: int = 3) -> dict[int, np.ndarray]:
+    """Nodes that each of ``lines`` random lines crosses in the whole index, for the trees that stop at each of the leaf sizes.
+
+    All points count: the nodes over the blocks are counted on the driver, and
+    every block is cut down to single points and counted where it lies. A tree
+    that stops at leaf size s has the nodes whose parent holds more than s points.
+    The lines are in random directions, or upright for box trees.
+    """
+    tree, coords = index.tree, index.coords
+    ends = index.points.agg(*[f(c) for c in coords for f in (F.min, F.max)]).first()
+    lo, hi = np.array(ends[::2], float), np.array(ends[1::2], float)
+    rng = np.random.default_rng(seed)
+    normal = rng.normal(size=(lines, index.d)) / np.maximum(hi - lo, 1e-9)
+    through = lo + rng.random((lines, index.d)) * (hi - lo)
+    roots = [(tree.geometry[k], tree.depth[k]) for k in index.blocks]
+    shared = index.points.sparkSession.sparkContext.broadcast((index.kind, roots, getattr(tree, "scale", None), normal, through))
+
+    def count(table: pa.Table) -> pa.Table:
+        kind, roots, scale, normal, through = shared.value
+        x = np.stack([table.column(c).to_numpy() for c in coords], axis=1)
+        h = id_hash(table.column("pid").to_numpy())
+        geometry, depth = roots[table.column("block_id")[0].as_py()]
+        local = SimplexTree.build(x, h, geometry[0], scale=scale) if kind == "simplex" else KdTree.build(x, h, *geometry, depth=depth)
+        found = _crossed_by_leaf_size(local, normal, through, leaf_sizes)
+        return pa.table({"leaf_size": pa.array(leaf_sizes, pa.int64()), "crossed": pa.array(found.tolist(), pa.list_(pa.int64()))})
+
+    total = _crossed_by_leaf_size(tree, normal, through, leaf_sizes)
+    at = {s: k for k, s in enumerate(leaf_sizes)}
+    inside = index.points.select("block_id", "pid", *coords).groupBy("block_id").applyInArrow(count, "leaf_size long, crossed array<long>")
+    sums = [F.sum(F.col("crossed")[k]).alias(f"c{k}") for k in range(lines)]
+    for r in inside.groupBy("leaf_size").agg(*sums).collect():
+        total[at[r["leaf_size"]]] += np.array(r[1:], np.int64)
+    return {s: total[k] + 1 for s, k in at.items()}
+
+
+def _crossed_by_leaf_size(tree: Tree, normal: np.ndarray, through: np.ndarray, leaf_sizes: tuple[int, ...]) -> np.ndarray:
+    """Crossed nodes by leaf size and line; the root is left to the tree above it."""
+    parent = tree.array("parent")
+    above = np.where(parent >= 0, tree.array("count")[parent], 0)
+    out = np.zeros((len(leaf_sizes), len(normal)), np.int64)
+    for k, (a, p) in enumerate(zip(normal, through)):
+        if isinstance(tree, SimplexTree):
+            side = tree.array("corners") @ a - float(a @ p)
+            crossed = (side.min(1) < 0) & (side.max(1) > 0)
+        else:
+            crossed = (tree.array("lo")[:, 0] < p[0]) & (p[0] < tree.array("hi")[:, 0])
+        out[:, k] = [(crossed & (above > s)).sum() for s in leaf_sizes]
+    return out
+
+
+def crossing_slope(index: Index, leaf_sizes: tuple[int, ...] = (16, 4, 1), lines: int = 40, seed: int = 3) -> float:
+    """Slope of log(mean nodes crossed) against log(points / leaf size), over all points of an index."""
+    found = crossing_counts(index, leaf_sizes, lines, seed)
+    logs = [(np.log(index.meta["n"] / s), np.log(max(1.0, float(c.mean())))) for s, c in found.items()]
     a = np.array(logs)
     return float(np.polyfit(a[:, 0], a[:, 1], 1)[0])
 

@@ -402,9 +402,9 @@ for _name, (_set, _list) in _SIMPLICES.items():
 
 @register("simplex_crossing_fit", holds_sql("slope_near_half", "kd_slope_near_half"))
 def simplex_crossing_fit(spark, sf):
-    x, pid = measures.numpy_points(points(spark, sf, "PS5").where(F.pmod(F.xxhash64("pid"), F.lit(1 << 20)) < int(6000 / max(6000, points(spark, sf, "PS5").count()) * (1 << 20))), 2)
-    sizes = [(x[: len(x) // k], pid[: len(x) // k]) for k in (16, 4, 1)]
-    return holds(spark, {"slope_near_half": 0.3 <= measures.crossing_slope(sizes) <= 0.75, "kd_slope_near_half": 0.3 <= measures.crossing_slope(sizes, "kd") <= 0.75})
+    """Growth of the crossed nodes with the number of cells, on both indexes over all orders."""
+    slope = {kind: measures.crossing_slope(index(spark, sf, "PS5", kind)) for kind in ("simplex", "kd")}
+    return holds(spark, {"slope_near_half": 0.3 <= slope["simplex"] <= 0.75, "kd_slope_near_half": 0.3 <= slope["kd"] <= 0.75})
 
 
 # --- nested-box index and nearest neighbours ---------------------------------------------------------------------
@@ -632,14 +632,37 @@ def nn_bruteforce(spark, sf):
     return baselines.nearest_bruteforce(points(spark, sf, "PS7-2"), _nn_queries(spark, sf), 2).withColumn("d2", F.round("d2", 9))
 
 
+def cost_table(spark: SparkSession, sf: str) -> list[dict]:
+    """W15: T, W, touched machines and output k of windows W1 to W4 by a scan, local trees, the kd and the layered index."""
+    out = []
+    for w in ("W1", "W2", "W3", "W4"):
+        name, box = W[w]
+        q = Q.box_queries(spark, [(1, box)], 2)
+        spread = points(spark, sf, name).repartition(16, "pid")
+        found = {
+            "scan": baselines.scan_cost(spread, q, 2),
+            "local": baselines.local_cost(baselines.local_trees(spread, q, 2)),
+            "kd": Q.cost(index(spark, sf, name), q),
+            "layered": layered.layered_cost(layered_index(spark, sf, name), q),
+        }
+        out += [{"window": w, "method": m} | {c: r[c] for c in ("T", "W", "touched", "k")} for m, df in found.items() for r in df.collect()]
+    return out
+
+
 @register("cost_comparison", holds_sql("kd_below_local", "local_below_scan", "kd_touches_fewer"))
 def cost_comparison(spark, sf):
-    """W15: the small window on the kd index, on local trees and by a scan."""
-    q = Q.box_queries(spark, [(1, W["W1"][1])], 2)
-    kd = Q.cost(index(spark, sf, "PS1"), q).first()
-    local = baselines.local_cost(baselines.local_trees(points(spark, sf, "PS1").repartition(16, "pid"), q, 2)).first()
-    scan = baselines.scan_cost(points(spark, sf, "PS1").repartition(16, "pid"), q, 2).first()
-    return holds(spark, {"kd_below_local": kd["touched"] < local["touched"], "local_below_scan": local["W"] < scan["W"], "kd_touches_fewer": kd["touched"] < scan["touched"] and kd["W"] < scan["W"]})
+    """W15 on W1 to W4; false too where the four methods do not report the same number of points.
+
+    On every window the work besides the output must stay below a scan. Fewer
+    touched machines are asked of W1, the small window; on the others they
+    depend on the output (see :func:`cost_table`).
+    """
+    rows = {(r["window"], r["method"]): r for r in cost_table(spark, sf)}
+    names = ("W1", "W2", "W3", "W4")
+    agree = all(rows[w, m]["k"] == rows[w, "scan"]["k"] for w in names for m in ("local", "kd", "layered"))
+    below = {m: agree and all(rows[w, m]["W"] - rows[w, m]["k"] < rows[w, "scan"]["W"] for w in names) for m in ("local", "kd")}
+    kd, local, scan = (rows["W1", m] for m in ("kd", "local", "scan"))
+    return holds(spark, {"kd_below_local": agree and kd["touched"] < local["touched"], "local_below_scan": below["local"] and local["W"] < scan["W"], "kd_touches_fewer": below["kd"] and kd["touched"] < scan["touched"] and kd["W"] < scan["W"]})
 
 
 # --- predicates and joins ----------------------------------------------------------------------------------------

@@ -183,3 +183,26 @@ def test_logarithmic_method_answers_from_its_blocks(spark, tmp_path):
     got = {tuple(r) for r in spark.read.parquet(str(tmp_path / "hits")).collect()}
     inside = [k for k in range(600) if 0.2 <= x[k, 0] <= 0.6 and 0.3 <= x[k, 1] <= 0.9]
     assert got == {(k % 2, 10 * part + k % 2, k) for part in (0, 1) for k in inside if k < 300 * part + 300}
+
+
+def test_crossings_and_costs_are_of_whole_tables(spark):
+    from geoindex.operators import measures
+    from geoindex.plans import workloads as Wl
+
+    for kind in ("simplex", "kd"):
+        ix = Wl.index(spark, SF, "PS5", kind)
+        assert ix.meta["n"] == spark.read.parquet(f"{SF}/orders.parquet").count()
+        found = measures.crossing_counts(ix)
+        assert all((found[a] <= found[b]).all() for a, b in ((16, 4), (4, 1)))
+    x, pid = measures.numpy_points(Wl.points(spark, SF, "PS5"), 2)
+    ix = I.build_index(Wl.points(spark, SF, "PS5"), "kd", 2, machines=1)
+    one = measures.whole_tree("kd", x, pid)
+    rng = np.random.default_rng(3)
+    rng.normal(size=(40, 2))
+    through = x.min(0) + rng.random((40, 2)) * (x.max(0) - x.min(0))
+    whole = np.mean([measures.crossings(one, 0, float(p[0])) for p in through])
+    assert abs(measures.crossing_counts(ix)[1].mean() / whole - 1) < 0.15
+    rows = Wl.cost_table(spark, SF)
+    assert {(r["window"], r["method"]) for r in rows} == {(w, m) for w in ("W1", "W2", "W3", "W4") for m in ("scan", "local", "kd", "layered")}
+    for w in ("W1", "W2", "W3", "W4"):
+        assert len({r["k"] for r in rows if r["window"] == w}) == 1
