@@ -10,7 +10,11 @@ has several labels a signature tree is built: nodes hold the OR of their
 members' token bitmaps, the range of set sizes and the label if it is only one.
 A dual traversal from (root, root) drops node pairs whose largest possible
 overlap cannot reach the threshold, and the leaf pairs that stay are verified
-on the whole shingle sets.
+on the whole shingle sets. Groups of at most SMALL classes are a single leaf and
+are compared side by side.
+
+``jaccard_components`` leaves pairs out that are in one component already;
+``jaccard_links`` and ``link_counts`` find every link.
 """
 
 from __future__ import annotations
@@ -394,6 +398,70 @@ def _classes(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     return found, lone.union(rest.select("node", "n", "prefix", "bits").dropDuplicates(["node"]))
 
 
+def _group_candidates(open_: DataFrame, bits: DataFrame, percent: int, block: int) -> DataFrame:
+    """Pairs (u, v) of other labels in the groups of (token, node, n, label, members) that the largest possible overlap leaves: small groups side by side, the others by trees."""
+    few = open_.where(F.col("members") <= SMALL).repartition("token").sortWithinPartitions("token").mapInArrow(_side_by_side(percent), "u long, v long")
+    few = few.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
+    few = possible(few, bits, percent)
+    open_ = open_.where(F.col("members") > SMALL)
+    # only sizes within the threshold meet: a size class meets itself and the next one
+    size_class = F.floor(F.log(F.col("n")) / F.log(F.lit(100.0 / percent)) + 1e-9).cast("int")
+    open_ = open_.select("token", "node", "n", "label", size_class.alias("home"))
+    counts = open_.groupBy("token", "home").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))
+    above = counts.select("token", (F.col("home") - 1).alias("home"), F.col("blocks").alias("upper"))
+    below = counts.select("token", (F.col("home") + 1).alias("home"), F.col("blocks").alias("lower"))
+    cuts = counts.join(above, ["token", "home"], "left").join(below, ["token", "home"], "left")
+    dealt = open_.join(cuts, ["token", "home"]).withColumn("mine", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    cell = "named_struct('base', {base}, 'i', {i}, 'j', {j}, 'side', {side})"
+    within = f"transform(sequence(0, blocks - 1), k -> {cell.format(base='home', i='least(mine, k)', j='greatest(mine, k)', side='IF(mine <= k, 0, 1)')})"
+    up = f"transform(sequence(0, coalesce(upper, 1) - 1), k -> {cell.format(base='home', i='mine', j='-1 - k', side='0')})"
+    down = f"transform(sequence(0, coalesce(lower, 1) - 1), k -> {cell.format(base='home - 1', i='k', j='-1 - mine', side='1')})"
+    cells = dealt.select("token", "node", "n", "label", F.explode(F.expr(f"concat({within}, IF(upper IS NULL, slice({up}, 1, 0), {up}), IF(lower IS NULL, slice({down}, 1, 0), {down}))")).alias("cell"))
+    cells = cells.select("token", "node", F.col("n").cast("long").alias("n"), "label", "cell.*").join(bits.select("node", "bits"), "node")
+    key = ["token", "base", "i", "j"]
+    pairs = cells.repartition(*key).sortWithinPartitions(*key).mapInArrow(_candidates(percent), "u long, v long")
+    pairs = pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
+    return materialise(pairs.union(few).distinct(), "late-pairs")
+
+
+def _shared_tokens(single: DataFrame) -> DataFrame:
+    """(token, node, n, members) of the prefix shingles that several classes have."""
+    tokens = single.select(F.explode("prefix").alias("token"), "node", F.col("n").cast("int").alias("n"))
+    return tokens.withColumn("members", F.count(F.lit(1)).over(Window.partitionBy("token"))).where("members > 1")
+
+
+def _links(docs: DataFrame, width: int, percent: int, block: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Signature rows, classes, and every pair (u, v) of different classes that reaches the threshold."""
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    rows = materialise(signatures(docs, width, percent, frequency_classes(docs, width)), "signatures")
+    classes, single = _classes(rows)
+    shared = materialise(_shared_tokens(single).withColumn("label", F.col("node")), "shared")
+    bits = materialise(passing(single.select("node", "n", "bits"), "node", id_filter(shared.select("node"))), "bitmaps")
+    return rows, classes, materialise(verified(_group_candidates(shared, bits, percent, block), docs, classes, width, percent), "links")
+
+
+def jaccard_links(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
+    """All links between classes of equal shingle sets: class_id, other_id (smallest doc_ids; null if a class has none), class_size, other_size.
+
+    Every class is a label of its own, so no pair is left out for being in one
+    component already; documents of one class are linked too and not listed.
+    """
+    _, classes, found = _links(docs, width, percent, block)
+    side = lambda c, i, n: classes.select(F.col("node").alias(c), F.col("id").alias(i), F.col("size").alias(n))
+    both = found.join(side("u", "class_id", "class_size"), "u").join(side("v", "other_id", "other_size"), "v")
+    return both.select("class_id", "other_id", "class_size", "other_size")
+
+
+def link_counts(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
+    """Per row: doc_id and n_links, the number of other rows whose shingle sets reach the threshold with its own."""
+    rows, classes, found = _links(docs, width, percent, block)
+    size = classes.select(F.col("node").alias("v"), "size")
+    near = found.union(found.select("v", "u")).join(size, "v").groupBy("u").agg(F.sum("size").alias("more"))
+    total = classes.join(near, F.col("node") == F.col("u"), "left").select(F.col("print").alias("_print"), (F.col("size") - 1 + F.coalesce("more", F.lit(0))).alias("links"))
+    out = rows.select("doc_id", "n", "print").join(total, (F.col("print") == F.col("_print")) & (F.col("n") > 0), "left")
+    return out.select("doc_id", F.coalesce("links", F.lit(0)).cast("long").alias("n_links"))
+
+
 def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
     """Per row: doc_id, n_shingles, component_id, class_id (smallest doc_id with the same shingle set), class_size.
 
@@ -405,8 +473,7 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     rows = materialise(signatures(docs, width, percent, frequency_classes(docs, width)), "signatures")
     classes, single = _classes(rows)
-    tokens = single.select(F.explode("prefix").alias("token"), "node", F.col("n").cast("int").alias("n"))
-    shared = materialise(tokens.withColumn("members", F.count(F.lit(1)).over(Window.partitionBy("token"))).where("members > 1").drop("members"), "shared")
+    shared = materialise(_shared_tokens(single).drop("members"), "shared")
     # signatures of the classes that still have a possible partner
     keep = id_filter(shared.select("node"))
     bits = materialise(passing(single.select("node", "n", "bits"), "node", keep), "bitmaps")
@@ -433,28 +500,7 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     group = Window.partitionBy("token")
     open_ = tagged.withColumn("lo", F.min("label").over(group)).withColumn("hi", F.max("label").over(group)).withColumn("members", F.count(F.lit(1)).over(group)).where("lo < hi")
     open_ = materialise(open_.select("token", "node", "n", "label", "members"), "open")
-    few = open_.where(F.col("members") <= SMALL).repartition("token").sortWithinPartitions("token").mapInArrow(_side_by_side(percent), "u long, v long")
-    few = few.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
-    few = possible(few, bits, percent)
-    open_ = open_.where(F.col("members") > SMALL)
-    # only sizes within the threshold meet: a size class meets itself and the next one
-    size_class = F.floor(F.log(F.col("n")) / F.log(F.lit(100.0 / percent)) + 1e-9).cast("int")
-    open_ = open_.select("token", "node", "n", "label", size_class.alias("home"))
-    counts = open_.groupBy("token", "home").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))
-    above = counts.select("token", (F.col("home") - 1).alias("home"), F.col("blocks").alias("upper"))
-    below = counts.select("token", (F.col("home") + 1).alias("home"), F.col("blocks").alias("lower"))
-    cuts = counts.join(above, ["token", "home"], "left").join(below, ["token", "home"], "left")
-    dealt = open_.join(cuts, ["token", "home"]).withColumn("mine", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    cell = "named_struct('base', {base}, 'i', {i}, 'j', {j}, 'side', {side})"
-    within = f"transform(sequence(0, blocks - 1), k -> {cell.format(base='home', i='least(mine, k)', j='greatest(mine, k)', side='IF(mine <= k, 0, 1)')})"
-    up = f"transform(sequence(0, coalesce(upper, 1) - 1), k -> {cell.format(base='home', i='mine', j='-1 - k', side='0')})"
-    down = f"transform(sequence(0, coalesce(lower, 1) - 1), k -> {cell.format(base='home - 1', i='k', j='-1 - mine', side='1')})"
-    cells = dealt.select("token", "node", "n", "label", F.explode(F.expr(f"concat({within}, IF(upper IS NULL, slice({up}, 1, 0), {up}), IF(lower IS NULL, slice({down}, 1, 0), {down}))")).alias("cell"))
-    cells = cells.select("token", "node", F.col("n").cast("long").alias("n"), "label", "cell.*").join(bits.select("node", "bits"), "node")
-    key = ["token", "base", "i", "j"]
-    pairs = cells.repartition(*key).sortWithinPartitions(*key).mapInArrow(_candidates(percent), "u long, v long")
-    pairs = pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
-    pairs = materialise(pairs.union(few).distinct(), "late-pairs")
+    pairs = _group_candidates(open_, bits, percent, block)
     late = verified(pairs, docs, classes, width, percent)
     label = _labels(label, late)
 

@@ -94,6 +94,29 @@ def test_jaccard_trees_and_blocks(spark, monkeypatch):
     assert jaccard_rows(got) == brute_components(rows, 4, 85)
 
 
+def brute_links(rows, width, percent):
+    sets = sets_of(rows, width)
+    reach = lambda a, b: bool(a & b) and 100 * len(a & b) >= percent * len(a | b)
+    return [sum(reach(s, t) for j, t in enumerate(sets) if j != k) for k, s in enumerate(sets)]
+
+
+def test_jaccard_finds_every_link(spark, odd, monkeypatch):
+    rng = np.random.default_rng(6)
+    rows = [(k, " ".join(f"w{j}" if j not in set(rng.integers(0, 120, 2)) else f"x{k}" for j in range(120)), "en", "a") for k in range(30)]
+    rows += [(30, rows[0][1], "en", "a"), (31, "other words stand here alone", "en", "a")]
+    want = brute_links(rows, 4, 85)
+    assert sum(want) > 2 * len(rows)
+    for small in (16, 2):
+        monkeypatch.setattr(jaccard, "SMALL", small)
+        got = {r["doc_id"]: r["n_links"] for r in jaccard.link_counts(frame(spark, rows), 4, 85, block=7).collect()}
+        assert [got[r[0]] for r in rows] == want
+    links = jaccard.jaccard_links(frame(spark, rows), 4, 85).collect()
+    twins = sum(n * (n - 1) for n in Counter(map(frozenset, sets_of(rows, 4))).values())
+    assert twins and sum(2 * r["class_size"] * r["other_size"] for r in links) + twins == sum(want)
+    got = Counter((r["doc_id"], r["n_links"]) for r in jaccard.link_counts(odd).collect())
+    assert got == Counter(zip((r[0] for r in ODD), brute_links(ODD, 4, 85)))
+
+
 def test_signature_tree_loses_no_pair():
     rng = np.random.default_rng(5)
     base = rng.integers(0, 1 << 62, 400).astype(np.uint64)
