@@ -1,7 +1,8 @@
 """A corpus pipeline of five stages over ``documents``, each calling one operator of the subpackage ``llm``.
 
 Every stage takes (spark, docs, sf_dir) and works on all rows its predecessor
-kept; all but the last return the columns of ``documents``.
+kept; all but the last return the columns of ``documents``, and the mixing stage
+the place of each document in the mix besides.
 """
 
 from __future__ import annotations
@@ -14,6 +15,8 @@ from geoindex.llm.queries import vocabulary_path
 
 #: near-duplicate settings of the third stage: words of a shingle, similarity in hundredths
 SHINGLE_WORDS, SIMILAR_PERCENT = 5, 80
+#: column that carries the mixing stage's decision to the packs
+MIX_PLACE = "mix_place"
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -32,13 +35,13 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, stored in the order of the mix."""
-    return mixing.in_mixed_order(docs)
+    """All documents, stored in the order of the mix, with their place in it."""
+    return mixing.in_mixed_order(docs, MIX_PLACE)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Best-fit packing of what is left."""
-    return packing.best_fit_pack(docs, vocabulary_path())
+    """Best-fit packing of what is left, in the order of the mix."""
+    return packing.pack_in_order(docs, vocabulary_path(), MIX_PLACE)
 
 
 STAGES = [

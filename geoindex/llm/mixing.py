@@ -156,8 +156,9 @@ def mix_sources(docs: DataFrame, weights: dict | None = None, power: float = 0.5
     return placed.select("doc_id", "source", "block", "phase", "slot", (F.col("slot") * block_docs + F.col("rank") % block_docs).alias("position"))
 
 
-def in_mixed_order(docs: DataFrame, **options) -> DataFrame:
-    """The rows and columns of ``docs``, range-partitioned and sorted by their position in the mix."""
-    place = mix_sources(docs, **options).select(F.col("doc_id").alias("_id"), F.col("position").alias("_position"))
-    joined = docs.join(place, F.col("doc_id").eqNullSafe(F.col("_id")), "left")
-    return joined.orderBy("_position", "doc_id").select(*docs.columns)
+def in_mixed_order(docs: DataFrame, place: str | None = None, **options) -> DataFrame:
+    """The rows and columns of ``docs``, range-partitioned and sorted by their position in the mix, which is added as column ``place`` if that is named."""
+    found = mix_sources(docs, **options).select(F.col("doc_id").alias("_id"), F.col("position").alias("_position"))
+    joined = docs.join(found, F.col("doc_id").eqNullSafe(F.col("_id")), "left")
+    extra = [F.col("_position").alias(place)] if place else []
+    return joined.orderBy("_position", "doc_id").select(*docs.columns, *extra)

@@ -23,11 +23,13 @@ from .tokens import cache_for, with_end
 
 END_ID = 1
 CAPACITY = 4096
+#: places of a mix that are packed together
+WINDOW = 1 << 14
 _PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
-def pieces_of(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: int = END_ID) -> DataFrame:
-    """Token pieces of at most ``capacity`` ids: (doc_id, piece, start, length, ids_crc32).
+def pieces_of(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: int = END_ID, place: str | None = None) -> DataFrame:
+    """Token pieces of at most ``capacity`` ids: (doc_id, piece, start, length, ids_crc32), and the column ``place`` of their documents if one is named.
 
     Null and empty texts are one piece holding only the end id; a null doc_id
     stays null; repeated rows each give their own pieces; other columns are not
@@ -39,12 +41,13 @@ def pieces_of(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id
         for batch in batches:
             for part in K.byte_slices(batch, "text"):
                 ids, off = with_end(*cache.encode(part.column("text")), end_id)
-                yield _piece_rows(part.column("doc_id"), ids, off, capacity)
+                yield _piece_rows(part.column("doc_id"), ids, off, capacity, part.column(place) if place else None)
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(cut, _PIECES)
+    extra = [F.col(place).cast("long").alias(place)] if place else []
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"), *extra).mapInArrow(cut, _PIECES + (", place long" if place else ""))
 
 
-def _piece_rows(doc_ids: pa.Array, ids: np.ndarray, off: np.ndarray, capacity: int) -> pa.RecordBatch:
+def _piece_rows(doc_ids: pa.Array, ids: np.ndarray, off: np.ndarray, capacity: int, place: pa.Array | None = None) -> pa.RecordBatch:
     size = np.diff(off)
     count = -(-size // capacity)
     row = np.repeat(np.arange(len(size)), count)
@@ -54,7 +57,10 @@ def _piece_rows(doc_ids: pa.Array, ids: np.ndarray, off: np.ndarray, capacity: i
     data = memoryview(np.ascontiguousarray(ids, "<u4")).cast("B")
     begin = 4 * (off[:-1][row] + start)
     crc = [zlib.crc32(data[a:b]) for a, b in zip(begin.tolist(), (begin + 4 * length).tolist())]
-    return pa.RecordBatch.from_arrays([doc_ids.take(pa.array(row)), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64())], ["doc_id", "piece", "start", "length", "ids_crc32"])
+    cols, names = [doc_ids.take(pa.array(row)), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64())], ["doc_id", "piece", "start", "length", "ids_crc32"]
+    if place is not None:
+        cols, names = [*cols, place.take(pa.array(row))], [*names, "place"]
+    return pa.RecordBatch.from_arrays(cols, names)
 
 
 def plan_best_fit(histogram: dict[int, int], capacity: int = CAPACITY) -> tuple[list[tuple[int, int, int, int, int]], int]:
@@ -125,9 +131,52 @@ def best_fit_pack(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, en
 
     def seat(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            length, rank = (b.column(c).to_numpy() for c in ("length", "rank"))
-            run = table[np.searchsorted(key, (length << 44) + rank, side="right") - 1]
             cols = [b.column(c) for c in ("doc_id", "piece", "start", "length", "ids_crc32")]
-            yield pa.RecordBatch.from_arrays([*cols, pa.array(run[:, 3] + rank - run[:, 1]), pa.array(run[:, 4])], ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"])
+            sequence, offset = _slots(table, key, *(b.column(c).to_numpy() for c in ("length", "rank")))
+            yield pa.RecordBatch.from_arrays([*cols, pa.array(sequence), pa.array(offset)], ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"])
 
     return ranked.mapInArrow(seat, f"{_PIECES}, sequence_id long, offset long")
+
+
+def _slots(table: np.ndarray, key: np.ndarray, length: np.ndarray, rank: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sequence and offset of the piece of each rank within its length."""
+    run = table[np.searchsorted(key, (length << 44) + rank, side="right") - 1]
+    return run[:, 3] + rank - run[:, 1], run[:, 4]
+
+
+def pack_in_order(docs: DataFrame, vocabulary: str, place: str, capacity: int = CAPACITY, end_id: int = END_ID, window: int = WINDOW) -> DataFrame:
+    """Pack documents so that the sequences follow the column ``place``; columns as of :func:`best_fit_pack`.
+
+    Every ``window`` places are packed on their own by best-fit decreasing, in a
+    task each, and sequences are numbered window by window and by the mean place
+    of their ids within one. Each window may leave its last sequences part empty.
+    Null places come first.
+    """
+    pieces = pieces_of(docs, vocabulary, capacity, end_id, place)
+    schema = f"{_PIECES}, sequence_id long, offset long, _window long"
+
+    def run(group: pa.Table) -> pa.Table:
+        group = group.sort_by([(c, "ascending") for c in ("place", "doc_id", "piece", "ids_crc32")])
+        length = group.column("length").to_numpy()
+        sizes, inverse, counts = np.unique(length, return_inverse=True, return_counts=True)
+        order = np.argsort(inverse, kind="stable")
+        rank = np.empty(len(length), np.int64)
+        rank[order] = np.arange(len(length)) - np.repeat(np.cumsum(counts) - counts, counts)
+        runs, sequences = plan_best_fit(dict(zip(sizes.tolist(), counts.tolist())), capacity)
+        table = np.array(sorted(runs), np.int64).reshape(-1, 5)
+        sequence, offset = _slots(table, (table[:, 0] << 44) + table[:, 1], length, rank)
+        at = group.column("place").to_numpy().astype(float)
+        mean = np.bincount(sequence, at * length, sequences) / np.bincount(sequence, length, sequences)
+        number = np.empty(sequences, np.int64)
+        number[np.argsort(mean, kind="stable")] = np.arange(sequences)
+        return group.drop_columns(["place", "_window"]).append_column("sequence_id", pa.array(number[sequence])).append_column("offset", pa.array(offset)).append_column("_window", group.column("_window"))
+
+    windows = pieces.withColumn("place", F.coalesce("place", F.lit(-1))).withColumn("_window", F.expr(f"CAST(floor(place / {window}) AS long)"))
+    packed = materialise(windows.groupBy("_window").applyInArrow(run, schema), "packed")
+    first, starts = 0, []
+    for r in packed.groupBy("_window").agg((F.max("sequence_id") + 1).alias("n")).orderBy("_window").collect():
+        starts.append((r["_window"], first))
+        first += r["n"]
+    before = packed.sparkSession.createDataFrame(starts, "_window long, _first long")
+    joined = packed.join(F.broadcast(before), "_window")
+    return joined.select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("sequence_id") + F.col("_first")).alias("sequence_id"), "offset")

@@ -394,3 +394,27 @@ def test_pipeline_stages(spark):
     assert {r["doc_id"] for r in once.collect()} == want
     assert corpus_pipeline.mix(spark, docs, sf).count() == len(rows)
     assert [len(corpus_pipeline.STAGES), corpus_pipeline.ORACLE_SQL] == [5, None]
+
+
+def test_packs_follow_the_mix(spark):
+    corpus_pipeline = pytest.importorskip("corpus_pipeline")
+    rng = np.random.default_rng(8)
+    rows = [(k, " ".join(["word"] * int(rng.integers(300, 1500))), "en", "hot" if k % 10 else "cold") for k in range(1500)]
+    docs = frame(spark, rows)
+    mixed = corpus_pipeline.mix(spark, docs, "")
+    source = {r[0]: r[3] for r in rows}
+    place = {r["doc_id"]: r["mix_place"] for r in mixed.collect()}
+    for packed, least in ((corpus_pipeline.pack(spark, mixed, "").collect(), 0.3), (packing.pack_in_order(mixed, vocabulary_path(), "mix_place", window=100).collect(), 0.98)):
+        assert Counter(r["doc_id"] for r in packed) == Counter(source.keys())
+        seqs = defaultdict(list)
+        for r in packed:
+            seqs[r["sequence_id"]].append((r["offset"], r["length"]))
+        assert sorted(seqs) == list(range(len(seqs)))
+        for parts in seqs.values():
+            parts.sort()
+            assert parts[0][0] == 0 and all(a + n == b for (a, n), (b, _) in zip(parts, parts[1:])) and sum(n for _, n in parts) <= 4096
+        x = np.array([[r["sequence_id"], place[r["doc_id"]]] for r in packed], float)
+        assert np.corrcoef(x.T)[0, 1] > least
+    # "cold" has a tenth of the rows and a quarter of the mix until it ends
+    early = [source[r["doc_id"]] == "cold" for r in packed if place[r["doc_id"]] < 600 and r["sequence_id"] < len(seqs) // 3]
+    assert abs(np.mean(early) - 0.25) < 0.06
