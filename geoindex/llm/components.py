@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import materialise
+from .worker import arrow_map
 
 
 #: edges that one task may finish alone (32 MB of ids)
@@ -51,10 +52,10 @@ def components(links: DataFrame, max_rounds: int = 60, one_task: int = ONE_TASK)
     every node and its smaller neighbours at the smallest; it is written to the
     shared folder, and the loop ends when no edge changes (about log rounds).
     """
-    few = _edges(links.select(F.col("u").cast("long"), F.col("v").cast("long"))).mapInArrow(_forest, "u long, v long")
+    few = arrow_map(_edges(links.select(F.col("u").cast("long"), F.col("v").cast("long"))), _forest, "u long, v long")
     edges = materialise(few, "edges")
     if edges.count() <= one_task:
-        stars = materialise(edges.coalesce(1).mapInArrow(_forest, "u long, v long"), "stars")
+        stars = materialise(arrow_map(edges.coalesce(1), _forest, "u long, v long"), "stars")
         return stars.select(F.col("u").alias("node"), F.col("v").alias("component")).union(stars.select("v", "v").distinct())
     state = None
     for _ in range(max_rounds):

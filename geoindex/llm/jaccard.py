@@ -29,8 +29,9 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .common import materialise
+from .common import fresh, materialise
 from .components import components
+from .worker import arrow_map, grouped_arrow_map
 
 #: shingle width in words and similarity threshold in hundredths for ``op2``
 WIDTH, PERCENT = 4, 85
@@ -43,6 +44,8 @@ BLOCK = 2048
 LEAF, FANOUT = 8, 8
 #: groups of at most so many members are a leaf and are compared side by side
 SMALL = 16
+#: pairs of two labels that one traversal gives before it is asked for all
+FEW_PAIRS = 2
 
 
 def _slices(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
@@ -60,7 +63,7 @@ def frequency_classes(docs: DataFrame, width: int, slots: int = SKETCH) -> np.nd
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(slots, np.uint32)
         for _, value, _ in _slices(batches, width):
-            total += np.bincount((value & np.uint64(slots - 1)).astype(np.int64), minlength=slots).astype(np.uint32)
+            np.add.at(total, (value & np.uint64(slots - 1)).astype(np.int64), np.uint32(1))
         yield pa.RecordBatch.from_pydict({"block": pa.array(range(blocks), pa.int32()), "counts": [x.tobytes() for x in total.reshape(blocks, -1)]})
 
     def add(table: pa.Table) -> pa.Table:
@@ -73,7 +76,7 @@ def frequency_classes(docs: DataFrame, width: int, slots: int = SKETCH) -> np.nd
     spark = docs.sparkSession
     texts = docs.select("text")
     few = texts.coalesce(4 * spark.sparkContext.defaultParallelism)
-    parts = few.mapInArrow(count, "block int, counts binary").groupBy("block").applyInArrow(add, "block int, logs binary").collect()
+    parts = grouped_arrow_map(arrow_map(few, count, "block int, counts binary"), ["block"], add, "block int, logs binary").collect()
     out = np.zeros((blocks, slots // blocks), np.uint8)
     for r in parts:
         out[r["block"]] = np.frombuffer(r["logs"], np.uint8)
@@ -89,12 +92,13 @@ def id_filter(keys: DataFrame, slots: int = FILTER) -> np.ndarray:
     name = keys.columns[0]
 
     def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = np.zeros(slots, bool)
+        bits = np.zeros(slots // 8, np.uint8)
         for b in batches:
-            bits[_slot(b.column(0).to_numpy(), slots)] = True
-        used = np.flatnonzero(bits.reshape(blocks, -1).any(axis=1))
-        packed = np.packbits(bits.reshape(blocks, -1)[used], axis=1)
-        yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array([x.tobytes() for x in packed], pa.binary())], ["block", "bits"])
+            at = _slot(b.column(0).to_numpy(), slots)
+            np.bitwise_or.at(bits, at >> 3, (128 >> (at & 7)).astype(np.uint8))
+        packed = bits.reshape(blocks, -1)
+        used = np.flatnonzero(packed.any(axis=1))
+        yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array([packed[k].tobytes() for k in used], pa.binary())], ["block", "bits"])
 
     def merge(table: pa.Table) -> pa.Table:
         total = np.zeros(slots // blocks // 8, np.uint8)
@@ -104,7 +108,7 @@ def id_filter(keys: DataFrame, slots: int = FILTER) -> np.ndarray:
 
     few = keys.select(F.col(name).cast("long")).where(F.col(name).isNotNull()).coalesce(2 * keys.sparkSession.sparkContext.defaultParallelism)
     out = np.zeros((blocks, slots // blocks // 8), np.uint8)
-    for r in few.mapInArrow(mark, "block int, bits binary").groupBy("block").applyInArrow(merge, "block int, bits binary").collect():
+    for r in grouped_arrow_map(arrow_map(few, mark, "block int, bits binary"), ["block"], merge, "block int, bits binary").collect():
         out[r["block"]] = np.frombuffer(r["bits"], np.uint8)
     return out.ravel()
 
@@ -113,6 +117,11 @@ def _slot(values: np.ndarray, slots: int) -> np.ndarray:
     return (K.mix64(np.ascontiguousarray(values).view(np.uint64)) & np.uint64(slots - 1)).astype(np.int64)
 
 
+def _may_pass(col: pa.Array, bits: np.ndarray) -> np.ndarray:
+    at = _slot(pc.fill_null(col, 0).to_numpy(), 8 * len(bits))
+    return (bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool) | col.is_null().to_numpy(zero_copy_only=False)
+
+
 def passing(df: DataFrame, key: str, bits: np.ndarray, keep: bool = True) -> DataFrame:
     """Rows whose key may be in the filter (null keys too), or the others."""
     shared = df.sparkSession.sparkContext.broadcast(bits)
@@ -120,12 +129,9 @@ def passing(df: DataFrame, key: str, bits: np.ndarray, keep: bool = True) -> Dat
     def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bits = shared.value
         for b in batches:
-            col = b.column(key)
-            at = _slot(pc.fill_null(col, 0).to_numpy(), 8 * len(bits))
-            hit = (bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool) | col.is_null().to_numpy(zero_copy_only=False)
-            yield b.filter(pa.array(hit == keep))
+            yield b.filter(pa.array(_may_pass(b.column(key), bits) == keep))
 
-    return df.mapInArrow(test, ", ".join(f"`{c}` {t}" for c, t in df.dtypes))
+    return arrow_map(df, test)
 
 
 def prefix_length(n: np.ndarray, percent: int) -> np.ndarray:
@@ -134,7 +140,7 @@ def prefix_length(n: np.ndarray, percent: int) -> np.ndarray:
 
 
 def signatures(docs: DataFrame, width: int, percent: int, order: np.ndarray) -> DataFrame:
-    """Per row: doc_id, n, print (fingerprint of the shingle set, equal for a class) and its first 64 bits as key, prefix shingles and bitmap (a power of two of bits, over four times n)."""
+    """Per row of (doc_id, mark, text): doc_id, mark, n, print (fingerprint of the shingle set, equal for a class) and its first 64 bits as key, prefix shingles and bitmap (a power of two of bits, over four times n)."""
     shared = docs.sparkSession.sparkContext.broadcast(order)
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -152,11 +158,11 @@ def signatures(docs: DataFrame, width: int, percent: int, order: np.ndarray) ->
             prints = [_print(r.tobytes()) for r in rows]
             maps = [bitmap(r) for r in rows]
             yield pa.RecordBatch.from_arrays(
-                [part.column("doc_id"), pa.array(n, pa.int64()), pa.array(prints, pa.binary()), pa.array([int.from_bytes(p[:8], "little", signed=True) for p in prints], pa.int64()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(prefix, pa.int64())), pa.array(maps, pa.binary())],
-                ["doc_id", "n", "print", "key", "prefix", "bits"],
+                [part.column("doc_id"), part.column("mark"), pa.array(n, pa.int64()), pa.array(prints, pa.binary()), pa.array([int.from_bytes(p[:8], "little", signed=True) for p in prints], pa.int64()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(prefix, pa.int64())), pa.array(maps, pa.binary())],
+                ["doc_id", "mark", "n", "print", "key", "prefix", "bits"],
             )
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(sign, "doc_id long, n long, print binary, key long, prefix array<long>, bits binary")
+    return arrow_map(docs.select("doc_id", "mark", "text"), sign, "doc_id long, mark long, n long, print binary, key long, prefix array<long>, bits binary")
 
 
 def _print(tokens: bytes) -> bytes:
@@ -245,7 +251,7 @@ def _matrix(bits: list) -> np.ndarray:
     return np.stack([_fold(np.frombuffer(x, "<u8"), words) for x in bits])
 
 
-def _candidates(percent: int):
+def _candidates(percent: int, most: int | None):
     """Candidate pairs of all groups in a partition that is sorted by (token, base, i, j)."""
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -255,15 +261,15 @@ def _candidates(percent: int):
             key = np.stack([table.column(c).to_numpy() for c in ("token", "base", "i", "j")])
             new = np.flatnonzero((key[:, 1:] != key[:, :-1]).any(axis=0)) + 1
             if len(new):
-                yield _group_pairs(table.slice(0, new[-1]), np.concatenate([[0], new]), percent)
+                yield _group_pairs(table.slice(0, new[-1]), np.concatenate([[0], new]), percent, most)
             held = table.slice(new[-1] if len(new) else 0)
         if held is not None and held.num_rows:
-            yield _group_pairs(held.combine_chunks(), np.array([0, held.num_rows]), percent)
+            yield _group_pairs(held.combine_chunks(), np.array([0, held.num_rows]), percent, most)
 
     return join
 
 
-def _group_pairs(table: pa.Table, edges: np.ndarray, percent: int) -> pa.RecordBatch:
+def _group_pairs(table: pa.Table, edges: np.ndarray, percent: int, most: int | None) -> pa.RecordBatch:
     """Pairs of the groups between ``edges``, by their trees."""
     n, label, side, i, j = (table.column(c).to_numpy() for c in ("n", "label", "side", "i", "j"))
     bits = [x.as_buffer() for x in table.column("bits")]
@@ -279,16 +285,32 @@ def _group_pairs(table: pa.Table, edges: np.ndarray, percent: int) -> pa.RecordB
                 trees.append((rows[at], SignatureTree(n[rows[at]], m[at], label[rows[at]])))
         if i[rows[0]] == j[rows[0]]:
             x, y = tree_join(trees[0][1], trees[0][1], percent, True)
-            us.append(trees[0][0][x])
-            vs.append(trees[0][0][y])
+            x, y = trees[0][0][x], trees[0][0][y]
         elif len(trees) == 2:
             x, y = tree_join(trees[0][1], trees[1][1], percent, False)
-            us.append(trees[0][0][x])
-            vs.append(trees[1][0][y])
+            x, y = trees[0][0][x], trees[1][0][y]
+        else:
+            continue
+        if most is not None and len(x):
+            x, y = _few(x, y, label, most)
+        us.append(x)
+        vs.append(y)
     node = table.column("node").combine_chunks()
     return pa.RecordBatch.from_arrays([node.take(pa.array(np.concatenate(x))) for x in (us, vs)], ["u", "v"])
 
 
+def _few(x: np.ndarray, y: np.ndarray, label: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first ``most`` of the pairs for every two labels."""
+    lo, hi = np.minimum(label[x], label[y]), np.maximum(label[x], label[y])
+    order = np.lexsort((hi, lo))
+    new = np.ones(len(order), bool)
+    new[1:] = (lo[order][1:] != lo[order][:-1]) | (hi[order][1:] != hi[order][:-1])
+    first = np.flatnonzero(new)
+    place = np.arange(len(order)) - np.repeat(first, np.diff(np.append(first, len(order))))
+    keep = order[place < most]
+    return x[keep], y[keep]
+
+
 def _side_by_side(percent: int):
     """Pairs of all small groups (a single leaf each) of a partition sorted by token: other labels and near sizes only."""
 
@@ -346,21 +368,21 @@ def possible(pairs: DataFrame, single: DataFrame, percent: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column("u").filter(ok), b.column("v").filter(ok)], ["u", "v"])
 
     both = pairs.join(side("u", 1), "u").join(side("v", 2), "v")
-    return both.select("u", "v", "n1", "n2", "b1", "b2").mapInArrow(test, "u long, v long")
+    return arrow_map(both.select("u", "v", "n1", "n2", "b1", "b2"), test, "u long, v long")
 
 
 def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, width: int, percent: int) -> DataFrame:
     """The pairs (u, v) of classes whose whole shingle sets reach the threshold; only texts of these classes are shuffled."""
     wanted = materialise(pairs.select(F.explode(F.array("u", "v")).alias("node")).distinct().join(classes, "node").select("node", "print", "id"), "wanted")
-    maybe = passing(docs, "doc_id", id_filter(wanted.select("id")))
+    bits = docs.sparkSession.sparkContext.broadcast(id_filter(wanted.select("id")))
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for _, value, off in _slices(batches, width):
+        for part, value, off in _slices((b.filter(pa.array(_may_pass(b.column("doc_id"), bits.value))) for b in batches), width):
             data = [value[a:b].tobytes() for a, b in zip(off[:-1], off[1:])]
             yield pa.RecordBatch.from_arrays([pa.array(map(_print, data), pa.binary()), pa.array(data, pa.binary())], ["print", "tokens"])
 
-    texts = maybe.join(wanted.select("id").distinct(), F.col("doc_id").eqNullSafe(F.col("id")), "left_semi")
-    held = texts.select("text").mapInArrow(sets, "print binary, tokens binary").join(wanted.select("print", "node"), "print").select("node", "tokens").dropDuplicates(["node"])
+    # rows that the filter lets through needlessly find no partner by their fingerprint
+    held = arrow_map(docs.select("doc_id", "text"), sets, "print binary, tokens binary").join(wanted.select("print", "node"), "print").select("node", "tokens").dropDuplicates(["node"])
     held = materialise(held, "sets")
     both = pairs.join(held.select(F.col("node").alias("u"), F.col("tokens").alias("_a")), "u").join(held.select(F.col("node").alias("v"), F.col("tokens").alias("_b")), "v")
 
@@ -374,7 +396,7 @@ def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, width: int,
                 ok[k] = 100 * shared >= percent * (len(x) + len(y) - shared)
             yield pa.RecordBatch.from_arrays([batch.column("u").filter(pa.array(ok)), batch.column("v").filter(pa.array(ok))], ["u", "v"])
 
-    return both.select("u", "v", "_a", "_b").mapInArrow(test, "u long, v long")
+    return arrow_map(both.select("u", "v", "_a", "_b"), test, "u long, v long")
 
 
 def _classes(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -395,12 +417,12 @@ def _classes(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     lone = passing(full, "key", bits, keep=False).select((F.col("key") if clash else F.col("doc_id")).alias("node"), "n", "prefix", "bits")
     same = (F.col("print") == F.col("_print")) & F.col("doc_id").eqNullSafe(F.col("id"))
     rest = passing(full, "key", bits).join(found.select(F.col("print").alias("_print"), "id", "node"), same)
-    return found, lone.union(rest.select("node", "n", "prefix", "bits").dropDuplicates(["node"]))
+    return found, materialise(lone.union(rest.select("node", "n", "prefix", "bits").dropDuplicates(["node"])), "single")
 
 
-def _group_candidates(open_: DataFrame, bits: DataFrame, percent: int, block: int) -> DataFrame:
-    """Pairs (u, v) of other labels in the groups of (token, node, n, label, members) that the largest possible overlap leaves: small groups side by side, the others by trees."""
-    few = open_.where(F.col("members") <= SMALL).repartition("token").sortWithinPartitions("token").mapInArrow(_side_by_side(percent), "u long, v long")
+def _group_candidates(open_: DataFrame, bits: DataFrame, percent: int, block: int, most: int | None = None) -> DataFrame:
+    """Pairs (u, v) of other labels in the groups of (token, node, n, label, members) that the largest possible overlap leaves: small groups side by side, the others by trees (at most ``most`` pairs of two labels in a traversal, if given)."""
+    few = arrow_map(open_.where(F.col("members") <= SMALL).repartition("token").sortWithinPartitions("token"), _side_by_side(percent), "u long, v long")
     few = few.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
     few = possible(few, bits, percent)
     open_ = open_.where(F.col("members") > SMALL)
@@ -419,20 +441,50 @@ def _group_candidates(open_: DataFrame, bits: DataFrame, percent: int, block: in
     cells = dealt.select("token", "node", "n", "label", F.explode(F.expr(f"concat({within}, IF(upper IS NULL, slice({up}, 1, 0), {up}), IF(lower IS NULL, slice({down}, 1, 0), {down}))")).alias("cell"))
     cells = cells.select("token", "node", F.col("n").cast("long").alias("n"), "label", "cell.*").join(bits.select("node", "bits"), "node")
     key = ["token", "base", "i", "j"]
-    pairs = cells.repartition(*key).sortWithinPartitions(*key).mapInArrow(_candidates(percent), "u long, v long")
+    pairs = arrow_map(cells.repartition(*key).sortWithinPartitions(*key), _candidates(percent, most), "u long, v long")
     pairs = pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
     return materialise(pairs.union(few).distinct(), "late-pairs")
 
 
+def _slim(docs: DataFrame) -> DataFrame:
+    """doc_id, mark (64 bits of the text, null for a null text) and text."""
+    text = F.col("text").cast("string")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.when(text.isNotNull(), F.xxhash64(text)).alias("mark"), text.alias("text"))
+
+
 def _shared_tokens(single: DataFrame) -> DataFrame:
-    """(token, node, n, members) of the prefix shingles that several classes have."""
+    """(token, node, n, members) of the prefix shingles that several classes have; counts are summed before they are joined back."""
     tokens = single.select(F.explode("prefix").alias("token"), "node", F.col("n").cast("int").alias("n"))
-    return tokens.withColumn("members", F.count(F.lit(1)).over(Window.partitionBy("token"))).where("members > 1")
+    counts = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
+    return tokens.join(counts, "token")
+
+
+def _neighbours(shared: DataFrame, percent: int) -> DataFrame:
+    """(u, v) of members next to each other in the order of (token, n, node), if their sizes are within the threshold.
+
+    The order is cut into ranges of rows, so a token that most classes have lies
+    in many tasks; the pairs across cuts are left to later steps.
+    """
+
+    def pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
+        for b in batches:
+            token, node, n = (b.column(c).to_numpy() for c in ("token", "node", "n"))
+            if held is not None:
+                token, node, n = (np.concatenate(x) for x in zip(held, (token, node, n)))
+            held = token[-1:], node[-1:], n[-1:]
+            ok = (token[1:] == token[:-1]) & (100 * n[:-1].astype(np.int64) >= percent * n[1:].astype(np.int64))
+            u, v = node[:-1][ok], node[1:][ok]
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v))], ["u", "v"])
+
+    parts = int(shared.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    order = ["token", "n", "node"]
+    return arrow_map(shared.select(*order).repartitionByRange(parts, *order).sortWithinPartitions(*order), pairs, "u long, v long")
 
 
 def _links(docs: DataFrame, width: int, percent: int, block: int) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Signature rows, classes, and every pair (u, v) of different classes that reaches the threshold."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    docs = _slim(docs)
     rows = materialise(signatures(docs, width, percent, frequency_classes(docs, width)), "signatures")
     classes, single = _classes(rows)
     shared = materialise(_shared_tokens(single).withColumn("label", F.col("node")), "shared")
@@ -470,7 +522,15 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     takes the ids of its class. An empty table gives no rows; other columns are
     not read.
     """
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    rows, known = _components(_slim(docs), width, percent, block)
+    lowest = known.groupBy("component").agg(F.min("id").alias("component_id"))
+    known = known.join(lowest, "component").select(F.col("print").alias("_print"), F.col("id").alias("class_id"), "component_id", F.col("size").alias("class_size"))
+    out = rows.select("doc_id", "n", "print").join(known, (F.col("print") == F.col("_print")) & (F.col("n") > 0), "left")
+    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("class_size", F.lit(1)).alias("class_size"))
+
+
+def _components(docs: DataFrame, width: int, percent: int, block: int) -> tuple[DataFrame, DataFrame]:
+    """Signature rows of (doc_id, mark, text), and the classes with the component of each."""
     rows = materialise(signatures(docs, width, percent, frequency_classes(docs, width)), "signatures")
     classes, single = _classes(rows)
     shared = materialise(_shared_tokens(single).drop("members"), "shared")
@@ -480,9 +540,7 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
 
     # Neighbours by size in the groups first: the two partners of a class, and then the two pairs of two
     # components, that are neighbours in most groups. Most components come out of these few pairs.
-    by_size = Window.partitionBy("token").orderBy("n", "node")
-    near = shared.select("node", "n", F.lead("node").over(by_size).alias("other"), F.lead("n").over(by_size).alias("n2"))
-    near = near.where(f"100L * n >= {percent}L * n2").groupBy(F.least("node", "other").alias("u"), F.greatest("node", "other").alias("v")).agg(F.count(F.lit(1)).alias("c"))
+    near = _neighbours(shared, percent).groupBy("u", "v").agg(F.count(F.lit(1)).alias("c"))
     near = materialise(near, "neighbours")
     both = near.union(near.select("v", "u", "c"))
     picks = [_best(both, ["u"])]
@@ -496,24 +554,34 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
         found = materialise(verified(tried, docs, classes, width, percent), "links")
         label = _labels(label, found)
 
-    tagged = shared.join(label, "node", "left").withColumn("label", F.coalesce("label", "node"))
-    group = Window.partitionBy("token")
-    open_ = tagged.withColumn("lo", F.min("label").over(group)).withColumn("hi", F.max("label").over(group)).withColumn("members", F.count(F.lit(1)).over(group)).where("lo < hi")
-    open_ = materialise(open_.select("token", "node", "n", "label", "members"), "open")
-    pairs = _group_candidates(open_, bits, percent, block)
-    late = verified(pairs, docs, classes, width, percent)
-    label = _labels(label, late)
+    # a few pairs of every two labels first, then all that their bitmaps let through
+    for most in (FEW_PAIRS, None):
+        tagged = materialise(shared.join(label, "node", "left").withColumn("label", F.coalesce("label", "node")), "tagged")
+        several = tagged.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("members")).where("lo < hi")
+        open_ = materialise(tagged.join(several.select("token", "members"), "token").select("token", "node", "n", "label", "members"), "open")
+        pairs = _group_candidates(open_, bits, percent, block, most)
+        label = _labels(label, materialise(verified(pairs, docs, classes, width, percent), "links"))
 
     known = classes.join(label, "node", "left").withColumn("component", F.coalesce("label", "node")).drop("label")
-    lowest = known.groupBy("component").agg(F.min("id").alias("component_id"))
-    known = known.join(lowest, "component").select(F.col("print").alias("_print"), F.col("id").alias("class_id"), "component_id", F.col("size").alias("class_size"))
-    out = rows.select("doc_id", "n", "print").join(known, (F.col("print") == F.col("_print")) & (F.col("n") > 0), "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("class_size", F.lit(1)).alias("class_size"))
+    return rows, materialise(known, "class-components")
 
 
 def keep_representatives(docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """The rows of ``docs`` whose doc_id is the smallest of its component; documents without words stay, repeated rows of a kept doc_id give one row."""
-    found = jaccard_components(docs, width, percent)
-    keep = found.where(F.col("component_id").eqNullSafe(F.col("doc_id"))).select(F.col("doc_id").alias("_id")).distinct()
-    kept = docs.join(keep, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi")
-    return kept.dropDuplicates(["doc_id"])
+    """One row of every group of linked documents: that of the smallest doc_id (null last), of equal ones that of the smallest text hash.
+
+    Rows are told apart by (doc_id, text), not by doc_id: unlike texts under one
+    doc_id or under none all stay, while repeated rows are copies of each other.
+    Null, empty and blank texts link with nothing and stay. An empty table stays
+    empty; other columns are carried along, whatever their names.
+    """
+    slim = _slim(docs)
+    rows, known = _components(slim, width, percent, BLOCK)
+    member = rows.where("n > 0").select("doc_id", "mark", "print").join(known.select(F.col("print").alias("_print"), "component"), F.col("print") == F.col("_print"))
+    first = member.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), F.coalesce("doc_id", F.lit(0)).alias("doc"), "mark")).alias("r"))
+    none, doc, mark = (fresh(docs, c) for c in ("none", "doc", "mark"))
+    first = materialise(first.select(F.col("r.none").alias(none), F.col("r.doc").alias(doc), F.col("r.mark").alias(mark)), "representatives")
+    text, key = F.col("text").cast("string"), F.col("doc_id").cast("long")
+    wordless = F.coalesce(~text.rlike(r"[^\x20\x09-\x0D]"), F.lit(True))
+    keyed = docs.where(~wordless).withColumn(none, key.isNull()).withColumn(doc, F.coalesce(key, F.lit(0))).withColumn(mark, F.xxhash64(text))
+    kept = keyed.join(first, [none, doc, mark], "left_semi").dropDuplicates([none, doc, mark]).select(*[keyed[c] for c in docs.columns])
+    return kept.union(docs.where(wordless))

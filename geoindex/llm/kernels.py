@@ -14,24 +14,25 @@ from typing import NamedTuple
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 
 #: bytes of text that one slice may hold (a longer single text is a slice of its own)
-SLICE_BYTES = 1 << 20
+SLICE_BYTES = 1 << 19
 
 _MULT = np.uint64(0x9E3779B97F4A7C15)
-_BASE = np.uint64(0xD1342543DE82EF95)
-_BASE_INV = np.uint64(pow(0xD1342543DE82EF95, -1, 1 << 64))
+_ODD = np.uint64(0xD1342543DE82EF95)
+#: words of more bytes are hashed one by one
+LONG_WORD = 32
 
 
 class Words(NamedTuple):
-    """Words of a slice: byte spans, owning row and 64-bit hash, in text order."""
+    """Words of a slice in text order: byte spans, owning row, 64-bit hash, and the case-folded bytes they stand in."""
 
     start: np.ndarray
     end: np.ndarray
     row: np.ndarray
     hash: np.ndarray
-    prefix_sum: np.ndarray
-    inverse: np.ndarray
+    folded: np.ndarray
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -82,33 +83,16 @@ NON_ALNUM = table_of(bytes(b for b in range(128) if not chr(b).isalnum()))
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 
-_powers = {"up": np.ones(1, np.uint64), "down": np.ones(1, np.uint64)}
-_random = np.random.default_rng(20240817).integers(1, 1 << 63, 256, dtype=np.uint64) | np.uint64(1)
-
-
-def _power(kind: str, n: int) -> np.ndarray:
-    """Powers 0..n-1 of the base or of its inverse modulo 2**64."""
-    have = _powers[kind]
-    if len(have) < n:
-        size = max(n, SLICE_BYTES + 1024)
-        have = np.full(size, _BASE if kind == "up" else _BASE_INV, np.uint64)
-        have[0] = 1
-        have = np.cumprod(have, dtype=np.uint64)
-        if size <= 4 * SLICE_BYTES:
-            _powers[kind] = have
-    return have[:n]
+#: the first k bytes of a little-endian 64-bit value
+_FIRST = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
 
 
 def lower_ascii(raw: np.ndarray) -> np.ndarray:
     return _LOWER[raw]
 
 
-def words_of(raw: np.ndarray, offsets: np.ndarray, separators: np.ndarray) -> Words:
-    """Maximal runs of non-separator bytes inside each row, hashed with ASCII case folded.
-
-    The hash is a polynomial over random byte values modulo 2**64, taken from
-    prefix sums; that of any prefix of a word comes from the same sums.
-    """
+def spans_of(raw: np.ndarray, offsets: np.ndarray, separators: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and ends of the maximal runs of non-separator bytes inside each row."""
     n = len(raw)
     keep = ~separators[raw]
     begin = keep.copy()
@@ -119,21 +103,43 @@ def words_of(raw: np.ndarray, offsets: np.ndarray, separators: np.ndarray) -> Wo
     inner = inner[(inner > 0) & (inner < n)]
     begin[inner] = keep[inner]
     stop[inner - 1] = keep[inner - 1]
-    start, end = np.flatnonzero(begin), np.flatnonzero(stop) + 1
-    sums = np.zeros(n + 1, np.uint64)
-    np.cumsum(_random[_LOWER[raw]] * _power("up", n), out=sums[1:])
-    inverse = _power("down", max(n, 1))
-    hashed = mix64((sums[end] - sums[start]) * inverse[start] + (end - start).astype(np.uint64) * _MULT)
-    row = np.searchsorted(offsets, start, side="right") - 1
-    return Words(start, end, row, hashed, sums, inverse)
+    return np.flatnonzero(begin), np.flatnonzero(stop) + 1
+
+
+def _eight(folded: np.ndarray) -> np.ndarray:
+    """The eight bytes from every position on as one value (nothing is copied but the padding)."""
+    return np.ndarray(len(folded) + 1, "<u8", np.concatenate([folded, np.zeros(8, np.uint8)]), strides=(1,))
+
+
+def hash_spans(folded: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit hashes of byte spans: eight bytes at a time through a mixer that is not linear; long spans by xxh3."""
+    size = end - start
+    at8 = _eight(folded)
+    out = mix64((at8[start] & _FIRST[np.minimum(size, 8)]) * _ODD + size.astype(np.uint64) * _MULT)
+    more = np.flatnonzero((size > 8) & (size <= LONG_WORD))
+    for k in range(8, LONG_WORD, 8):
+        more = more[size[more] > k]
+        if not len(more):
+            break
+        out[more] = mix64((out[more] ^ (at8[start[more] + k] & _FIRST[np.minimum(size[more] - k, 8)])) * _ODD)
+    view = memoryview(folded)
+    for k in np.flatnonzero(size > LONG_WORD).tolist():
+        out[k] = xxhash.xxh3_64_intdigest(view[start[k] : end[k]])
+    return out
+
+
+def words_of(raw: np.ndarray, offsets: np.ndarray, separators: np.ndarray) -> Words:
+    """Words of each row, hashed with ASCII case folded."""
+    start, end = spans_of(raw, offsets, separators)
+    folded = _LOWER[raw]
+    return Words(start, end, np.searchsorted(offsets, start, side="right") - 1, hash_spans(folded, start, end), folded)
 
 
 def prefix_hash(words: Words, size: int) -> tuple[np.ndarray, np.ndarray]:
-    """Hash of the first ``size`` bytes of the words that are longer, and which words these are."""
+    """Hash of the first ``size`` bytes (at most eight) of the words that are longer, and which words these are."""
     which = np.flatnonzero(words.end - words.start > size)
-    start = words.start[which]
-    value = (words.prefix_sum[start + size] - words.prefix_sum[start]) * words.inverse[start]
-    return mix64(value + np.uint64((size + 1_000_003) * int(_MULT) % (1 << 64))), which
+    value = _eight(words.folded)[words.start[which]] & _FIRST[size]
+    return mix64(value * _ODD + np.uint64((size + 1_000_003) * int(_MULT) % (1 << 64))), which
 
 
 def shingles_of(words: Words, rows: int, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -149,15 +155,15 @@ def shingles_of(words: Words, rows: int, width: int) -> tuple[np.ndarray, np.nda
     if total >= width:
         acc = np.zeros(total - width + 1, np.uint64)
         for k in range(width):
-            acc = acc * _BASE + words.hash[k : total - width + 1 + k]
+            acc = mix64(acc * _ODD + words.hash[k : total - width + 1 + k])
         inside = words.row[: total - width + 1] == words.row[width - 1 :]
-        value, owner = mix64(acc[inside]), words.row[: total - width + 1][inside]
+        value, owner = acc[inside], words.row[: total - width + 1][inside]
     short = np.flatnonzero((count > 0) & (count < width))
     if len(short):
         made = np.zeros(len(short), np.uint64)
         for k in range(width - 1):
             has = count[short] > k
-            made[has] = made[has] * _BASE + words.hash[first[short[has]] + k]
+            made[has] = mix64(made[has] * _ODD + words.hash[first[short[has]] + k])
         made = mix64(made + count[short].astype(np.uint64) * _MULT)
         value, owner = np.concatenate([value, made]), np.concatenate([owner, short])
     order = np.lexsort((value, owner))

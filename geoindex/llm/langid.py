@@ -17,12 +17,15 @@ from pyspark.sql import functions as F
 
 from . import kernels as K
 from .common import fold_of
+from .worker import arrow_map, grouped_arrow_map
 
 #: slots of each of the two tables; bound on the documents learned from, by language
 SLOTS = 1 << 16
 TRAIN_DOCS = 4000
-#: a document's evidence counts as that of at most so many n-grams, which keeps scores off 0 and 1
+#: for the score alone, a document's evidence counts as that of at most so many n-grams, which keeps scores off 0 and 1
 EVIDENCE = 40
+#: bytes of text whose n-grams are held at once, however long a text is
+WINDOW = 1 << 20
 UNDETERMINED = "und"
 FOLDS, HELD_OUT = 3, 1
 
@@ -81,7 +84,7 @@ def train(docs: DataFrame, bound: int = TRAIN_DOCS) -> tuple[list[str], np.ndarr
         return pa.table({"lang": table.column("lang").slice(0, 1), "counts": pa.array([total.tobytes()], pa.binary())})
 
     few = picked.coalesce(2 * docs.sparkSession.sparkContext.defaultParallelism)
-    summed = few.mapInArrow(count, "lang string, counts binary").groupBy("lang").applyInArrow(add, "lang string, counts binary").collect()
+    summed = grouped_arrow_map(arrow_map(few, count, "lang string, counts binary"), ["lang"], add, "lang string, counts binary").collect()
     table = {r["lang"]: np.frombuffer(r["counts"], np.int64) + 0.5 for r in summed}
     langs = [x for x in langs if x in table]
     counts = np.stack([table[x] for x in langs], axis=1)
@@ -101,6 +104,28 @@ def _no_letter(col: pa.Array, raw: np.ndarray, offsets: np.ndarray) -> np.ndarra
     return ~has
 
 
+def _likelihoods(raw: np.ndarray, off: np.ndarray, logs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Per row the log-likelihood of every language and the number of n-grams."""
+    rows, langs = len(off) - 1, logs.shape[1]
+    total, n = np.zeros((rows, langs)), np.zeros(rows)
+    for begin in range(0, len(raw), WINDOW):
+        end = min(len(raw), begin + WINDOW)
+        reach = min(len(raw), end + 2)
+        # two bytes more are seen; n-grams that begin there are the next window's
+        pair, triple, in2, in3 = _grams(raw[begin:reach], np.unique(np.clip(off, begin, reach) - begin))
+        in2[end - begin :] = in3[end - begin :] = False
+        cut = np.clip(off, begin, end) - begin
+        for slot, inside, base in ((pair, in2, 0), (triple, in3, SLOTS)):
+            at = np.flatnonzero(inside)
+            row = np.searchsorted(at, cut)
+            n += np.diff(row)
+            slots = slot[at].astype(np.int64) + base
+            for k in range(langs):
+                sums = np.concatenate([[0.0], np.cumsum(logs[:, k][slots], dtype=np.float64)])
+                total[:, k] += sums[row[1:]] - sums[row[:-1]]
+    return total, n
+
+
 def identify(docs: DataFrame, model: tuple | None = None) -> DataFrame:
     """Per row: doc_id, held_out, lang_pred, score.
 
@@ -113,40 +138,48 @@ def identify(docs: DataFrame, model: tuple | None = None) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast((langs, prior, logs.astype(np.float32)))
 
     def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        langs, prior, logs = shared.value
         for batch in batches:
             for part in K.byte_slices(batch, "text"):
-                col = part.column("text")
-                raw, off = K.text_bytes(col)
-                rows = part.num_rows
-                names, score = np.full(rows, UNDETERMINED, object), np.zeros(rows)
-                if langs:
-                    total, n = np.zeros((rows, len(langs))), np.zeros(rows)
-                    pair, triple, in2, in3 = _grams(raw, off)
-                    for slot, inside, base in ((pair, in2, 0), (triple, in3, SLOTS)):
-                        at = np.flatnonzero(inside)
-                        row = np.searchsorted(at, off)
-                        n += np.diff(row)
-                        slots = slot[at].astype(np.int64) + base
-                        for k in range(len(langs)):
-                            sums = np.concatenate([[0.0], np.cumsum(logs[:, k][slots], dtype=np.float64)])
-                            total[:, k] += sums[row[1:]] - sums[row[:-1]]
-                    z = prior + total * np.minimum(1, EVIDENCE / np.maximum(n, 1))[:, None]
-                    p = np.exp(z - z.max(axis=1, keepdims=True))
-                    p /= p.sum(axis=1, keepdims=True)
-                    known = ~_no_letter(col, raw, off)
-                    best = p.argmax(axis=1)
-                    names[known] = np.array(langs, object)[best[known]]
-                    score[known] = p.max(axis=1)[known]
+                names, score = _decide(shared.value, part.column("text"))
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("held_out"), pa.array(names, pa.string()), pa.array(score)], ["doc_id", "held_out", "lang_pred", "score"])
 
     held = F.coalesce(fold_of(F.col("doc_id"), FOLDS) == HELD_OUT, F.lit(False)).alias("held_out")
-    return docs.select(F.col("doc_id").cast("long"), held, F.col("text").cast("string")).mapInArrow(predict, "doc_id long, held_out boolean, lang_pred string, score double")
+    return arrow_map(docs.select(F.col("doc_id").cast("long"), held, F.col("text").cast("string")), predict, "doc_id long, held_out boolean, lang_pred string, score double")
+
+
+def _decide(model: tuple, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Language of the largest posterior, and its probability at tempered evidence, of the texts of a slice."""
+    langs, prior, logs = model
+    raw, off = K.text_bytes(texts)
+    names, score = np.full(len(texts), UNDETERMINED, object), np.zeros(len(texts))
+    if langs:
+        total, n = _likelihoods(raw, off, logs)
+        best = (prior + total).argmax(axis=1)
+        z = prior + total * np.minimum(1, EVIDENCE / np.maximum(n, 1))[:, None]
+        p = np.exp(z - z.max(axis=1, keepdims=True))
+        p /= p.sum(axis=1, keepdims=True)
+        known = ~_no_letter(texts, raw, off)
+        names[known] = np.array(langs, object)[best[known]]
+        score[known] = p[np.arange(len(best)), best][known]
+    return names, score
 
 
 def keep_identified(docs: DataFrame, least: float = 0.5) -> DataFrame:
-    """The rows whose language is determined with at least ``least`` and does not contradict a declared one with certainty over 0.999."""
-    found = identify(docs).select(F.col("doc_id").alias("_id"), F.col("lang_pred").alias("_pred"), F.col("score").alias("_score")).dropDuplicates(["_id"])
-    joined = docs.join(found, F.col("doc_id").eqNullSafe(F.col("_id")), "left")
-    bad = (F.col("_pred") == UNDETERMINED) | (F.col("_score") < least) | ((F.col("_pred") != F.col("lang")) & (F.col("_score") > 0.999))
-    return joined.where(~F.coalesce(bad, F.lit(False))).select(*docs.columns)
+    """The rows whose language is determined with at least ``least`` and does not contradict a declared one with certainty over 0.999.
+
+    Every row is judged alone by its text and lang, so null, repeated and
+    clashing ids and other columns do no harm; null and empty texts and those
+    without a letter go; an empty table stays empty.
+    """
+    langs, prior, logs = train(docs)
+    shared = docs.sparkSession.sparkContext.broadcast((langs, prior, logs.astype(np.float32)))
+
+    def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in K.byte_slices(batch, "text"):
+                names, score = _decide(shared.value, part.column("text"))
+                declared = np.array(part.column("lang").to_pylist(), object)
+                other = (names != declared) & (declared != np.array(None)) & (score > 0.999)
+                yield part.filter(pa.array((names != UNDETERMINED) & (score >= least) & ~other))
+
+    return arrow_map(docs, keep)

@@ -24,13 +24,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import grouped_rank, materialise
+from .common import fresh, grouped_rank, materialise
+from .worker import arrow_map
 
 #: documents of a block, and slots that one row of the plan stands for
 BLOCK_DOCS = 32
 FRAME = 1024
-#: bound on the number of sources; a row of the plan has one count for each
-MAX_SOURCES = 1024
 
 
 def whole_units(weights: list[float]) -> list[int]:
@@ -121,7 +120,7 @@ def _seats(spark, phases: list[dict], units: list[int]) -> DataFrame:
                 slot = r["begin"] + r["start"] + np.arange(r["slots"])
                 yield pa.RecordBatch.from_arrays([pa.array(task, pa.int32()), pa.array(number, pa.int64()), pa.array(np.full(len(slot), r["phase"]), pa.int32()), pa.array(slot, pa.int64())], ["task", "number", "phase", "slot"])
 
-    return plan.mapInArrow(play, "task int, number long, phase int, slot long")
+    return arrow_map(plan, play, "task int, number long, phase int, slot long")
 
 
 def mix_sources(docs: DataFrame, weights: dict | None = None, power: float = 0.5, block_docs: int = BLOCK_DOCS, frame: int = FRAME, seed: str = "mix") -> DataFrame:
@@ -129,18 +128,16 @@ def mix_sources(docs: DataFrame, weights: dict | None = None, power: float = 0.5
 
     ``weights`` maps sources to target weights; sources it does not name, or all
     of them if it is None, take (their number of documents) ** ``power``, scaled
-    to the named ones. Returns one row per distinct doc_id: doc_id, source,
-    block, phase, slot, position. A null source is a source of its own; a doc_id
-    in several rows is one document of its smallest source; a null doc_id is one
-    document. Weights must be positive; an empty table gives no rows; text and
-    other columns are not read.
+    to the named ones. Every row is a document; returns for each: doc_id, source,
+    block, phase, slot, position (and mark, if ``docs`` has a column named so). A
+    null source is a source of its own; repeated rows and null doc_ids have
+    places of their own. Weights must be positive; an empty table gives no rows;
+    text and other columns are not read.
     """
     spark = docs.sparkSession
-    rows = materialise(docs.groupBy("doc_id").agg(F.min("source").alias("source")), "mix-rows")
-    ranked, sizes = grouped_rank(rows, ["source"], ["doc_id"], seed)
+    own = ["doc_id", *[c for c in docs.columns if c == "mark"]]
+    ranked, sizes = grouped_rank(materialise(docs.select(*own, "source"), "mix-rows"), ["source"], own, seed)
     names = sorted((g[0] for g in sizes), key=lambda s: (s is None, s or ""))
-    if len(names) > MAX_SOURCES:
-        raise ValueError(f"{len(names)} sources; the plan holds at most {MAX_SOURCES}")
     count = np.array([sizes[(s,)] for s in names], float)
     target = count**power / max((count**power).sum(), 1)
     if weights:
@@ -153,12 +150,20 @@ def mix_sources(docs: DataFrame, weights: dict | None = None, power: float = 0.5
     listed = spark.createDataFrame(list(enumerate(names)), "k int, s string")
     block = ranked.join(F.broadcast(listed), F.expr("source <=> s")).withColumn("block", F.floor(F.col("rank") / block_docs))
     placed = block.join(seats, F.expr("k = task AND block = number"))
-    return placed.select("doc_id", "source", "block", "phase", "slot", (F.col("slot") * block_docs + F.col("rank") % block_docs).alias("position"))
+    return placed.select(*own, "source", "block", "phase", "slot", (F.col("slot") * block_docs + F.col("rank") % block_docs).alias("position"))
 
 
 def in_mixed_order(docs: DataFrame, place: str | None = None, **options) -> DataFrame:
-    """The rows and columns of ``docs``, range-partitioned and sorted by their position in the mix, which is added as column ``place`` if that is named."""
-    found = mix_sources(docs, **options).select(F.col("doc_id").alias("_id"), F.col("position").alias("_position"))
-    joined = docs.join(found, F.col("doc_id").eqNullSafe(F.col("_id")), "left")
-    extra = [F.col("_position").alias(place)] if place else []
-    return joined.orderBy("_position", "doc_id").select(*docs.columns, *extra)
+    """The rows and columns of ``docs``, range-partitioned and sorted by their position in the mix, which is added as column ``place`` if that is named.
+
+    Rows of equal doc_id, source and text share the first of their places. Null
+    ids, sources and texts are values like others; no row is dropped.
+    """
+    none, doc, source, mark, at = (fresh(docs, c) for c in ("none", "doc", "source", "mark", "at"))
+    text = F.col("text").cast("string")
+    slim = docs.select(F.col("doc_id"), F.col("source").cast("string").alias("source"), F.xxhash64(text.isNull(), text).alias("mark"))
+    found = mix_sources(slim, **options).groupBy("doc_id", "source", "mark").agg(F.min("position").alias(at))
+    keys = lambda df, m: [F.coalesce(F.col("doc_id").cast("long"), F.lit(0)).alias(doc), (F.col("doc_id").isNull().cast("int") + 2 * F.col("source").isNull().cast("int")).alias(none), F.coalesce(F.col("source").cast("string"), F.lit("")).alias(source), m.alias(mark)]
+    joined = docs.select("*", *keys(docs, F.xxhash64(text.isNull(), text))).join(found.select(*keys(found, F.col("mark")), at), [doc, none, source, mark], "left")
+    extra = [F.col(at).alias(place)] if place else []
+    return joined.orderBy(at, doc, mark).select(*[F.col(c) for c in docs.columns], *extra)

@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 
 from . import kernels as K
 from .common import grouped_rank, materialise
+from .worker import arrow_map, grouped_arrow_map
 from .tokens import cache_for, with_end
 
 END_ID = 1
@@ -44,7 +45,7 @@ def pieces_of(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id
                 yield _piece_rows(part.column("doc_id"), ids, off, capacity, part.column(place) if place else None)
 
     extra = [F.col(place).cast("long").alias(place)] if place else []
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"), *extra).mapInArrow(cut, _PIECES + (", place long" if place else ""))
+    return arrow_map(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"), *extra), cut, _PIECES + (", place long" if place else ""))
 
 
 def _piece_rows(doc_ids: pa.Array, ids: np.ndarray, off: np.ndarray, capacity: int, place: pa.Array | None = None) -> pa.RecordBatch:
@@ -135,7 +136,7 @@ def best_fit_pack(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, en
             sequence, offset = _slots(table, key, *(b.column(c).to_numpy() for c in ("length", "rank")))
             yield pa.RecordBatch.from_arrays([*cols, pa.array(sequence), pa.array(offset)], ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"])
 
-    return ranked.mapInArrow(seat, f"{_PIECES}, sequence_id long, offset long")
+    return arrow_map(ranked, seat, f"{_PIECES}, sequence_id long, offset long")
 
 
 def _slots(table: np.ndarray, key: np.ndarray, length: np.ndarray, rank: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -172,7 +173,7 @@ def pack_in_order(docs: DataFrame, vocabulary: str, place: str, capacity: int =
         return group.drop_columns(["place", "_window"]).append_column("sequence_id", pa.array(number[sequence])).append_column("offset", pa.array(offset)).append_column("_window", group.column("_window"))
 
     windows = pieces.withColumn("place", F.coalesce("place", F.lit(-1))).withColumn("_window", F.expr(f"CAST(floor(place / {window}) AS long)"))
-    packed = materialise(windows.groupBy("_window").applyInArrow(run, schema), "packed")
+    packed = materialise(grouped_arrow_map(windows, ["_window"], run, schema), "packed")
     first, starts = 0, []
     for r in packed.groupBy("_window").agg((F.max("sequence_id") + 1).alias("n")).orderBy("_window").collect():
         starts.append((r["_window"], first))

@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from geoindex.llm import ann, jaccard, langid, licenses, mixing, packing, quality, token_files, toxicity, warc
+from geoindex.llm import ann, jaccard, kernels, langid, licenses, mixing, packing, quality, token_files, toxicity, warc
 from geoindex.llm.components import components
 from geoindex.llm.queries import vocabulary_path
 
@@ -134,6 +134,75 @@ def test_signature_tree_loses_no_pair():
     assert want <= found and len(found) < len(pairs)
 
 
+def doubling_words(size=1024):
+    """Two words over two letters whose polynomial hashes modulo 2**64 are equal for every base."""
+    bits = [bin(k).count("1") & 1 for k in range(size)]
+    return ["".join("ab"[b ^ flip] for b in bits) for flip in (0, 1)]
+
+
+def test_words_that_polynomials_confuse(spark):
+    one, two = doubling_words()
+    rows = [(1, one, "en", "a"), (2, two, "en", "a"), (3, f"x {one} y z", "en", "a"), (4, f"x {two} y z", "en", "a"), (5, one + one, "en", "a"), (6, one + two, "en", "a")]
+    assert jaccard_rows(jaccard.jaccard_components(frame(spark, rows))) == brute_components(rows, 4, 85)
+    want = Counter((i, crc(tokens_of(t))) for i, t, *_ in rows)
+    docs = frame(spark, rows)
+    assert Counter(map(tuple, packing.best_fit_pack(docs, vocabulary_path()).select("doc_id", "ids_crc32").collect())) == want
+    assert Counter(map(tuple, token_files.token_files(docs, vocabulary_path()).select("doc_id", "ids_crc32").collect())) == want
+
+
+def test_word_hashes_tell_spans_apart():
+    rng = np.random.default_rng(12)
+    words = sorted({bytes(rng.integers(97, 100, rng.integers(1, 80), dtype=np.uint8)) for _ in range(4000)})
+    raw = np.frombuffer(b" ".join(words) + b" " + b" ".join(w.upper() for w in words), np.uint8)
+    found = kernels.words_of(raw, np.array([0, len(raw)]), kernels.BLANKS)
+    assert len(np.unique(found.hash)) == len(words) and (found.hash[: len(words)] == found.hash[len(words) :]).all()
+    for size in (4, 6, 8):
+        got, which = kernels.prefix_hash(found, size)
+        assert len(np.unique(got)) == len({w[:size] for w in words if len(w) > size}) and len(which) == 2 * sum(len(w) > size for w in words)
+
+
+def test_representatives_of_rows_without_good_ids(spark, empty):
+    near = BASE + " extra"
+    rows = [(None, "alpha beta gamma delta epsilon zeta", "en", "a"), (None, "quite another text of seven words here", "en", "a"), (5, "the third one has some words too", "en", "a"), (5, "and a fourth that is like no other", "en", "a"),
+            (7, BASE, "en", "a"), (7, BASE, "en", "a"), (8, near, "en", "a"), (None, BASE, "en", "a"), (9, "", "en", "a"), (9, "", "en", "a"), (None, None, "en", "a")]
+    docs = frame(spark, rows)
+    for c in ("_id", "none", "doc", "mark", "_mark", "component", "print"):
+        docs = docs.withColumn(c, F.lit(3))
+    kept = jaccard.keep_representatives(docs, 5, 80)
+    assert kept.columns == docs.columns
+    want = Counter((r[0], r[1]) for k, r in enumerate(rows) if k not in (5, 6, 7))
+    assert Counter((r["doc_id"], r["text"]) for r in kept.collect()) == want
+    assert jaccard.keep_representatives(empty, 5, 80).count() == 0
+
+
+@pytest.fixture(scope="module")
+def clashing(odd):
+    for c in ("_id", "_pred", "_score", "_position", "at", "mark", "predicted", "position", "held_out", "lang_pred", "place"):
+        odd = odd.withColumn(c, F.lit("x"))
+    return odd
+
+
+def test_pipeline_stages_on_odd_rows(spark, clashing):
+    """Null, repeated and clashing ids, empty texts, clashing columns and an empty table in every stage."""
+    corpus_pipeline = pytest.importorskip("corpus_pipeline")
+    sf = "/root/testdata/sf0.001"
+    rows = Counter((r[0], r[1]) for r in ODD)
+    for docs, all_rows in ((clashing, rows), (clashing.limit(0), Counter())):
+        for name, stage in corpus_pipeline.STAGES:
+            out = stage(spark, docs if name != "best-fit packing" else docs.withColumn("mix_place", F.col("n_chars")), sf)
+            if name == "best-fit packing":
+                assert Counter(r["doc_id"] for r in out.where("piece = 0").collect()) == Counter(k[0] for k in all_rows.elements())
+                continue
+            assert [c for c in out.columns if c != "mix_place"] == docs.columns
+            got = Counter((r["doc_id"], r["text"]) for r in out.collect())
+            assert got <= all_rows
+            if name.startswith("mixing"):
+                assert got == all_rows
+    langs = {(r["doc_id"], r["text"]) for r in corpus_pipeline.keep_known_language(spark, clashing, sf).collect()}
+    predicted = {(r["doc_id"], r["text"]): r for r in langid.identify(clashing).join(clashing.select("doc_id", "text"), "doc_id").collect()}
+    assert langs and all(predicted.get(k) is None or predicted[k]["lang_pred"] != "und" for k in langs)
+
+
 def test_components_of_chains_and_stars(spark):
     links = [(k, k + 1) for k in range(50)] + [(100, k) for k in range(101, 140)] + [(7, 7)]
     for bound in (1 << 20, 0):
@@ -239,8 +308,10 @@ def test_mixed_rows_follow_the_given_targets(spark):
 
 def test_mixing_odd_rows(spark, odd, empty):
     got = mixing.mix_sources(odd, {"a": 3.0, "b": 1.0}, block_docs=2, frame=16).collect()
-    assert Counter(r["doc_id"] for r in got) == Counter({r[0] for r in ODD})
+    assert Counter(r["doc_id"] for r in got) == Counter(r[0] for r in ODD)
     assert len({r["position"] for r in got}) == len(got)
+    many = frame(spark, [(k, "t", "en", f"s{k % 1500}") for k in range(3000)])
+    assert mixing.mix_sources(many).select("position").distinct().count() == 3000
     assert mixing.mix_sources(empty).count() == 0
     assert mixing.in_mixed_order(odd).count() == len(ODD)
     with pytest.raises(ValueError):
@@ -308,7 +379,7 @@ def _labelled(spark, n=400):
     rows, labels = [], []
     for k in range(n):
         bad = k % 4 == 0
-        words = [f"n{rng.integers(300)}" for _ in range(40)] + ([f"foul{rng.integers(5)}" for _ in range(2)] if bad else [])
+        words = [f"n{int(300 * rng.random() ** 2)}" for _ in range(40)] + ([f"foul{rng.integers(5)}" for _ in range(2)] if bad else [])
         rows.append((k, " ".join(words), "en", "a"))
         labels.append((k, int(bad), "x"))
     return frame(spark, rows), spark.createDataFrame(labels, "doc_id long, toxic int, text string")
@@ -325,23 +396,27 @@ def test_toxicity(spark, odd, empty):
     assert {r["score"] for r in toxicity.score_toxicity(odd, labels.limit(0)).collect()} == {0.0}
 
 
-def test_block_max_neighbours_are_exact(spark):
+def test_block_max_neighbours_are_exact(spark, monkeypatch):
+    monkeypatch.setattr(toxicity, "DENSE", 6)
     docs, labels = _labelled(spark, 900)
     index = toxicity.learn(docs, labels)
     rng = np.random.default_rng(9)
     m = len(index.features)
-    full = np.zeros((len(index.ids), m))
-    for b in range(len(index.maxima[0])):
-        for c in range(m):
-            lo, hi = index.bounds[b * m + c], index.bounds[b * m + c + 1]
-            full[b * toxicity.BLOCK + index.rows[lo:hi], c] = index.weights[lo:hi]
-    for _ in range(40):
-        cols = np.sort(rng.choice(m, min(m, 4), replace=False))
-        w = rng.random(len(cols))
-        w /= np.sqrt((w**2).sum())
-        row, cosine = index.nearest(cols, w)
+    full = np.zeros((index.blocks * toxicity.BLOCK, m))
+    full[:, index.column >= 0] = index.dense.T
+    assert (index.column >= 0).any() and (index.column < 0).any()
+    for f in range(m):
+        for e in range(index.first[f], index.first[f + 1]):
+            lo, hi = index.begin[e], index.begin[e + 1]
+            full[index.block[e] * toxicity.BLOCK + index.rows[lo:hi], f] = index.weights[lo:hi]
+            assert index.most[e] == index.weights[lo:hi].max()
+    assert np.allclose((full[: len(index.ids)] ** 2).sum(axis=1), 1, rtol=1e-5)
+    some = [np.sort(rng.choice(m, min(m, 4), replace=False)) for _ in range(40)]
+    weights = [w / np.sqrt((w**2).sum()) for w in rng.random((40, min(m, 4)))]
+    found = index.nearest(np.repeat(np.arange(40), [len(c) for c in some]), np.concatenate(some), np.concatenate(weights), 40)
+    for cols, w, (row, cosine) in zip(some, weights, found):
         want = full[:, cols] @ w
-        assert np.allclose(cosine, np.sort(want)[::-1][: len(cosine)]) and np.allclose(want[row], cosine)
+        assert np.allclose(cosine, np.sort(want)[::-1][: len(cosine)], atol=1e-6) and np.allclose(want[row], cosine, atol=1e-6)
 
 
 def test_language_id(spark, odd, empty):
@@ -358,6 +433,39 @@ def test_language_id(spark, odd, empty):
     assert langid.keep_identified(docs).count() == len(rows)
 
 
+def test_language_id_is_naive_bayes(spark, monkeypatch):
+    """Predictions against a plain loop over n-grams with exact counts (no two n-grams of the fixture share a slot)."""
+    rng = np.random.default_rng(13)
+    rows = [(k, " ".join("".join(rng.choice(list("abcdé" if k % 2 else "cdefü"), rng.integers(1, 6))) for _ in range(int(rng.integers(1, 6)))), "xy"[k % 2], "a") for k in range(240)]
+    fold = lambda byte: byte if byte >= 128 or 97 <= byte <= 122 else 32
+    grams = lambda t, n: [tuple(map(fold, t.encode()[k : k + n])) for k in range(len(t.encode()) - n + 1)]
+    keep = lambda g: g[:2] != (32, 32)
+    counts = {(lang, n): Counter() for lang in "xy" for n in (2, 3)}
+    docs = Counter()
+    for i, t, lang, _ in rows:
+        if zlib.crc32(str(i).encode()) % 3 != 1:
+            docs[lang] += 1
+            for n in (2, 3):
+                counts[lang, n].update(g for g in grams(t, n) if keep(g))
+
+    def posterior(t, lang):
+        out = math.log(docs[lang] / sum(docs.values()))
+        for n in (2, 3):
+            total = sum(counts[lang, n].values()) + 0.5 * langid.SLOTS
+            out += sum(math.log((counts[lang, n][g] + 0.5) / total) for g in grams(t, n) if keep(g))
+        return out
+
+    for window in (1 << 20, 7):
+        monkeypatch.setattr(langid, "WINDOW", window)
+        raw, off = kernels.text_bytes(frame(spark, rows).toArrow().column("text").combine_chunks())
+        langs, prior, logs = langid.train(frame(spark, rows))
+        total, n = langid._likelihoods(raw, off, logs)
+        assert langs == ["x", "y"] and np.allclose(prior + total, [[posterior(t, lang) for lang in langs] for _, t, *_ in rows], atol=1e-6)
+        assert n.tolist() == [sum(keep(g) for m in (2, 3) for g in grams(t, m)) for _, t, *_ in rows]
+    got = {r["doc_id"]: r["lang_pred"] for r in langid.identify(frame(spark, rows)).collect()}
+    assert all(got[i] == max("xy", key=lambda lang: posterior(t, lang)) for i, t, *_ in rows)
+
+
 def test_nearest_neighbours(spark):
     rng = np.random.default_rng(11)
     x = rng.normal(size=(3000, 16))
