@@ -5,7 +5,8 @@ leaf. A query walks the tree through a priority queue of centroid distances and
 so gets the leaves in the order in which it would open them. For a bounded set
 of calibration queries the true neighbours are found by brute force over all
 rows; the number of leaves to open is widened until these queries reach the
-wanted recall. Leaves are searched exactly, in double precision.
+wanted recall. Leaves are searched exactly, in double precision; other leaves
+are not read by a query.
 """
 
 from __future__ import annotations
@@ -19,11 +20,14 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import materialise
+from .worker import arrow_map, grouped_arrow_map
 
 #: bounds: sample rows the tree is fitted on, calibration queries, rows of a leaf block and of a query block
 SAMPLE, CALIBRATION, LEAF_BLOCK, QUERY_BLOCK = 20_000, 256, 4096, 1024
-BRANCHES, LEAF_ROWS, MAX_LEAVES = 8, 200, 1024
+#: rows of a leaf (as far as the sample goes: a leaf holds LEAF_SAMPLE rows of it at least)
+BRANCHES, LEAF_ROWS, LEAF_SAMPLE = 8, 100, 8
 NEIGHBOURS, RECALL = 10, 0.95
+_RESULT = "query_id long, rank int, vec_id long, score double, leaves int, all_leaves int, recall double"
 
 
 def usable(vectors: DataFrame, size: int) -> DataFrame:
@@ -140,7 +144,7 @@ def brute_force(rows: DataFrame, size: int, q_ids: np.ndarray, q: np.ndarray, k:
                 at, row, d = nearest_rows(q_ids, q, ids, matrix(b.column("v"), size), k)
                 yield pa.RecordBatch.from_arrays([pa.array(q_ids[at]), pa.array(ids[row]), pa.array(d), b.column(extra).take(pa.array(row))], ["query_id", "vec_id", "score", extra])
 
-    return _top(rows.select("vec_id", "v", extra).mapInArrow(find, f"query_id long, vec_id long, score double, {extra} long"), k)
+    return _top(arrow_map(rows.select("vec_id", "v", extra), find, f"query_id long, vec_id long, score double, {extra} long"), k)
 
 
 def _top(found: DataFrame, k: int) -> DataFrame:
@@ -149,7 +153,7 @@ def _top(found: DataFrame, k: int) -> DataFrame:
 
 
 def search(vectors: DataFrame, is_query: Column, k: int = NEIGHBOURS, recall: float = RECALL) -> DataFrame:
-    """k nearest rows found for every row that ``is_query`` picks: query_id, rank, vec_id, score, leaves.
+    """k nearest rows found for every row that ``is_query`` picks: query_id, rank, vec_id, score, and for all alike the leaves opened, those there are, and the recall of the calibration queries.
 
     Vectors that are null, all zero, of another than the usual length, or hold
     null or non-finite components take no part, nor do null ids; rows with equal
@@ -159,7 +163,7 @@ def search(vectors: DataFrame, is_query: Column, k: int = NEIGHBOURS, recall: fl
     spark = vectors.sparkSession
     size = vector_size(vectors)
     if not size:
-        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double, leaves int")
+        return spark.createDataFrame([], _RESULT)
     rows = materialise(usable(vectors, size), "vectors")
     total = rows.count()
     spread = F.pmod(F.xxhash64(F.lit("ann"), "vec_id"), F.lit(1_000_000_000))
@@ -168,16 +172,16 @@ def search(vectors: DataFrame, is_query: Column, k: int = NEIGHBOURS, recall: fl
     if not sample.num_rows:
         sample = rows.orderBy(spread).limit(1000).toArrow().combine_chunks()
     if not sample.num_rows:
-        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double, leaves int")
-    leaves = min(MAX_LEAVES, max(1, total // LEAF_ROWS))
-    tree = KMeansTree(matrix(sample.column("v").combine_chunks(), size), max(8, len(sample) // leaves))
+        return spark.createDataFrame([], _RESULT)
+    leaves = max(1, total // LEAF_ROWS)
+    tree = KMeansTree(matrix(sample.column("v").combine_chunks(), size), max(LEAF_SAMPLE, len(sample) // leaves))
     shared = spark.sparkContext.broadcast(tree)
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column("vec_id"), b.column("v"), pa.array(shared.value.assign(matrix(b.column("v"), size)))], ["vec_id", "v", "leaf"])
 
-    index = materialise(rows.mapInArrow(place, "vec_id long, v array<double>, leaf long"), "leaves")
+    index = materialise(arrow_map(rows, place, "vec_id long, v array<double>, leaf long"), "leaves")
     counts = np.zeros(tree.leaves, np.int64)
     for r in index.groupBy("leaf").count().collect():
         counts[r["leaf"]] = r["count"]
@@ -185,22 +189,19 @@ def search(vectors: DataFrame, is_query: Column, k: int = NEIGHBOURS, recall: fl
     queries = index.where(is_query).select(F.col("vec_id"), "v")
     asked = queries.count()
     probe = pick(queries, CALIBRATION, asked).combine_chunks()
-    most = _widen(index, size, tree, counts, probe, k, recall)
+    most, reached = _widen(index, size, tree, counts, probe, k, recall)
 
     def bins(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            found = [np.unique(shelf[shared.value.best_bins(q, counts, most, k + 1)]) for q in matrix(b.column("v"), size)]
+            found = [shared.value.best_bins(q, counts, most, k + 1) for q in matrix(b.column("v"), size)]
             row = np.repeat(np.arange(b.num_rows), [len(f) for f in found])
             yield pa.RecordBatch.from_arrays([b.column("vec_id").take(pa.array(row)), b.column("v").take(pa.array(row)), pa.array(np.concatenate(found) if found else [], pa.int64())], ["vec_id", "v", "leaf"])
 
-    # neighbouring leaves share a shelf of about LEAF_BLOCK rows: a query that opens one of them searches the shelf, and sends k rows for it
-    shelf = np.cumsum(counts) // LEAF_BLOCK
-    opened = materialise(queries.mapInArrow(bins, "vec_id long, v array<double>, leaf long"), "opened")
+    # the queries of a leaf meet its rows, each in blocks of bounded size
+    opened = materialise(arrow_map(queries, bins, "vec_id long, v array<double>, leaf long"), "opened")
     load = opened.groupBy("leaf").agg(F.ceil(F.count(F.lit(1)) / QUERY_BLOCK).cast("int").alias("q_blocks"))
-    of = spark.createDataFrame(list(enumerate(shelf.tolist())), "leaf long, shelf long")
-    index = index.join(F.broadcast(of), "leaf").select("vec_id", "v", F.col("shelf").alias("leaf"))
     held = index.groupBy("leaf").agg(F.ceil(F.count(F.lit(1)) / LEAF_BLOCK).cast("int").alias("v_blocks"))
-    plan = F.broadcast(load.join(held, "leaf"))  # no more rows than leaves, so at most MAX_LEAVES * BRANCHES
+    plan = F.broadcast(load.join(held, "leaf"))  # no more rows than leaves, so no more than SAMPLE / LEAF_SAMPLE * BRANCHES
     own = lambda n: F.pmod(F.xxhash64("vec_id"), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     left = opened.join(plan, "leaf").select("leaf", own("q_blocks").alias("qb"), every("v_blocks").alias("vb"), "vec_id", "v", F.lit(True).alias("asks"))
@@ -215,16 +216,19 @@ def search(vectors: DataFrame, is_query: Column, k: int = NEIGHBOURS, recall: fl
         at, row, d = nearest_rows(q_ids, matrix(q.column("v").combine_chunks(), size), ids, matrix(x.column("v").combine_chunks(), size), k)
         return pa.table({"query_id": q_ids[at], "vec_id": ids[row], "score": d})
 
-    met = left.union(right).groupBy("leaf", "qb", "vb").applyInArrow(meet, "query_id long, vec_id long, score double")
-    return _top(met, k).select("query_id", "rank", "vec_id", "score", F.lit(most).alias("leaves"))
+    met = grouped_arrow_map(left.union(right), ["leaf", "qb", "vb"], meet, "query_id long, vec_id long, score double")
+    return _top(met, k).select("query_id", "rank", "vec_id", "score", F.lit(most).alias("leaves"), F.lit(tree.leaves).alias("all_leaves"), F.lit(reached).alias("recall"))
 
 
-def _widen(index: DataFrame, size: int, tree: KMeansTree, counts: np.ndarray, probe: pa.Table, k: int, recall: float) -> int:
-    """Smallest number of leaves with the wanted mean recall over the calibration queries."""
+def _widen(index: DataFrame, size: int, tree: KMeansTree, counts: np.ndarray, probe: pa.Table, k: int, recall: float) -> tuple[int, float]:
+    """Smallest number of leaves with the wanted mean recall over the calibration queries, and the recall they reach with it."""
     if not len(probe):
-        return tree.leaves
+        return tree.leaves, 1.0
     ids, q = probe.column("vec_id").to_numpy(), matrix(probe.column("v").combine_chunks(), size)
     true = brute_force(index, size, ids, q, k).select("query_id", "leaf").toArrow()
     order = {i: {leaf: n for n, leaf in enumerate(tree.best_bins(x, counts, tree.leaves, 0))} for i, x in zip(ids.tolist(), q)}
     opened = np.sort([order[i][leaf] + 1 for i, leaf in zip(true.column("query_id").to_pylist(), true.column("leaf").to_pylist())])
-    return int(opened[min(len(opened) - 1, int(np.ceil(recall * len(opened))))]) if len(opened) else tree.leaves
+    if not len(opened):
+        return tree.leaves, 1.0
+    most = int(opened[min(len(opened) - 1, int(np.ceil(recall * len(opened))))])
+    return most, float((opened <= most).mean())

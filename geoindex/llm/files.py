@@ -33,3 +33,15 @@ def get(uri: str, start: int = 0, size: int | None = None) -> bytes:
     with store.open_input_file(path) as f:
         f.seek(start)
         return f.read() if size is None else f.read(size)
+
+
+def exists(uri: str) -> bool:
+    from pyarrow import fs
+
+    store, path = file_system(uri)
+    return store.get_file_info(path).type == fs.FileType.File
+
+
+def delete(uri: str) -> None:
+    store, path = file_system(uri)
+    store.delete_file(path)

@@ -23,6 +23,7 @@ from pyspark.sql import functions as F
 
 from . import files
 from .common import materialise, scratch_path
+from .worker import arrow_map
 
 #: payloads shorter than this are never revisits; bytes of html planned for one archive; bytes read at a time
 LEAST_REVISIT, ARCHIVE_BYTES, CHUNK = 100, 16 << 20, 1 << 20
@@ -126,35 +127,49 @@ def with_revisits(pages: DataFrame) -> DataFrame:
     """Pages with payload digest and refers_to: the smallest page_id with the same payload of LEAST_REVISIT bytes or more, null for that page itself."""
     html = F.coalesce(F.col("html").cast("string"), F.lit(""))
     known = pages.select(F.col("page_id").cast("long"), F.coalesce(F.col("url").cast("string"), F.lit("")).alias("url"), html.alias("html"), F.sha2(F.encode(html, "UTF-8"), 256).alias("digest"))
-    shared = known.where(F.octet_length("html") >= LEAST_REVISIT).groupBy("digest").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    joined = known.join(shared, "digest", "left")
-    return joined.select("page_id", "url", "html", "digest", F.when(F.col("page_id") != F.col("first"), F.col("first")).alias("refers_to"))
+    # only page_id and digest meet by digest; the payloads are dealt by page_id, so that a page of many copies is spread
+    long_ = known.where((F.octet_length("html") >= LEAST_REVISIT) & F.col("page_id").isNotNull()).select("page_id", "digest")
+    first = long_.groupBy("digest").agg(F.min("page_id").alias("first"), F.max("page_id").alias("last")).where("first < last")
+    again = long_.distinct().join(first, "digest").where("page_id <> first").select(F.col("page_id").alias("_page"), F.col("digest").alias("_digest"), "first")
+    joined = known.join(again, (F.col("page_id") == F.col("_page")) & (F.col("digest") == F.col("_digest")), "left")
+    return joined.select("page_id", "url", "html", "digest", F.col("first").alias("refers_to"))
 
 
-def write_archives(pages: DataFrame, folder: str) -> DataFrame:
-    """Write every page as a record, a gzip stream a file; returns (path, records) of the files, materialised."""
+def write_archives(pages: DataFrame, folder: str, archive_bytes: int = ARCHIVE_BYTES) -> DataFrame:
+    """Write every page as a record, a gzip stream a file of about ``archive_bytes`` of payload; returns (path, records) of the files, materialised."""
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        number, n, out, z = TaskContext.get().partitionId(), 0, None, None
-        store, path = files.file_system(f"{folder}/part-{number:06d}.warc.gz")
-        part = f"{path}.{uuid.uuid4().hex}"
+        task, number, n, size, out, z = TaskContext.get().partitionId(), 0, 0, 0, None, None
+
+        def close() -> pa.RecordBatch:
+            nonlocal number, n, size, out
+            out.write(z.flush())
+            out.close()
+            store.move(part, path)
+            row = pa.RecordBatch.from_pydict({"path": [archive], "records": [n]})
+            number, n, size, out = number + 1, 0, 0, None
+            return row
+
         for batch in batches:
             for r in range(batch.num_rows):
                 if out is None:
+                    archive = f"{folder}/part-{task:06d}-{number:06d}.warc.gz"
+                    store, path = files.file_system(archive)
+                    part = f"{path}.{uuid.uuid4().hex}"
                     store.create_dir(folder_of(path), recursive=True)
                     out, z = store.open_output_stream(part, compression=None), zlib.compressobj(_LEVEL, zlib.DEFLATED, 31)
                 page, url, html, digest, first = (batch.column(c)[r].as_py() for c in ("page_id", "url", "html", "digest", "refers_to"))
-                out.write(z.compress(record(page, url.replace("\r", "%0D").replace("\n", "%0A"), html.encode(), digest, first)))
-                n += 1
+                payload = html.encode()
+                out.write(z.compress(record(page, url.replace("\r", "%0D").replace("\n", "%0A"), payload, digest, first)))
+                n, size = n + 1, size + len(payload)
+                if size >= archive_bytes:
+                    yield close()
         if out is not None:
-            out.write(z.flush())
-            out.close()
-            store.move(part, path)
-            yield pa.RecordBatch.from_pydict({"path": [f"{folder}/part-{number:06d}.warc.gz"], "records": [n]})
+            yield close()
 
-    return materialise(pages.mapInArrow(write, "path string, records long"), "archives")
+    return materialise(arrow_map(pages, write, "path string, records long"), "archives")
 
 
 def folder_of(path: str) -> str:
@@ -170,7 +185,7 @@ def normalise_archives(archives: DataFrame) -> DataFrame:
                 target = path.replace(".warc.gz", ".norm.warc.gz")
                 yield pa.RecordBatch.from_pydict({"path": [target], "records": [normalise(path, target)]})
 
-    return materialise(_spread(archives).mapInArrow(rewrite, "path string, records long"), "normalised")
+    return materialise(arrow_map(_spread(archives), rewrite, "path string, records long"), "normalised")
 
 
 def _spread(archives: DataFrame) -> DataFrame:
@@ -183,24 +198,27 @@ def read_archives(archives: DataFrame) -> DataFrame:
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         number = lambda x: None if x in (None, "None") else int(x)
+        kinds = [pa.int64(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.int64()]
         for b in batches:
             for path in b.column("path").to_pylist():
                 rows = []
                 for f, payload in read_indexed(path):
+                    if len(rows) == 4096:
+                        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names)
+                        rows = []
                     here = f["warc-type"] == "response"
                     digest = hashlib.sha256(payload).hexdigest() if here else f["warc-payload-digest"].removeprefix("sha256:")
                     rows.append((number(f["page-id"]), f["warc-target-uri"], len(payload) if here else int(f["payload-length"]), digest, f["warc-type"], number(f.get("refers-to-page-id"))))
-                kinds = [pa.int64(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.int64()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names)
 
-    return _spread(archives).mapInArrow(read, "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    return arrow_map(_spread(archives), read, "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long")
 
 
 def archive_round_trip(pages: DataFrame) -> DataFrame:
     """Write, normalise and read back all pages.
 
     A null html is an empty payload, a null url an empty one; a null page_id is
-    kept and is never a first page; pages with equal page_id and payload are all
+    kept, is never a first page and revisits none; pages with equal page_id and payload are all
     responses if theirs is the smallest id. An empty table gives no files and no
     rows; other columns are not read.
     """

@@ -254,16 +254,23 @@ def test_packing_and_token_files(spark, odd, empty):
         parts.sort()
         assert parts[0][0] == 0 and all(a + n == b for (a, n), (b, _) in zip(parts, parts[1:])) and sum(n for _, n in parts) <= 4096
     assert packing.best_fit_pack(empty, path).count() == 0 and token_files.token_files(empty, path).count() == 0
-    known = sorted((r for r in ODD if r[0] is not None), key=lambda r: (r[0], r[1] or ""))
-    start, rows = 0, []
-    for i, t, *_ in known:
-        ids = tokens_of(t)
-        rows.append((i, start, len(ids), crc(ids)))
-        start += len(ids)
-    files = token_files.token_files(odd.where("doc_id IS NOT NULL"), path, file_bytes=2000)
-    assert sorted(map(tuple, files.select("doc_id", "start", "n_tokens", "ids_crc32").collect())) == sorted(rows)
-    with pytest.raises(ValueError):
-        token_files.token_files(odd, path)
+    for bound in (2000, 16 << 20):
+        files = token_files.token_files(odd, path, file_bytes=bound)
+        start, want = 0, Counter((i, len(tokens_of(t)), crc(tokens_of(t))) for i, t, *_ in ODD)
+        rows = sorted(files.collect(), key=lambda r: r["start"])
+        for r in rows:
+            assert r["start"] == start
+            start += r["n_tokens"]
+        assert [r["doc_id"] for r in rows] == sorted((r[0] for r in ODD), key=lambda i: -1 if i is None else i)
+        assert Counter((r["doc_id"], r["n_tokens"], r["ids_crc32"]) for r in rows) == want
+
+
+def test_ranks_are_those_of_the_corpus(spark, odd, tmp_path):
+    manifest = token_files.write_token_files(odd, vocabulary_path(), str(tmp_path), file_bytes=2000)
+    assert manifest.count() > 1 and not list(tmp_path.glob("*.raw"))
+    seen = Counter(i for _, t, *_ in ODD for i in tokens_of(t))
+    by_rank = np.frombuffer((tmp_path / token_files.RANKS).read_bytes(), "<u4").tolist()
+    assert by_rank == sorted(seen, key=lambda i: (-seen[i], i))
 
 
 def test_rank_coding_round_trip():
@@ -272,8 +279,10 @@ def test_rank_coding_round_trip():
         values = (rng.integers(0, 1 << 32, n) >> rng.integers(0, 32, n)).astype(np.uint32)
         assert (token_files.decode_ranks(*token_files.encode_ranks(values), n) == values).all()
     ids = rng.integers(0, 70000, 5000).astype(np.uint32)
-    d, c, x = token_files.decode_file(token_files.encode_file(np.arange(5), np.full(5, 1000), ids))
-    assert (d == np.arange(5)).all() and (c == 1000).all() and (x == ids).all()
+    by_rank = rng.permutation(70000).astype(np.uint32)
+    blob = token_files.encode_file(token_files.plain_file(np.arange(5), 2, np.full(5, 1000), ids), np.argsort(by_rank).astype(np.uint32))
+    d, none, c, x = token_files.decode_file(blob, by_rank)
+    assert (d == np.arange(5)).all() and none == 2 and (c == 1000).all() and (x == ids).all()
 
 
 @pytest.mark.parametrize("shares", [[1, 1], [3, 1], [500, 300, 200, 24], [7, 6, 5, 4, 3, 2, 1], [1]])
