@@ -1,11 +1,15 @@
 """License scans as an exact set-similarity join, in DataFrame functions only.
 
 Base labels come from fixed phrases found word by word. The method joins every
-text block (line) with license templates: a template is found in a block that
-holds at least ``THRESHOLD`` of its distinct words. Template words are ordered
+text block with license templates: a template is found in a block that
+holds at least ``THRESHOLD`` of its distinct words. A block is a line, or a run
+of up to RUN lines of at most WRAPPED words each, as long templates are wrapped
+over lines. Template words are ordered
 by their frequency over all documents; only the rarest words of a template (its
-prefix) are joined with those of a block, candidates too short or matched too
-late in the order are dropped, and the rest is verified exactly.
+prefix) are looked up with those of a block, candidates too short or matched too
+late in the order are dropped, and the rest is verified exactly. The index is a
+literal of the size of the templates, so a row's blocks meet it inside the row:
+nothing is shuffled, and rows need no key.
 """
 
 from __future__ import annotations
@@ -33,9 +37,18 @@ TEMPLATES = [
     ("cc-by-sa", "licensed under a creative commons attribution sharealike license"),
     ("bsd", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met"),
     ("mpl", "this source code form is subject to the terms of the mozilla public license"),
+    ("mit", "spdx license identifier mit"),
+    ("apache", "spdx license identifier apache 2 0"),
+    ("gpl", "spdx license identifier gpl 3 0"),
+    ("cc0", "creative commons cc0 1 0 universal public domain dedication"),
+    ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted"),
+    ("unlicense", "this is free and unencumbered software released into the public domain"),
+    ("proprietary", "all rights reserved"),
     ("proprietary", "all rights reserved no part of this publication may be reproduced without permission"),
 ]
 THRESHOLD = (4, 5)
+#: lines of a run, and words of a line that may be part of one
+RUN, WRAPPED = 4, 16
 
 
 def _needed(size: int) -> int:
@@ -47,37 +60,66 @@ def template_words() -> list[tuple[str, list[str]]]:
 
 
 def word_frequencies(docs: DataFrame) -> dict[str, int]:
-    """How often each template word occurs over all documents (as many numbers as the templates have words)."""
+    """In how many documents each template word occurs, over all documents (as many numbers as the templates have words)."""
     vocabulary = sorted({w for _, ws in template_words() for w in ws})
-    words = docs.select(F.explode(F.split(lower_ascii(F.col("text")), SEPARATOR)).alias("w")).where(F.col("w").isin(vocabulary))
-    return dict.fromkeys(vocabulary, 0) | {r["w"]: r["count"] for r in words.groupBy("w").count().collect()}
+    own = F.array_intersect(F.split(lower_ascii(F.col("text")), SEPARATOR), F.array(*map(F.lit, vocabulary)))
+    return dict.fromkeys(vocabulary, 0) | {r["w"]: r["count"] for r in docs.select(F.explode(own).alias("w")).groupBy("w").count().collect()}
 
 
-def matching_blocks(docs: DataFrame) -> DataFrame:
-    """Every (doc_id, block, label, common, size) where a line meets a template's containment threshold."""
-    spark = docs.sparkSession
+def _blocks(lines: Column) -> Column:
+    """Distinct template words (by rank, ascending) of every block, from the lines' struct(words, have)."""
+    wrapped = lambda run: F.forall(run, lambda x: x.getField("words").between(1, WRAPPED))
+
+    def runs(k: int) -> Column:
+        starts = F.when(F.size(lines) >= k, F.sequence(F.lit(1), F.size(lines) - k + 1)).otherwise(F.array().cast("array<int>"))
+        own = F.filter(F.transform(starts, lambda i: F.slice(lines, i, k)), wrapped)
+        return F.transform(own, lambda run: F.flatten(F.transform(run, lambda x: x.getField("have"))))
+
+    every = F.concat(F.transform(lines, lambda x: x.getField("have")), *[runs(k) for k in range(2, RUN + 1)])
+    return F.transform(F.array_distinct(every), lambda have: F.array_sort(F.array_distinct(have)))
+
+
+def matching_templates(docs: DataFrame) -> tuple[Column, Column]:
+    """Whether ``text`` may hold a template at all, and its matches: array of struct(label, containment), for the rows of ``docs``."""
+    from .quality import let
+
     seen = word_frequencies(docs)
     rank = {w: k for k, w in enumerate(sorted(seen, key=lambda w: (seen[w], w)))}
-    index, prefixes = [], set()
+    index: dict[int, list[Column]] = {}
+    word_sets = []
     for t, (label, ws) in enumerate(template_words()):
         order = sorted(rank[w] for w in ws)
         need = _needed(len(order))
-        index += [(t, label, r, k, len(order), need, order) for k, r in enumerate(order[: len(order) - need + 1])]
-        prefixes |= set(order[: len(order) - need + 1])
-    rare = sorted(w for w, r in rank.items() if r in prefixes)
-    templates = F.broadcast(spark.createDataFrame(index, "template int, label string, rank int, place int, size int, need int, words array<int>"))
+        word_sets.append(F.array(*map(F.lit, order)))
+        for place, r in enumerate(order[: len(order) - need + 1]):
+            index.setdefault(r, []).append(F.struct(F.lit(t).alias("t"), F.lit(label).alias("label"), F.lit(place).alias("place"), F.lit(len(order)).alias("size"), F.lit(need).alias("need")))
     ranks = F.create_map(*[F.lit(x) for pair in rank.items() for x in pair])
-    near = docs.where(F.col("text").rlike("(?i)(" + "|".join(rare) + ")"))
-    blocks = near.select("doc_id", F.posexplode(F.split(lower_ascii(F.col("text")), "\n")).alias("block", "line"))
-    blocks = blocks.where(F.col("line").rlike("(" + "|".join(rare) + ")"))
-    found = F.array_sort(F.array_distinct(F.filter(F.transform(F.split("line", SEPARATOR), lambda w: F.element_at(ranks, w)), lambda r: r.isNotNull())))
-    sets = blocks.select("doc_id", "block", found.alias("have"))
-    keys = sets.select("doc_id", "block", "have", F.posexplode("have").alias("at", "rank"))
-    joined = keys.join(templates, "rank").where(
-        (F.size("have") >= F.col("need")) & (F.col("at") <= F.size("have") - F.col("need")) & (F.least(F.col("size") - F.col("place"), F.size("have") - F.col("at")) >= F.col("need"))
-    )
-    verified = joined.withColumn("common", F.size(F.array_intersect("have", "words"))).where(F.col("common") >= F.col("need"))
-    return verified.select("doc_id", "block", "template", "label", "common", "size").distinct()
+    entries = F.create_map(*[x for r, found in index.items() for x in (F.lit(r), F.array(*found))])
+    words = F.array(*word_sets)
+
+    def of_block(have: Column) -> Column:
+        def near(r: Column, at: Column) -> Column:
+            long_enough = lambda e: (F.size(have) >= e.getField("need")) & (at <= F.size(have) - e.getField("need"))
+            enough_left = lambda e: F.least(e.getField("size") - e.getField("place"), F.size(have) - at) >= e.getField("need")
+            return F.filter(F.element_at(entries, r), lambda e: long_enough(e) & enough_left(e))
+
+        met = F.flatten(F.filter(F.transform(have, near), lambda x: x.isNotNull()))
+        common = lambda e: F.size(F.array_intersect(have, F.get(words, e.getField("t"))))
+        counted = F.transform(met, lambda e: F.struct(e.getField("label").alias("label"), common(e).alias("common"), e.getField("size").alias("size"), e.getField("need").alias("need")))
+        full = F.filter(counted, lambda e: e.getField("common") >= e.getField("need"))
+        return F.transform(full, lambda e: F.struct(e.getField("label").alias("label"), (e.getField("common") / e.getField("size")).alias("containment")))
+
+    def of_line(line: Column) -> Column:
+        own = F.array_remove(F.split(line, SEPARATOR), "")
+        return let(own, lambda ws: F.struct(F.size(ws).alias("words"), F.filter(F.transform(ws, lambda w: F.element_at(ranks, w)), lambda r: r.isNotNull()).alias("have")))
+
+    lines = F.transform(F.split(lower_ascii(F.col("text")), "\n"), of_line)
+    least = min(_needed(len(ws)) for _, ws in template_words())
+    candidates = lambda found: F.filter(found, lambda have: F.size(have) >= least)
+    matches = let(lines, lambda x: F.flatten(F.transform(candidates(_blocks(x)), of_block)))
+    rare = sorted(w for w, r in rank.items() if r in index)
+    may = let(F.lower("text"), lambda t: reduce(lambda x, y: x | y, [t.contains(w) for w in rare]))
+    return may, matches
 
 
 def base_scan(words: Column) -> Column:
@@ -98,8 +140,8 @@ def scan_licenses(docs: DataFrame) -> DataFrame:
     """Per row: doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score.
 
     score is 1 where a base phrase stands, else the best containment of a
-    matching template, else 0. Null and empty texts have no words; rows with
-    equal doc_id share the method's labels; other columns are not read.
+    matching template, else 0. Null and empty texts have no words; rows are
+    judged each, whatever their doc_id; other columns are not read.
     """
     from .quality import let
 
@@ -107,11 +149,11 @@ def scan_licenses(docs: DataFrame) -> DataFrame:
     words = F.array_remove(F.split(lower_ascii(F.col("text")), SEPARATOR), "")
     none = F.array().cast("array<struct<at: bigint, label: string>>")
     base = F.when(F.col("text").rlike("(?i)license"), let(words, base_scan)).otherwise(none)
-    per_row = slim.select("doc_id", F.regexp_count("text", F.lit(ANY_CASE_WORD)).cast("long").alias("n_words"), base.alias("hits"))
-    found = matching_blocks(slim).groupBy("doc_id").agg(F.collect_set("label").alias("more"), F.max(F.col("common") / F.col("size")).alias("best")).withColumnRenamed("doc_id", "_id")
-    rows = per_row.join(found, F.col("doc_id").eqNullSafe(F.col("_id")), "left")
+    may, matches = matching_templates(slim)
+    no_match = F.array().cast("array<struct<label: string, containment: double>>")
+    rows = slim.select("doc_id", F.regexp_count("text", F.lit(ANY_CASE_WORD)).cast("long").alias("n_words"), base.alias("hits"), F.when(may, matches).otherwise(no_match).alias("more"))
     base_labels = F.array_sort(F.array_distinct(F.col("hits.label")))
-    every = F.array_sort(F.array_distinct(F.concat(F.col("hits.label"), F.coalesce(F.col("more"), F.array().cast("array<string>")))))
+    every = F.array_sort(F.array_distinct(F.concat(F.col("hits.label"), F.col("more.label"))))
     return rows.select(
         "doc_id",
         "n_words",
@@ -120,25 +162,32 @@ def scan_licenses(docs: DataFrame) -> DataFrame:
         F.array_max("hits.at").alias("last_word"),
         F.array_join(base_labels, ",").alias("base_labels"),
         F.array_join(every, ",").alias("labels"),
-        F.when(F.size("hits") > 0, 1.0).otherwise(F.coalesce("best", F.lit(0.0))).alias("score"),
+        F.when(F.size("hits") > 0, 1.0).otherwise(F.coalesce(F.array_max("more.containment"), F.lit(0.0))).alias("score"),
     )
 
 
 def oracle_sql() -> str:
-    """The same in DuckDB SQL, by comparing every line with every template."""
+    """The same in DuckDB SQL, by comparing every block with every template."""
     templates = ", ".join(f"('{label}', [{', '.join(repr(w) for w in ws)}], {_needed(len(ws))})" for label, ws in template_words())
     lower = "translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
     word = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
     places = " UNION ALL ".join(
         f"SELECT rid, i - 1 AS place, '{label}' AS label FROM w, unnest(range(1, len(ws) + 1)) AS t(i) WHERE " + " AND ".join(f"ws[i + {k}] = '{p}'" for k, p in enumerate(phrase.split())) for phrase, label in BASE.items()
     )
+    # l1 has the lines, lk the runs of k wrapped lines
+    runs = ", ".join(f"l{k} AS (SELECT a.rid, a.i, list_concat(a.ws, b.ws) AS ws FROM {'w1' if k == 2 else f'l{k - 1}'} a JOIN w1 b ON b.rid = a.rid AND b.i = a.i + {k - 1})" for k in range(2, RUN + 1))
+    runs = f"w1 AS (SELECT * FROM l1 WHERE len(ws) BETWEEN 1 AND {WRAPPED}), {runs}"
+    blocks = " UNION ".join(f"SELECT rid, list_sort(list_distinct(ws)) AS have FROM l{k}" for k in range(1, RUN + 1))
     return f"""
 WITH d AS (SELECT row_number() OVER () AS rid, doc_id, {lower} AS text FROM (SELECT doc_id, coalesce(text, '') AS text FROM documents)),
 w AS (SELECT rid, regexp_extract_all(text, '{word}') AS ws FROM d),
 p AS ({places}),
 b AS (SELECT rid, count(*) AS n, min(place) AS lo, max(place) AS hi, string_agg(DISTINCT label, ',' ORDER BY label) AS ls FROM p GROUP BY rid),
 t AS (SELECT * FROM (VALUES {templates}) AS v(label, ws, need)),
-li AS (SELECT DISTINCT rid, list_distinct(regexp_extract_all(line, '{word}')) AS have FROM d, unnest(string_split(text, chr(10))) AS u(line)),
+ln AS (SELECT rid, unnest(a) AS line, generate_subscripts(a, 1) AS i FROM (SELECT rid, string_split(text, chr(10)) AS a FROM d)),
+l1 AS (SELECT rid, i, regexp_extract_all(line, '{word}') AS ws FROM ln),
+{runs},
+li AS ({blocks}),
 m AS (SELECT rid, label, len(list_intersect(have, ws)) / CAST(len(ws) AS DOUBLE) AS c FROM li, t WHERE len(list_intersect(have, ws)) >= need),
 a AS (SELECT rid, string_agg(DISTINCT label, ',' ORDER BY label) AS ls FROM (SELECT rid, label FROM p UNION ALL SELECT rid, label FROM m) GROUP BY rid),
 s AS (SELECT rid, max(c) AS c FROM m GROUP BY rid)

@@ -354,6 +354,19 @@ def test_license_containment(spark):
     assert (got[3]["n_base"], got[3]["first_word"], got[3]["base_labels"]) == (1, 2, "mit")
 
 
+def test_license_rows_and_wrapped_templates(spark):
+    wrapped = "Some code\nRedistribution and use in source and binary forms,\nwith or without modification, are permitted\nprovided that the following conditions are met:\nend"
+    rows = [(None, "released under the mit license", "en", "a"), (None, "plain text only", "en", "a"), (4, "all rights reserved.", "en", "a"), (4, "all of us reserved a table", "en", "a"), (5, wrapped, "en", "a"), (6, wrapped.replace("\n", "\n" + "x " * 20 + "\n"), "en", "a")]
+    got = sorted(((r["doc_id"] or 0, r["labels"], r["score"]) for r in licenses.scan_licenses(frame(spark, rows)).collect()))
+    assert got == [(0, "", 0.0), (0, "mit", 1.0), (4, "", 0.0), (4, "proprietary", 1.0), (5, "bsd", 1.0), (6, "", 0.0)]
+
+
+def test_cleaned_text(spark):
+    text = "Home | About | Contact | Login\nThe first line is kept as it is.\n\nThe first line is kept as it is.\nTOO MANY CAPITAL LETTERS IN HERE\nshort\nAnother plain line that stays in the text"
+    got = quality.clean_documents(frame(spark, [(1, text, "en", "a"), (2, None, "en", "a")])).collect()
+    assert [r["cleaned_text"] for r in got] == ["The first line is kept as it is.\nAnother plain line that stays in the text", ""]
+
+
 def test_quality_lines(spark):
     menu = "Home | About | Contact | Login\n" * 8 + "A plain sentence of some words that stays in the text."
     prose = "\n".join(f"This is sentence number {k} of an ordinary text about thing{k}." for k in range(9))
