@@ -44,8 +44,10 @@ BLOCK = 2048
 LEAF, FANOUT = 8, 8
 #: groups of at most so many members are a leaf and are compared side by side
 SMALL = 16
-#: pairs of two labels that one traversal gives before it is asked for all
-FEW_PAIRS = 2
+#: pairs of a label that one traversal gives in the rounds before it is asked for all
+FEW_PAIRS = (2, 2)
+#: rows of two or three longs that may be broadcast (some 12 MB); larger tables are shuffled
+BROADCAST_ROWS = 1 << 19
 
 
 def _slices(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
@@ -207,13 +209,13 @@ class SignatureTree:
         return LEAF if level == 1 else FANOUT
 
 
-def tree_join(left: SignatureTree, right: SignatureTree, percent: int, same: bool) -> tuple[np.ndarray, np.ndarray]:
-    """Member pairs (i of left, j of right; i < j if the trees are the same) that the largest possible overlap leaves."""
+def tree_join(left: SignatureTree, right: SignatureTree, percent: int, same: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Member pairs (i of left, j of right; i < j if the trees are the same) that the largest possible overlap leaves, and their largest possible similarity."""
     level = max(len(left.levels), len(right.levels)) - 1
     a, b = np.zeros(1, np.int64), np.zeros(1, np.int64)
     while True:
         lv, rv = min(level, len(left.levels) - 1), min(level, len(right.levels) - 1)
-        keep = []
+        keep, bounds = [], []
         for at in range(0, len(a), 1 << 14):
             x, y = a[at : at + (1 << 14)], b[at : at + (1 << 14)]
             xb, xlo, xhi, xs, xl = (v[x] for v in left.levels[lv])
@@ -223,10 +225,12 @@ def tree_join(left: SignatureTree, right: SignatureTree, percent: int, same: boo
             most[ok] = np.bitwise_count(xb[ok] & yb[ok]).sum(axis=1) + np.minimum(xs[ok], ys[ok])
             most = np.minimum(most, np.minimum(xhi, yhi))
             keep.append(ok & ((100 + percent) * most >= percent * (xlo + ylo)))
+            bounds.append(most / np.maximum(1, xlo + ylo - most))
         keep = np.concatenate(keep) if keep else np.zeros(0, bool)
         a, b = a[keep], b[keep]
         if level == 0:
-            return (a[a < b], b[a < b]) if same else (a, b)
+            bound = np.concatenate(bounds)[keep] if bounds else np.zeros(0)
+            return (a[a < b], b[a < b], bound[a < b]) if same else (a, b, bound)
         a, b = _children(a, left, lv, level, b, right, rv)
         if same:
             a, b = a[a <= b], b[a <= b]
@@ -284,30 +288,34 @@ def _group_pairs(table: pa.Table, edges: np.ndarray, percent: int, most: int | N
             if len(at):
                 trees.append((rows[at], SignatureTree(n[rows[at]], m[at], label[rows[at]])))
         if i[rows[0]] == j[rows[0]]:
-            x, y = tree_join(trees[0][1], trees[0][1], percent, True)
+            x, y, bound = tree_join(trees[0][1], trees[0][1], percent, True)
             x, y = trees[0][0][x], trees[0][0][y]
         elif len(trees) == 2:
-            x, y = tree_join(trees[0][1], trees[1][1], percent, False)
+            x, y, bound = tree_join(trees[0][1], trees[1][1], percent, False)
             x, y = trees[0][0][x], trees[1][0][y]
         else:
             continue
         if most is not None and len(x):
-            x, y = _few(x, y, label, most)
+            x, y = _few(x, y, bound, label, most)
         us.append(x)
         vs.append(y)
-    node = table.column("node").combine_chunks()
-    return pa.RecordBatch.from_arrays([node.take(pa.array(np.concatenate(x))) for x in (us, vs)], ["u", "v"])
-
-
-def _few(x: np.ndarray, y: np.ndarray, label: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
-    """The first ``most`` of the pairs for every two labels."""
-    lo, hi = np.minimum(label[x], label[y]), np.maximum(label[x], label[y])
-    order = np.lexsort((hi, lo))
+    # groups share many pairs
+    node = table.column("node").to_numpy()
+    u, v = (node[np.concatenate(x)] for x in (us, vs))
+    u, v = np.unique(np.stack([np.minimum(u, v), np.maximum(u, v)]), axis=1)
+    return pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], ["u", "v"])
+
+
+def _few(x: np.ndarray, y: np.ndarray, bound: np.ndarray, label: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
+    """The ``most`` pairs of the highest bounds for every label: no more of them than there are members, whatever the group."""
+    own = np.concatenate([label[x], label[y]])
+    at = np.tile(np.arange(len(x)), 2)
+    order = np.lexsort((-np.tile(bound, 2), own))
     new = np.ones(len(order), bool)
-    new[1:] = (lo[order][1:] != lo[order][:-1]) | (hi[order][1:] != hi[order][:-1])
+    new[1:] = own[order][1:] != own[order][:-1]
     first = np.flatnonzero(new)
     place = np.arange(len(order)) - np.repeat(first, np.diff(np.append(first, len(order))))
-    keep = order[place < most]
+    keep = np.unique(at[order[place < most]])
     return x[keep], y[keep]
 
 
@@ -338,11 +346,16 @@ def _side_by_side(percent: int):
     return join
 
 
+def _sized(df: DataFrame) -> DataFrame:
+    """A stored table of narrow rows, to be broadcast if it is counted to be small."""
+    return F.broadcast(df) if df.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else df
+
+
 def _labels(known: DataFrame | None, links: DataFrame) -> DataFrame:
     """(node, label) after more links; what is known stands as a star around each label, so few rounds follow."""
     if known is not None:
         links = links.union(known.where("node <> label").select(F.col("node").alias("u"), F.col("label").alias("v")))
-    return components(links).withColumnRenamed("component", "label")
+    return materialise(components(links).withColumnRenamed("component", "label"), "labels")
 
 
 def _best(pairs: DataFrame, by: list[str], most: int = 2) -> DataFrame:
@@ -367,7 +380,7 @@ def possible(pairs: DataFrame, single: DataFrame, percent: int) -> DataFrame:
             ok = pa.array((100 + percent) * most >= percent * (n1 + n2))
             yield pa.RecordBatch.from_arrays([b.column("u").filter(ok), b.column("v").filter(ok)], ["u", "v"])
 
-    both = pairs.join(side("u", 1), "u").join(side("v", 2), "v")
+    both = side("u", 1).join(_sized(pairs), "u").join(side("v", 2), "v")
     return arrow_map(both.select("u", "v", "n1", "n2", "b1", "b2"), test, "u long, v long")
 
 
@@ -384,7 +397,7 @@ def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, width: int,
     # rows that the filter lets through needlessly find no partner by their fingerprint
     held = arrow_map(docs.select("doc_id", "text"), sets, "print binary, tokens binary").join(wanted.select("print", "node"), "print").select("node", "tokens").dropDuplicates(["node"])
     held = materialise(held, "sets")
-    both = pairs.join(held.select(F.col("node").alias("u"), F.col("tokens").alias("_a")), "u").join(held.select(F.col("node").alias("v"), F.col("tokens").alias("_b")), "v")
+    both = held.select(F.col("node").alias("u"), F.col("tokens").alias("_a")).join(_sized(pairs), "u").join(held.select(F.col("node").alias("v"), F.col("tokens").alias("_b")), "v")
 
     def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -421,10 +434,10 @@ def _classes(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 
 def _group_candidates(open_: DataFrame, bits: DataFrame, percent: int, block: int, most: int | None = None) -> DataFrame:
-    """Pairs (u, v) of other labels in the groups of (token, node, n, label, members) that the largest possible overlap leaves: small groups side by side, the others by trees (at most ``most`` pairs of two labels in a traversal, if given)."""
+    """Pairs (u, v) of other labels in the groups of (token, node, n, label, members) that the largest possible overlap leaves: small groups side by side, the others by trees (at most ``most`` pairs of a label in a traversal, if given)."""
     few = arrow_map(open_.where(F.col("members") <= SMALL).repartition("token").sortWithinPartitions("token"), _side_by_side(percent), "u long, v long")
     few = few.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
-    few = possible(few, bits, percent)
+    few = possible(materialise(few, "few"), bits, percent)
     open_ = open_.where(F.col("members") > SMALL)
     # only sizes within the threshold meet: a size class meets itself and the next one
     size_class = F.floor(F.log(F.col("n")) / F.log(F.lit(100.0 / percent)) + 1e-9).cast("int")
@@ -547,16 +560,17 @@ def _components(docs: DataFrame, width: int, percent: int, block: int) -> tuple[
     label = None
     for turn in range(2):
         if turn:
-            la, lb = (label.select(F.col("node").alias(c), F.col("label").alias(f"l{c}")) for c in ("u", "v"))
+            few = _sized(label)
+            la, lb = (few.select(F.col("node").alias(c), F.col("label").alias(f"l{c}")) for c in ("u", "v"))
             apart = near.join(la, "u", "left").join(lb, "v", "left").withColumn("lu", F.coalesce("lu", "u")).withColumn("lv", F.coalesce("lv", "v")).where("lu <> lv")
             picks.append(_best(apart.select("u", "v", "c", F.least("lu", "lv").alias("lu"), F.greatest("lu", "lv").alias("lv")), ["lu", "lv"]))
-        tried = materialise(possible(picks[turn], bits, percent), "pairs")
+        tried = materialise(possible(materialise(picks[turn], "picks"), bits, percent), "pairs")
         found = materialise(verified(tried, docs, classes, width, percent), "links")
         label = _labels(label, found)
 
-    # a few pairs of every two labels first, then all that their bitmaps let through
-    for most in (FEW_PAIRS, None):
-        tagged = materialise(shared.join(label, "node", "left").withColumn("label", F.coalesce("label", "node")), "tagged")
+    # a few pairs of every label first, which joins most of what belongs together, then all that the bitmaps let through
+    for most in (*FEW_PAIRS, None):
+        tagged = materialise(shared.join(_sized(label), "node", "left").withColumn("label", F.coalesce("label", "node")), "tagged")
         several = tagged.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("members")).where("lo < hi")
         open_ = materialise(tagged.join(several.select("token", "members"), "token").select("token", "node", "n", "label", "members"), "open")
         pairs = _group_candidates(open_, bits, percent, block, most)

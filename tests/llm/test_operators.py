@@ -126,7 +126,8 @@ def test_signature_tree_loses_no_pair():
     order = np.argsort(n, kind="stable")
     sets, n = [sets[k] for k in order], n[order]
     tree = jaccard.SignatureTree(n, jaccard._matrix([jaccard.bitmap(s) for s in sets]), np.arange(len(sets)))
-    x, y = jaccard.tree_join(tree, tree, 80, True)
+    x, y, bound = jaccard.tree_join(tree, tree, 80, True)
+    assert all(b >= len(np.intersect1d(sets[i], sets[j])) / len(np.union1d(sets[i], sets[j])) - 1e-9 for i, j, b in zip(x, y, bound))
     found = set(zip(x.tolist(), y.tolist()))
     pairs = [(a, b) for a in range(len(sets)) for b in range(a + 1, len(sets))]
     both = {p: len(np.intersect1d(sets[p[0]], sets[p[1]])) for p in pairs}
