@@ -380,13 +380,15 @@ def possible(pairs: DataFrame, single: DataFrame, percent: int) -> DataFrame:
             ok = pa.array((100 + percent) * most >= percent * (n1 + n2))
             yield pa.RecordBatch.from_arrays([b.column("u").filter(ok), b.column("v").filter(ok)], ["u", "v"])
 
-    both = side("u", 1).join(_sized(pairs), "u").join(side("v", 2), "v")
+    other = side("v", 2).join(_sized(pairs.select("v").distinct()), "v", "left_semi")
+    both = side("u", 1).join(_sized(pairs), "u").join(other, "v")
     return arrow_map(both.select("u", "v", "n1", "n2", "b1", "b2"), test, "u long, v long")
 
 
 def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, width: int, percent: int) -> DataFrame:
     """The pairs (u, v) of classes whose whole shingle sets reach the threshold; only texts of these classes are shuffled."""
-    wanted = materialise(pairs.select(F.explode(F.array("u", "v")).alias("node")).distinct().join(classes, "node").select("node", "print", "id"), "wanted")
+    nodes = materialise(pairs.select(F.explode(F.array("u", "v")).alias("node")).distinct(), "nodes")
+    wanted = materialise(classes.select("node", "print", "id").join(_sized(nodes), "node"), "wanted")
     bits = docs.sparkSession.sparkContext.broadcast(id_filter(wanted.select("id")))
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -394,8 +396,8 @@ def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, width: int,
             data = [value[a:b].tobytes() for a, b in zip(off[:-1], off[1:])]
             yield pa.RecordBatch.from_arrays([pa.array(map(_print, data), pa.binary()), pa.array(data, pa.binary())], ["print", "tokens"])
 
-    # rows that the filter lets through needlessly find no partner by their fingerprint
-    held = arrow_map(docs.select("doc_id", "text"), sets, "print binary, tokens binary").join(wanted.select("print", "node"), "print").select("node", "tokens").dropDuplicates(["node"])
+    # rows that the filter lets through needlessly find no partner by their fingerprint, or repeat a set, and so a pair
+    held = arrow_map(docs.select("doc_id", "text"), sets, "print binary, tokens binary").join(_sized(wanted.select("print", "node")), "print").select("node", "tokens")
     held = materialise(held, "sets")
     both = held.select(F.col("node").alias("u"), F.col("tokens").alias("_a")).join(_sized(pairs), "u").join(held.select(F.col("node").alias("v"), F.col("tokens").alias("_b")), "v")
 
@@ -409,7 +411,7 @@ def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, width: int,
                 ok[k] = 100 * shared >= percent * (len(x) + len(y) - shared)
             yield pa.RecordBatch.from_arrays([batch.column("u").filter(pa.array(ok)), batch.column("v").filter(pa.array(ok))], ["u", "v"])
 
-    return arrow_map(both.select("u", "v", "_a", "_b"), test, "u long, v long")
+    return arrow_map(both.select("u", "v", "_a", "_b"), test, "u long, v long").distinct()
 
 
 def _classes(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -569,14 +571,15 @@ def _components(docs: DataFrame, width: int, percent: int, block: int) -> tuple[
         label = _labels(label, found)
 
     # a few pairs of every label first, which joins most of what belongs together, then all that the bitmaps let through
+    open_ = shared
     for most in (*FEW_PAIRS, None):
-        tagged = materialise(shared.join(_sized(label), "node", "left").withColumn("label", F.coalesce("label", "node")), "tagged")
+        tagged = materialise(open_.select("token", "node", "n").join(_sized(label), "node", "left").withColumn("label", F.coalesce("label", "node")), "tagged")
         several = tagged.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("members")).where("lo < hi")
         open_ = materialise(tagged.join(several.select("token", "members"), "token").select("token", "node", "n", "label", "members"), "open")
         pairs = _group_candidates(open_, bits, percent, block, most)
         label = _labels(label, materialise(verified(pairs, docs, classes, width, percent), "links"))
 
-    known = classes.join(label, "node", "left").withColumn("component", F.coalesce("label", "node")).drop("label")
+    known = classes.join(_sized(label), "node", "left").withColumn("component", F.coalesce("label", "node")).drop("label")
     return rows, materialise(known, "class-components")
 
 
