@@ -8,6 +8,7 @@ that exceed a machine. Points are moved once, at the end, to their blocks.
 
 from __future__ import annotations
 
+import copy
 import json
 import math
 from collections.abc import Iterator
@@ -25,6 +26,8 @@ from .scratch import materialise
 
 #: blocks under one directory of a stored index
 BUCKET = 1024
+#: block of the appended points that lie outside the box the tree was built over; every query tests it
+BESIDE = -2
 
 
 @dataclass
@@ -75,10 +78,40 @@ class Index:
         spark.createDataFrame([(meta,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/meta")
 
     def append(self, points: DataFrame, capacity: int) -> Index:
-        """Add points by descending the stored tree; blocks over ``capacity`` are cut again, others stay as they are."""
+        """Add points by descending the stored tree.
+
+        The stored blocks stay as they are, the new points are stored beside
+        them with their block ids; only where a block grows over ``capacity``
+        the blocks are cut and all points written again. Points outside the box
+        of the tree belong to no cell and go to the block BESIDE.
+        """
+        xs = self.coords
         placed = locate(points.select(*[c for c in self.points.columns if c != "block_id"]), self)
-        merged = materialise(self.points.unionByName(placed), "appended")
-        return _finish(self.kind, self.d, self.tree, merged.drop("block_id"), self.meta | {"appended": True}, capacity)
+        inside = " AND ".join(f"x{k} >= {a!r} AND x{k} <= {b!r}" for k, (a, b) in enumerate(zip(self.meta["lo"], self.meta["hi"])))
+        placed = placed.withColumn("block_id", F.when((F.col("block_id") >= 0) & ~F.expr(inside), F.lit(BESIDE)).otherwise(F.col("block_id")))
+        added = materialise(placed.repartitionByRange("block_id").sortWithinPartitions("block_id", *xs), "appended")
+        facts = added.groupBy("block_id").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("pid", *xs)).alias("rep")).collect()
+        beside = any(r["block_id"] == BESIDE for r in facts) or bool(self.meta.get("beside"))
+        meta = self.meta | {"appended": True, "beside": beside, "n": self.meta["n"] + sum(r["n"] for r in facts if r["block_id"] != -1)}
+        facts = [r for r in facts if r["block_id"] >= 0]
+        tree, merged = copy.deepcopy(self.tree), self.points.unionByName(added)
+        if any(tree.count[self.blocks[r["block_id"]]] + r["n"] > capacity for r in facts):
+            grown = _finish(self.kind, self.d, tree, materialise(merged.where(F.col("block_id") != BESIDE).drop("block_id"), "merged"), meta, capacity)
+            if beside:
+                grown.points = grown.points.unionByName(materialise(merged.where(F.col("block_id") == BESIDE), "beside"))
+            return grown
+        for r in facts:
+            leaf = int(self.blocks[r["block_id"]])
+            while leaf >= 0:
+                tree.count[leaf] += r["n"]
+                leaf = tree.parent[leaf]
+        index = Index(self.kind, self.d, tree, merged, self.blocks, meta, None if self.reps is None else self.reps.copy(), None if self.rep_ids is None else self.rep_ids.copy())
+        for r in facts if self.reps is not None else []:
+            leaf = int(self.blocks[r["block_id"]])
+            while leaf >= 0 and r["rep"]["pid"] < index.rep_ids[leaf]:
+                index.rep_ids[leaf], index.reps[leaf] = r["rep"]["pid"], [r["rep"][c] for c in xs]
+                leaf = tree.parent[leaf]
+        return index
 
 
 def _plain(value):
@@ -190,6 +223,7 @@ def build_index(points: DataFrame, kind: str, d: int, model: MachineModel | None
     model = model or MachineModel(n, machines)
     ledger = Ledger()
     lo, hi = (np.array(head[1::2], float), np.array(head[2::2], float)) if n else (np.zeros(d), np.ones(d))
+    box = {"lo": lo.tolist(), "hi": hi.tolist()}
     scale = np.where(hi > lo, hi - lo, 1.0)
     if kind == "nested_box":
         lo, hi = NestedBoxTree.root_box(np.stack([lo, hi]))
@@ -201,7 +235,7 @@ def build_index(points: DataFrame, kind: str, d: int, model: MachineModel | None
     strict = model.profile == "strict" or deterministic
     if r is None:
         r = model.choose_r(deterministic, beta) if strict else max(4, 2 ** math.ceil(math.log2(max(1, n / model.s))))
-    active, restarts, level, worst = {0: n}, 0, 0, 0.0
+    active, restarts, level, worst, overfull = {0: n}, 0, 0, 0.0, 0
     while active and any(c > model.s for c in active.values()) and level < 40:
         level += 1
         todo = {k: c for k, c in active.items() if c > model.s}
@@ -209,8 +243,8 @@ def build_index(points: DataFrame, kind: str, d: int, model: MachineModel | None
         while pending:
             tops = _draw(valid, tree, pending, kind, d, r, n, model, deterministic, seed + 1000 * level + attempt, scale, options, ledger)
             trial = {leaf: sub for leaf, sub in tops.items()}
-            counts = _count(valid, tree, trial, d)
-            ledger.add("count", {0: float(sum(pending.values()))})
+            counts, work = _count(valid, tree, trial, d)
+            ledger.add("count", work)
             for leaf, sub in trial.items():
                 own = counts.get(leaf, {})
                 leaves = sub.leaves()
@@ -219,6 +253,7 @@ def build_index(points: DataFrame, kind: str, d: int, model: MachineModel | None
                     restarts += 1
                     continue
                 worst = max(worst, ratio)
+                overfull += ratio > 2 and len(leaves) > 1 and kind != "nested_box"
                 at = len(tree)
                 _graft(tree, leaf, sub, level)
                 ids = [leaf if k == 0 else at + k - 1 for k in range(len(sub))]
@@ -229,7 +264,7 @@ def build_index(points: DataFrame, kind: str, d: int, model: MachineModel | None
                         active[ids[k]] = c
                 del pending[leaf]
             attempt += 1
-    meta = {"n": n, "m": model.m, "s": model.s, "r": r, "restarts": restarts, "levels": level, "leaf_ratio": worst, "deterministic": deterministic, "seed": seed}
+    meta = {"n": n, "m": model.m, "s": model.s, "r": r, "restarts": restarts, "levels": level, "leaf_ratio": worst, "deterministic": deterministic, "seed": seed, "overfull": overfull} | box
     index = _finish(kind, d, tree, points, meta, None)
     index.ledger = ledger
     ledger.add("move", {k: float(c) for k, c in enumerate(np.array(tree.count)[index.blocks].tolist())})
@@ -248,8 +283,11 @@ def _draw(valid, tree, groups, kind, d, r, n, model, deterministic, seed, scale,
         size = min(4096, max(4 * r, 64))
         for g in groups:  # few groups: a level of a deterministic build has r of them
             got = sample_deterministic(where.where(F.col("_group") == g), d, size).toArrow()
-            x = np.stack([got.column(c).to_numpy() for c in xs], axis=1)
-            out[g] = _top(kind, x, id_hash(got.column("pid").to_numpy()), got.column("w").to_numpy() if kind == "kd" else None, tree.geometry[g], tree.depth[g], r, scale, options)
+            x, h, w = np.stack([got.column(c).to_numpy() for c in xs], axis=1), id_hash(got.column("pid").to_numpy()), got.column("w").to_numpy()
+            if kind != "kd" and len(w):  # these trees know no weights: a point stands as often as it weighs, in units of the least
+                times = np.maximum(1, np.rint(w / max(w.min(), w.sum() / (1 << 16)))).astype(np.int64)
+                x, h = np.repeat(x, times, axis=0), np.repeat(h, times)
+            out[g] = _top(kind, x, h, w if kind == "kd" else None, tree.geometry[g], tree.depth[g], r, scale, options)
         ledger.add("sample", {k: float(size) for k in range(len(groups))})
         return out
     share = spark.createDataFrame([(g, min(1.0, want / c)) for g, c in groups.items()], "_group long, _p double")
@@ -257,7 +295,7 @@ def _draw(valid, tree, groups, kind, d, r, n, model, deterministic, seed, scale,
     got = picked.select("_group", "pid", *xs).toArrow()
     model.check_sample(len(got) * (d + 1) if model.profile == "strict" and options.get("enforce") else 0)
     ledger.add("sample", {0: float(len(got))})
-    ledger.add("broadcast", {0: float(2 * r * len(groups))})
+    ledger.add("broadcast", {k: float(2 * r * len(groups)) for k in range(model.m)})
     group, pid = got.column("_group").to_numpy(), got.column("pid").to_numpy()
     x = np.stack([got.column(c).to_numpy() for c in xs], axis=1) if len(got) else np.zeros((0, d))
     out = {}
@@ -283,13 +321,17 @@ def _located(valid: DataFrame, tree: Tree, groups: list[int], d: int) -> DataFra
     return valid.mapInArrow(place, f"{fields}, _group long")
 
 
-def _count(valid: DataFrame, tree: Tree, tops: dict[int, Tree], d: int) -> dict[int, dict[int, int]]:
-    """Exact counts of the leaves of all new tops, in one pass; only (group, leaf, count) is shuffled."""
+def _count(valid: DataFrame, tree: Tree, tops: dict[int, Tree], d: int) -> tuple[dict[int, dict[int, int]], dict[int, float]]:
+    """Exact counts of the leaves of all new tops, in one pass; only (group, leaf, count) is shuffled. Also the points that every machine (partition) has looked at."""
     shared = valid.sparkSession.sparkContext.broadcast((tree, tops))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
         tree, tops = shared.value
+        machine = TaskContext.get().partitionId()
         for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([-1]), pa.array([machine]), pa.array([b.num_rows])], ["g", "leaf", "c"])
             x, pid = _batch_xyz(b, d)
             h = id_hash(pid)
             group = tree.assign(x, h)
@@ -302,7 +344,7 @@ def _count(valid: DataFrame, tree: Tree, tops: dict[int, Tree], d: int) -> dict[
     out: dict[int, dict[int, int]] = {}
     for g, leaf, c in valid.mapInArrow(count, "g long, leaf long, c long").groupBy("g", "leaf").agg(F.sum("c")).collect():
         out.setdefault(g, {})[leaf] = c
-    return out
+    return out, {k: float(c) for k, c in out.pop(-1, {}).items()}
 
 
 def _finish(kind: str, d: int, tree: Tree, points: DataFrame, meta: dict, capacity: int | None) -> Index:
@@ -311,7 +353,7 @@ def _finish(kind: str, d: int, tree: Tree, points: DataFrame, meta: dict, capaci
     xs = [f"x{k}" for k in range(d)]
     placed = locate(points, tree)
     parts = int(points.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    stored = materialise(placed.repartition(max(parts, min(len(blocks), 4 * parts)), "block_id").sortWithinPartitions("block_id", *xs), f"{kind}-blocks")
+    stored = materialise(placed.repartitionByRange(max(parts, min(len(blocks), 4 * parts)), "block_id").sortWithinPartitions("block_id", *xs), f"{kind}-blocks")
     facts = stored.where("block_id >= 0").groupBy("block_id").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("pid", *xs)).alias("rep")).collect()
     ids = np.array([r["block_id"] for r in facts], np.int64)
     tree.add_counts(blocks[ids] if len(ids) else ids, np.array([r["n"] for r in facts], np.int64))

@@ -12,11 +12,16 @@ from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators.trees import nearest
-from .index import Index
+from .index import BESIDE, Index
+from .scratch import materialise
+
+#: queries of a batch that descend on the driver; candidates that are broadcast; block ids and ranges of them in a filter
+LOCAL_QUERIES, BROADCAST_CANDIDATES, PRUNE_IDS, PRUNE_RANGES = 4096, 1 << 19, 500, 200
 
 
 def box_queries(spark: SparkSession, boxes: Sequence[tuple[int, Sequence[tuple[float, float]]]], d: int) -> DataFrame:
@@ -53,31 +58,78 @@ def _query_matrix(batch: pa.RecordBatch, index_kind: str, d: int) -> list[tuple[
     return [(np.array(rows), np.array(mats, float)) for rows, mats in shapes.values()]
 
 
+def _descend(shared: tuple, b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    """A batch of queries down the tree: their columns, block_id, inside, visited."""
+    tree, first, last, kind, d, beside = shared
+    names = ("block_id", "inside", "visited")
+    for rows, matrix in _query_matrix(b, kind, d) if b.num_rows else []:
+        got = tree.report(matrix)
+        n = last[got["node"]] - first[got["node"]]
+        q = np.repeat(got["query"], n)
+        start = np.repeat(first[got["node"]] - (np.cumsum(n) - n), n)
+        block, inside = np.arange(len(q)) + start, np.repeat(got["inside"], n)
+        visits = np.bincount(got["visited_query"], minlength=len(rows))
+        if beside:
+            q, block, inside = (np.concatenate(x) for x in ((q, np.arange(len(rows))), (block, np.full(len(rows), BESIDE)), (inside, np.zeros(len(rows), bool))))
+        out = b.take(pa.array(rows[q]))
+        for name, values in zip(names, (pa.array(block, pa.int32()), pa.array(inside), pa.array(visits[q], pa.int64()))):
+            out = out.append_column(name, values)
+        yield out
+
+
 def candidates(index: Index, queries: DataFrame) -> DataFrame:
     """Blocks that a query must read: the query's columns, block_id, inside, and the nodes visited in the top (once a query)."""
     first, last = index.spans
-    shared = queries.sparkSession.sparkContext.broadcast((index.tree, first, last, index.kind, index.d))
+    shared = queries.sparkSession.sparkContext.broadcast((index.tree, first, last, index.kind, index.d, bool(index.meta.get("beside"))))
 
     def descend(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree, first, last, kind, d = shared.value
         for b in batches:
-            for rows, matrix in _query_matrix(b, kind, d) if b.num_rows else []:
-                got = tree.report(matrix)
-                n = last[got["node"]] - first[got["node"]]
-                q = np.repeat(got["query"], n)
-                start = np.repeat(first[got["node"]] - (np.cumsum(n) - n), n)
-                block = np.arange(len(q)) + start
-                inside = np.repeat(got["inside"], n)
-                visits = np.bincount(got["visited_query"], minlength=len(rows))
-                out = b.take(pa.array(rows[q]))
-                for name, values in (("block_id", pa.array(block, pa.int32())), ("inside", pa.array(inside)), ("visited", pa.array(visits[q], pa.int64()))):
-                    out = out.append_column(name, values)
-                yield out
+            yield from _descend(shared.value, b)
 
     fields = ", ".join(f"`{c}` {t}" for c, t in queries.dtypes)
     return queries.mapInArrow(descend, f"{fields}, block_id int, inside boolean, visited long")
 
 
+def _planned(index: Index, queries: DataFrame) -> tuple[DataFrame, np.ndarray]:
+    """The candidates, to be broadcast if they are counted to be few, and the ids of all blocks among them.
+
+    A batch of at most LOCAL_QUERIES queries descends on the driver, which holds
+    the tree anyway; a larger one on the executors, and is stored.
+    """
+    few = queries.limit(LOCAL_QUERIES + 1).toArrow()
+    if few.num_rows <= LOCAL_QUERIES:
+        first, last = index.spans
+        shared = index.tree, first, last, index.kind, index.d, bool(index.meta.get("beside"))
+        parts = [x for b in few.combine_chunks().to_batches() for x in _descend(shared, b)]
+        if not parts:
+            return candidates(index, queries), np.zeros(0, np.int64)
+        table = pa.Table.from_batches(parts)
+        blocks = np.unique(table.column("block_id").to_numpy())
+        cand = queries.sparkSession.createDataFrame(table) if table.num_rows else candidates(index, queries)
+        return (F.broadcast(cand) if table.num_rows <= BROADCAST_CANDIDATES else cand), blocks
+    cand = materialise(candidates(index, queries), "candidates")
+    blocks = cand.groupBy("block_id").agg(F.count(F.lit(1)).alias("n")).toArrow()  # no more rows than blocks
+    few = pa.compute.sum(blocks.column("n")).as_py() <= BROADCAST_CANDIDATES
+    return (F.broadcast(cand) if few else cand), np.unique(blocks.column("block_id").to_numpy())
+
+
+def only_blocks(points: DataFrame, blocks: np.ndarray) -> DataFrame:
+    """The points of some blocks, by a filter that the scan takes: an id list, or the ranges of ids if there are many.
+
+    Files hold ranges of block ids, so row groups without any of them are not read.
+    """
+    if not len(blocks):
+        return points.where(F.col("block_id").isNull())
+    if len(blocks) <= PRUNE_IDS:
+        return points.where(F.col("block_id").isin([int(b) for b in blocks]))
+    cut = np.flatnonzero(np.diff(blocks) > 1)
+    if len(cut) > PRUNE_RANGES:  # the widest gaps are left out, the others read through
+        cut = np.sort(cut[np.argsort(-np.diff(blocks)[cut], kind="stable")[:PRUNE_RANGES]])
+    lo, hi = blocks[np.concatenate([[0], cut + 1])], blocks[np.concatenate([cut, [len(blocks) - 1]])]
+    test = " OR ".join(f"(block_id >= {a} AND block_id <= {b})" for a, b in zip(lo.tolist(), hi.tolist()))
+    return points.where(test)
+
+
 def _residual(kind: str, d: int) -> str:
     if kind == "simplex":
         terms = " + ".join(f"h.a[{k}] * x{k}" for k in range(d))
@@ -87,33 +139,42 @@ def _residual(kind: str, d: int) -> str:
 
 def report(index: Index, queries: DataFrame, columns: Sequence[str] | None = None, closed: str = "both") -> DataFrame:
     """(qid, columns) of all points in the queries' ranges (closed on both sides, or left, right, none)."""
-    cand = candidates(index, queries).drop("visited")
+    cand, blocks = _planned(index, queries)
     columns = list(columns or [c for c in index.points.columns if c != "block_id"])
-    test = _residual(index.kind, index.d)
+    test = f"inside OR ({_residual(index.kind, index.d)})"
     if closed != "both":
         lower, upper = {"left": (">=", "<"), "right": (">", "<="), "none": (">", "<")}[closed]
         test = " AND ".join(f"x{k} {lower} lo{k} AND x{k} {upper} hi{k}" for k in range(index.d))
-        cand = cand.withColumn("inside", F.lit(False))
-    points = index.points
-    whole = cand.where("inside").select("qid", "block_id").join(points, "block_id").select("qid", *columns)
-    cut = cand.where("NOT inside").join(points, "block_id").where(test).select("qid", *columns)
-    return whole.unionByName(cut)
+    return only_blocks(index.points, blocks).join(cand.drop("visited"), "block_id").where(test).select("qid", *columns)
+
+
+def _crossed(cand: DataFrame, index: Index, blocks: np.ndarray) -> DataFrame:
+    """Tested points of the blocks that a query only crosses."""
+    return only_blocks(index.points, blocks).join(cand.where("NOT inside"), "block_id").where(_residual(index.kind, index.d))
 
 
 def count(index: Index, queries: DataFrame) -> DataFrame:
     """(qid, n): stored counts of blocks inside plus tested points of the others; queries without hits have 0."""
     spark = queries.sparkSession
     sizes = spark.createDataFrame([(k, int(index.tree.count[node])) for k, node in enumerate(index.blocks)], "block_id int, cnt long")
-    cand = candidates(index, queries)
+    cand, blocks = _planned(index, queries)
     whole = cand.where("inside").join(F.broadcast(sizes), "block_id").select("qid", "cnt")
-    cut = cand.where("NOT inside").join(index.points, "block_id").where(_residual(index.kind, index.d)).groupBy("qid").agg(F.count(F.lit(1)).alias("cnt"))
+    cut = _crossed(cand, index, blocks).groupBy("qid").agg(F.count(F.lit(1)).alias("cnt"))
     none = queries.select("qid", F.lit(0).cast("long").alias("cnt"))
     return whole.unionByName(cut).unionByName(none).groupBy("qid").agg(F.sum("cnt").alias("n"))
 
 
 def aggregate(index: Index, queries: DataFrame, column: str) -> DataFrame:
-    """(qid, n, total, low, high) of a column over each range."""
-    return report(index, queries, [column]).groupBy("qid").agg(F.count(F.lit(1)).alias("n"), F.sum(column).alias("total"), F.min(column).alias("low"), F.max(column).alias("high"))
+    """(qid, n, total, low, high) of a column over each range: stored sums of blocks inside, tested points of the others."""
+    facts = lambda df: df.agg(F.count(F.lit(1)).alias("n"), F.sum(column).alias("total"), F.min(column).alias("low"), F.max(column).alias("high"))
+    stored = index.__dict__.setdefault("_facts", {})
+    if column not in stored:
+        stored[column] = materialise(facts(index.points.where("block_id >= 0").groupBy("block_id")), "block-facts")
+    cand, blocks = _planned(index, queries)
+    whole = only_blocks(stored[column], blocks).join(cand.where("inside").select("qid", "block_id"), "block_id").drop("block_id")
+    cut = facts(_crossed(cand, index, blocks).groupBy("qid"))
+    both = whole.select("qid", "n", "total", "low", "high").unionByName(cut)
+    return both.groupBy("qid").agg(F.sum("n").alias("n"), F.sum("total").alias("total"), F.min("low").alias("low"), F.max("high").alias("high"))
 
 
 def box_join(points: DataFrame, queries: DataFrame, d: int, how: str = "inner", **options) -> DataFrame:
@@ -155,7 +216,7 @@ def _nn_top(index: Index, queries: DataFrame, eps: float) -> DataFrame:
             got = nearest(tree, reps, ids, q, eps)
             visits = np.bincount(got["visited_query"], minlength=len(q))
             rows = np.concatenate([np.arange(len(q)), got["leaf_query"]])
-            block = np.concatenate([np.full(len(q), -2), first[got["leaf_node"]]])
+            block = np.concatenate([np.full(len(q), -3), first[got["leaf_node"]]])
             out = b.take(pa.array(rows))
             for name, values in (("block_id", pa.array(block, pa.int32())), ("best", pa.array(got["best"][rows])), ("best_pid", pa.array(got["best_id"][rows])), ("visited", pa.array(visits[rows], pa.int64()))):
                 out = out.append_column(name, values)
@@ -169,11 +230,17 @@ def nn_search(index: Index, queries: DataFrame, eps: float = 0.0) -> DataFrame:
     """(qid, pid, d2, distance) of a point within (1 + eps) times the smallest distance; exact with the smallest pid among ties at eps 0."""
     if eps < 0:
         raise ValueError("eps is not negative")
-    top = _nn_top(index, queries, eps)
+    top = materialise(_nn_top(index, queries, eps), "nn-top")
     d2 = " + ".join(f"(x{k} - q{k}) * (x{k} - q{k})" for k in range(index.d))
-    mine = top.where("block_id = -2 AND best < double('inf')").select("qid", F.struct(F.col("best").alias("d2"), F.col("best_pid").alias("pid")).alias("s"))
-    found = top.where("block_id >= 0").join(index.points.select("block_id", "pid", *index.coords), "block_id")
-    found = found.withColumn("d2", F.expr(d2)).where("d2 <= best").select("qid", F.struct("d2", "pid").alias("s"))
+    mine = top.where("block_id = -3 AND best < double('inf')").select("qid", F.struct(F.col("best").alias("d2"), F.col("best_pid").alias("pid")).alias("s"))
+    asked = top.where("block_id >= 0")
+    if index.meta.get("beside"):
+        asked = asked.unionByName(top.where("block_id = -3").withColumn("block_id", F.lit(BESIDE)))
+    blocks = asked.groupBy("block_id").agg(F.count(F.lit(1)).alias("n")).toArrow()  # no more rows than blocks
+    if (pa.compute.sum(blocks.column("n")).as_py() or 0) <= BROADCAST_CANDIDATES:
+        asked = F.broadcast(asked)
+    near = only_blocks(index.points.select("block_id", "pid", *index.coords), np.unique(blocks.column("block_id").to_numpy()))
+    found = near.join(asked, "block_id").withColumn("d2", F.expr(d2)).where("d2 <= best").select("qid", F.struct("d2", "pid").alias("s"))
     best = mine.unionByName(found).groupBy("qid").agg(F.min("s").alias("s"))
     return best.select("qid", F.col("s.pid").alias("pid"), F.col("s.d2").alias("d2"), F.sqrt("s.d2").alias("distance"))
 
@@ -184,7 +251,7 @@ def knn(index: Index, queries: DataFrame, k: int) -> DataFrame:
     The nearest blocks that hold k points give a bound for each query; only
     blocks nearer than it are searched then.
     """
-    tree, d = index.tree, index.d
+    tree, d, beside = index.tree, index.d, bool(index.meta.get("beside"))
     leaf_count = np.array(tree.count)[index.blocks]
     shared = queries.sparkSession.sparkContext.broadcast((tree, index.blocks, leaf_count))
     qs = [f"q{j}" for j in range(d)]
@@ -203,10 +270,12 @@ def knn(index: Index, queries: DataFrame, k: int) -> DataFrame:
                     far[sizes == 0] = np.inf
                     if bounded:
                         use = np.flatnonzero(far <= b.column("bound")[r].as_py())
+                        use = np.append(use, BESIDE) if beside else use
                     else:
                         order = np.argsort(far, kind="stable")
                         use = order[: int(np.searchsorted(np.cumsum(sizes[order]), k)) + 1]
                         use = use[sizes[use] > 0]
+                        use = np.append(use, BESIDE) if beside else use
                     rows.append(np.full(len(use), r))
                     found.append(use)
                 rows, found = np.concatenate(rows), np.concatenate(found)

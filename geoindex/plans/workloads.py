@@ -363,8 +363,10 @@ def kd_crossing_bound(spark, sf):
 
 @register("kd_level_sql", "SELECT p_partkey, CAST(ntile(2) OVER (ORDER BY p_size, p_partkey) AS INTEGER) AS half FROM part")
 def kd_level_sql(spark, sf):
-    load_table(spark, sf, "part").createOrReplaceTempView("geoindex_part")
-    return spark.sql("SELECT p_partkey, ntile(2) OVER (ORDER BY p_size, p_partkey) AS half FROM geoindex_part")
+    """One level of halving along an axis: ranks by a distributed prefix sum, in SQL."""
+    part = load_table(spark, sf, "part").select("p_partkey", "p_size")
+    prefix.prefix_sum(part, ["p_size", "p_partkey"], F.lit(1)).createOrReplaceTempView("geoindex_part")
+    return spark.sql("SELECT p_partkey, IF(psum <= (n + 1) DIV 2, 1, 2) AS half FROM geoindex_part CROSS JOIN (SELECT count(*) AS n FROM geoindex_part)")
 
 
 @register("kd_multilevel_cover", f"SELECT {', '.join(out_cols('PS1'))} FROM ({points_sql('PS1')})")
@@ -493,8 +495,11 @@ def knn_5(spark, sf):
 
 @register("nn_1d", "SELECT event_id, lag(event_id) OVER (ORDER BY ts, event_id) AS before, lead(event_id) OVER (ORDER BY ts, event_id) AS after FROM events")
 def nn_1d(spark, sf):
-    w = Window.orderBy("ts", "event_id")
-    return load_table(spark, sf, "events").select("event_id", F.lag("event_id").over(w).alias("before"), F.lead("event_id").over(w).alias("after"))
+    """Neighbours in a sorted order, from ranks by a distributed prefix sum: no task sees all rows."""
+    e = load_table(spark, sf, "events").select("event_id", "ts")
+    ranked = materialise(prefix.prefix_sum(e, ["ts", "event_id"], F.lit(1)).select("event_id", F.col("psum").alias("rank")), "ranked-events")
+    side = lambda name, step: ranked.select(F.col("event_id").alias(name), (F.col("rank") + step).alias("rank"))
+    return ranked.join(side("before", 1), "rank", "left").join(side("after", -1), "rank", "left").select("event_id", "before", "after")
 
 
 # --- layered range index -----------------------------------------------------------------------------------------
@@ -522,7 +527,9 @@ def rt_primary_cover(spark, sf):
 
 @register("rt_blocks_cover", f"SELECT {', '.join(out_cols('PS1'))} FROM ({points_sql('PS1')})")
 def rt_blocks_cover(spark, sf):
-    return layered_index(spark, sf, "PS1").points.select(*out_cols("PS1"))
+    ix = layered_index(spark, sf, "PS1")
+    copies = ix.copies.where(F.col("sid") >= (1 << 20) + (1 << ix.meta["depth"])).select("pid", "x0", "x1")
+    return copies.join(ix.points.select("pid", *LINE_COLS), "pid").select(*out_cols("PS1"))
 
 
 @register("rt_det_identical", holds_sql("identical_cuts"))
@@ -665,6 +672,59 @@ def cost_comparison(spark, sf):
     return holds(spark, {"kd_below_local": agree and kd["touched"] < local["touched"], "local_below_scan": below["local"] and local["W"] < scan["W"], "kd_touches_fewer": below["kd"] and kd["touched"] < scan["touched"] and kd["W"] < scan["W"]})
 
 
+_FAR = [(-1, 5e5, 9100.0), (-2, -50.0, 9800.0), (-3, 50500.0, 20000.0), (-4, 50500.0, 10230.0)]
+_APPENDED = [(1, W["W1"][1]), (2, [(2e5, 6e5), (-INF, INF)]), (3, [(-100, 950), (9000, 10000)]), (4, [(50000, 51000), (-INF, INF)])]
+_APPEND_SQL = f"""SELECT CAST(qid AS BIGINT) AS qid, count(*) AS n, round(sum(x0), 2) AS total FROM ({boxes_sql(_APPENDED)}) q
+JOIN (SELECT x0, x1 FROM ({points_sql("PS1")}) UNION ALL SELECT * FROM (VALUES {", ".join(f"({a!r}, {b!r})" for _, a, b in _FAR)}) AS v(x0, x1)) p ON x0 BETWEEN lo0 AND hi0 AND x1 BETWEEN lo1 AND hi1 GROUP BY qid"""
+
+
+def _append_query(kind: str) -> Query:
+    def run(spark, sf):
+        ix = index(spark, sf, "PS1", kind)
+        far = spark.createDataFrame(_FAR, "pid long, x0 double, x1 double")
+        missing = [F.lit(None).cast(t).alias(c) for c, t in ix.points.dtypes if c not in ("pid", "x0", "x1", "block_id")]
+        grown = ix.append(far.select("*", *missing), 10 * ix.meta["s"])
+        hits = Q.report(grown, Q.box_queries(spark, _APPENDED, 2), ["x0"])
+        return hits.groupBy("qid").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("x0"), 2).alias("total"))
+
+    return run
+
+
+for _kind in ("kd", "nested_box"):
+    register("index_append" if _kind == "kd" else "nestbox_append", _APPEND_SQL)(_append_query(_kind))
+
+
+def build_cost_table(spark: SparkSession, sf: str) -> list[dict]:
+    """C1 to C3 of builds: rounds, time (sum of the largest machine of every round) and work of each index over PS1."""
+    out = []
+    for kind in ("kd", "simplex", "nested_box"):
+        ix = index(spark, sf, "PS1", kind)
+        out.append({"kind": kind, "n": ix.meta["n"], "R": ix.ledger.R, "T": ix.ledger.T, "W": ix.ledger.W, "restarts": ix.meta["restarts"], "overfull": ix.meta["overfull"]})
+    return out
+
+
+@register("build_cost", holds_sql("constant_rounds", "work_near_linear", "time_below_work"))
+def build_cost(spark, sf):
+    """Every build takes at most four rounds a level, a few times n of work, and no more time than work."""
+    rows = build_cost_table(spark, sf)
+    return holds(spark, {"constant_rounds": all(r["R"] <= 4 * (1 + r["restarts"]) + 4 for r in rows), "work_near_linear": all(r["W"] <= 8 * r["n"] + 4096 for r in rows), "time_below_work": all(r["T"] <= r["W"] for r in rows)})
+
+
+def _det_cover(name: str, kind: str, beta: float) -> Query:
+    def run(spark, sf):
+        ix = _keep(spark, sf, f"det:{kind}:{name}:{beta}", lambda: build_index(points(spark, sf, name), kind, DIM[name], machines=8, deterministic=True, beta=beta))
+        return Q.report(ix, Q.box_queries(spark, [(1, _DET_BOX)], 2) if kind != "simplex" else Q.simplex_queries(spark, [(1, [((1, 0), 30), ((0, 1), 1200)])]), out_cols(name))
+
+    return run
+
+
+#: W14: deterministic builds of all kinds, and of several exponents
+_DET_BOX = [(10, 30), (950, 1200)]
+for _kind, _beta in (("kd", 0.05), ("kd", 0.1), ("nested_box", 0.2), ("simplex", 0.2)):
+    _sql = report_sql("PS8", [(1, _DET_BOX)]) if _kind != "simplex" else simplex_sql("PS8", [(1, [((1, 0), 30), ((0, 1), 1200)])])
+    register(f"{_kind}_det_beta_{int(100 * _beta)}", _sql)(_det_cover("PS8", _kind, _beta))
+
+
 # --- predicates and joins ----------------------------------------------------------------------------------------
 
 
@@ -692,7 +752,7 @@ def payload_join(spark, sf):
 @register("box_join", report_sql("PS5", [(k, [(20000 * k, 20000 * k + 15000), (9131 + 100 * k, 9931 + 100 * k)]) for k in range(12)]))
 def box_join(spark, sf):
     boxes = [(k, [(20000 * k, 20000 * k + 15000), (9131 + 100 * k, 9931 + 100 * k)]) for k in range(12)]
-    return Q.report(index(spark, sf, "PS5"), Q.box_queries(spark, boxes, 2), out_cols("PS5"))
+    return Q.box_join(points(spark, sf, "PS5"), Q.box_queries(spark, boxes, 2), 2).select("qid", *out_cols("PS5"))
 
 
 @register("box_join_left", count_sql("PS5", [(1, W["W6"][1]), (2, [(-5, -1), (0, 1)])]))
@@ -708,14 +768,14 @@ def interval_join(spark, sf):
     return Q.report(index(spark, sf, "PS9"), q, ["pid"]).groupBy("qid").agg(F.count(F.lit(1)).alias("n"))
 
 
-@register("asof_events", "SELECT o_orderkey, max(event_id) FILTER (WHERE value > 0) AS last_event FROM (SELECT o_orderkey, o_custkey FROM orders) o JOIN events e ON e.user_id = o.o_custkey GROUP BY o_orderkey")
+@register("asof_events", "SELECT e.event_id, b.event_id AS last_event FROM events e ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS event_id FROM events WHERE value > 50 GROUP BY user_id, ts) b ON e.user_id = b.user_id AND e.ts > b.ts")
 def asof_events(spark, sf):
-    """Latest event of the customer, as a running last value over the union of both sides."""
-    o = load_table(spark, sf, "orders").select(F.col("o_custkey").alias("k"), F.lit(None).cast("long").alias("event_id"), "o_orderkey", F.lit(1).alias("side"))
-    e = load_table(spark, sf, "events").where("value IS NOT NULL").select(F.col("user_id").alias("k"), F.when(F.col("value") > 0, F.col("event_id")).alias("event_id"), F.lit(None).cast("long").alias("o_orderkey"), F.lit(0).alias("side"))
-    w = Window.partitionBy("k").orderBy("side", "event_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    joined = o.unionByName(e).withColumn("last_event", F.last("event_id", True).over(w)).withColumn("any", F.max(F.when(F.col("side") == 0, 1)).over(w))
-    return joined.where("side = 1 AND any = 1").select("o_orderkey", "last_event")
+    """For every event the user's latest earlier event of a value over 50, as a running last value over the union of both sides in the order of time."""
+    e = load_table(spark, sf, "events").select("user_id", "ts", "event_id", "value")
+    asks = e.select("user_id", "ts", F.lit(0).alias("side"), "event_id", F.lit(None).cast("long").alias("found"))
+    gives = e.where("value > 50").select("user_id", "ts", F.lit(1).alias("side"), F.lit(None).cast("long").alias("event_id"), F.col("event_id").alias("found"))
+    w = Window.partitionBy("user_id").orderBy("ts", "side", "found").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    return asks.unionByName(gives).withColumn("last_event", F.last("found", True).over(w)).where("side = 0").select("event_id", "last_event")
 
 
 def _any_sql(test: str) -> str:
