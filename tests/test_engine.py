@@ -206,3 +206,83 @@ def test_crossings_and_costs_are_of_whole_tables(spark):
     assert {(r["window"], r["method"]) for r in rows} == {(w, m) for w in ("W1", "W2", "W3", "W4") for m in ("scan", "local", "kd", "layered")}
     for w in ("W1", "W2", "W3", "W4"):
         assert len({r["k"] for r in rows if r["window"] == w}) == 1
+
+
+def _scanned(df):
+    """Rows that the scans of the points gave, from the metrics of the plan that ran."""
+    df.collect()
+    plan, rows = df._jdf.queryExecution().executedPlan(), 0
+    stack = [plan]
+    while stack:
+        node = stack.pop()
+        name = node.nodeName()
+        if name.startswith("AdaptiveSparkPlan"):
+            stack.append(node.executedPlan())
+            continue
+        if name.startswith("Scan parquet") and node.metrics().contains("numOutputRows"):
+            rows += node.metrics().apply("numOutputRows").value()
+        if "QueryStage" in name:
+            stack.append(node.plan())
+        kids = node.children()
+        stack += [kids.apply(k) for k in range(kids.size())]
+    return rows
+
+
+def test_queries_read_only_their_blocks(spark, tmp_path):
+    from geoindex.plans import query as Q
+    from geoindex.plans.index import build_index
+
+    rng = np.random.default_rng(3)
+    n = 400_000
+    x = rng.random((n, 2))
+    df = spark.createDataFrame(__import__("pandas").DataFrame({"pid": np.arange(n), "x0": x[:, 0], "x1": x[:, 1]}))
+    ix = build_index(df, "kd", 2, machines=64)
+    q = Q.box_queries(spark, [(1, [(0.4, 0.42), (0.4, 0.42)])], 2)
+    hits = Q.report(ix, q, ["pid"])
+    text = hits._jdf.queryExecution().toString()
+    assert "PushedFilters: [" in text and "In(block_id" in text or "EqualTo(block_id" in text
+    assert text.count("FileScan parquet") >= 1
+    want = {int(k) for k in np.flatnonzero(((x >= 0.4) & (x <= 0.42)).all(axis=1))}
+    assert {r["pid"] for r in hits.collect()} == want
+    assert _scanned(hits) < n / 2
+    _, blocks = Q._planned(ix, q)
+    assert 0 < len(blocks) < len(ix.blocks) / 4
+
+
+@pytest.mark.parametrize("kind", ["kd", "nested_box", "simplex"])
+def test_append_outside_the_box(spark, kind):
+    from geoindex.plans import query as Q
+    from geoindex.plans.index import build_index
+
+    rng = np.random.default_rng(4)
+    x = rng.random((400, 2))
+    make = lambda rows: spark.createDataFrame(rows, "pid long, x0 double, x1 double")
+    ix = build_index(make([(k, float(a), float(b)) for k, (a, b) in enumerate(x)]), kind, 2, machines=8)
+    for capacity in (10_000, 40):
+        grown = ix.append(make([(1000, 5.0, 5.0), (1001, 0.5, 0.5), (1002, -3.0, 0.5)]), capacity)
+        if kind == "simplex":
+            got = {r["pid"] for r in Q.report(grown, Q.simplex_queries(spark, [(1, [((-1, 0), -4.0)])]), ["pid"]).collect()}
+            assert got == {1000}
+            continue
+        boxes = [(1, [(4, 6), (4, 6)]), (2, [(-1, 2), (-1, 2)]), (3, [(-9, 9), (-9, 9)])]
+        got = {}
+        for r in Q.report(grown, Q.box_queries(spark, boxes, 2), ["pid"]).collect():
+            got.setdefault(r["qid"], set()).add(r["pid"])
+        assert got == {1: {1000}, 2: {*range(400), 1001}, 3: {*range(400), 1000, 1001, 1002}}
+        assert {r["qid"]: r["n"] for r in Q.count(grown, Q.box_queries(spark, boxes, 2)).collect()} == {1: 1, 2: 401, 3: 403}
+        if kind == "nested_box":
+            near = {r["qid"]: r["pid"] for r in Q.nn_search(grown, Q.nn_queries(spark, [(1, (4.9, 5.1)), (2, (-2.5, 0.5))])).collect()}
+            assert near == {1: 1000, 2: 1002}
+
+
+def test_deterministic_builds_use_weights_for_all_trees(spark):
+    from geoindex.plans.index import build_index
+
+    rng = np.random.default_rng(5)
+    x = rng.random((3000, 2)) ** 3
+    df = spark.createDataFrame([(k, float(a), float(b)) for k, (a, b) in enumerate(x)], "pid long, x0 double, x1 double")
+    for kind in ("simplex", "nested_box"):
+        for beta in (0.05, 0.2):
+            a, b = (build_index(df.repartition(k), kind, 2, machines=8, deterministic=True, beta=beta) for k in (2, 5))
+            assert a.tree.split == b.tree.split and a.points.count() == 3000
+            assert a.ledger.T <= a.ledger.W
