@@ -435,11 +435,13 @@ def _classes(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     return found, materialise(lone.union(rest.select("node", "n", "prefix", "bits").dropDuplicates(["node"])), "single")
 
 
-def _group_candidates(open_: DataFrame, bits: DataFrame, percent: int, block: int, most: int | None = None) -> DataFrame:
-    """Pairs (u, v) of other labels in the groups of (token, node, n, label, members) that the largest possible overlap leaves: small groups side by side, the others by trees (at most ``most`` pairs of a label in a traversal, if given)."""
-    few = arrow_map(open_.where(F.col("members") <= SMALL).repartition("token").sortWithinPartitions("token"), _side_by_side(percent), "u long, v long")
-    few = few.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
-    few = possible(materialise(few, "few"), bits, percent)
+def _group_candidates(open_: DataFrame, bits: DataFrame, percent: int, block: int, most: int | None = None, small: bool = True) -> DataFrame:
+    """Pairs (u, v) of other labels in the groups of (token, node, n, label, members) that the largest possible overlap leaves: small groups side by side (if asked for), the others by trees (at most ``most`` pairs of a label in a traversal, if given)."""
+    few = None
+    if small:
+        few = arrow_map(open_.where(F.col("members") <= SMALL).repartition("token").sortWithinPartitions("token"), _side_by_side(percent), "u long, v long")
+        few = few.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
+        few = possible(materialise(few, "few"), bits, percent)
     open_ = open_.where(F.col("members") > SMALL)
     # only sizes within the threshold meet: a size class meets itself and the next one
     size_class = F.floor(F.log(F.col("n")) / F.log(F.lit(100.0 / percent)) + 1e-9).cast("int")
@@ -458,7 +460,7 @@ def _group_candidates(open_: DataFrame, bits: DataFrame, percent: int, block: in
     key = ["token", "base", "i", "j"]
     pairs = arrow_map(cells.repartition(*key).sortWithinPartitions(*key), _candidates(percent, most), "u long, v long")
     pairs = pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
-    return materialise(pairs.union(few).distinct(), "late-pairs")
+    return materialise((pairs.union(few) if small else pairs).distinct(), "late-pairs")
 
 
 def _slim(docs: DataFrame) -> DataFrame:
@@ -572,11 +574,12 @@ def _components(docs: DataFrame, width: int, percent: int, block: int) -> tuple[
 
     # a few pairs of every label first, which joins most of what belongs together, then all that the bitmaps let through
     open_ = shared
-    for most in (*FEW_PAIRS, None):
+    for turn, most in enumerate((*FEW_PAIRS, None)):
         tagged = materialise(open_.select("token", "node", "n").join(_sized(label), "node", "left").withColumn("label", F.coalesce("label", "node")), "tagged")
         several = tagged.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("members")).where("lo < hi")
         open_ = materialise(tagged.join(several.select("token", "members"), "token").select("token", "node", "n", "label", "members"), "open")
-        pairs = _group_candidates(open_, bits, percent, block, most)
+        pairs = _group_candidates(open_, bits, percent, block, most, small=turn == 0)
+        open_ = open_.where(F.col("members") > SMALL)  # the small groups have been asked for all their pairs
         label = _labels(label, materialise(verified(pairs, docs, classes, width, percent), "links"))
 
     known = classes.join(_sized(label), "node", "left").withColumn("component", F.coalesce("label", "node")).drop("label")
