@@ -320,7 +320,7 @@ def _few(x: np.ndarray, y: np.ndarray, bound: np.ndarray, label: np.ndarray, mos
 
 
 def _side_by_side(percent: int):
-    """Pairs of all small groups (a single leaf each) of a partition sorted by token: other labels and near sizes only."""
+    """Pairs of all small groups (a single leaf each) of a partition sorted by token: other labels, near sizes and enough shingles left from the shared one on."""
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = None
@@ -334,11 +334,13 @@ def _side_by_side(percent: int):
             yield pairs(held)
 
     def pairs(table: pa.Table) -> pa.RecordBatch:
-        token, node, n, label = (table.column(c).to_numpy() for c in ("token", "node", "n", "label"))
+        token, node, n, label, at = (table.column(c).to_numpy() for c in ("token", "node", "n", "label", "at"))
         n = n.astype(np.int64)
+        left = n - at  # shingles from this one on, in the order of all: the first that two sets share bounds their overlap
         us, vs = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
         for d in range(1, min(SMALL, len(token))):
             ok = (token[d:] == token[:-d]) & (label[d:] != label[:-d]) & (100 * n[:-d] >= percent * n[d:]) & (100 * n[d:] >= percent * n[:-d])
+            ok &= (100 + percent) * np.minimum(left[:-d], left[d:]) >= percent * (n[:-d] + n[d:])
             us.append(node[:-d][ok])
             vs.append(node[d:][ok])
         return pa.RecordBatch.from_arrays([pa.array(np.concatenate(us)), pa.array(np.concatenate(vs))], ["u", "v"])
@@ -470,8 +472,8 @@ def _slim(docs: DataFrame) -> DataFrame:
 
 
 def _shared_tokens(single: DataFrame) -> DataFrame:
-    """(token, node, n, members) of the prefix shingles that several classes have; counts are summed before they are joined back."""
-    tokens = single.select(F.explode("prefix").alias("token"), "node", F.col("n").cast("int").alias("n"))
+    """(at, token, node, n, members) of the prefix shingles that several classes have, with their place in the prefix; counts are summed before they are joined back."""
+    tokens = single.select(F.posexplode("prefix").alias("at", "token"), "node", F.col("n").cast("int").alias("n"))
     counts = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
     return tokens.join(counts, "token")
 
@@ -575,9 +577,9 @@ def _components(docs: DataFrame, width: int, percent: int, block: int) -> tuple[
     # a few pairs of every label first, which joins most of what belongs together, then all that the bitmaps let through
     open_ = shared
     for turn, most in enumerate((*FEW_PAIRS, None)):
-        tagged = materialise(open_.select("token", "node", "n").join(_sized(label), "node", "left").withColumn("label", F.coalesce("label", "node")), "tagged")
+        tagged = materialise(open_.select("at", "token", "node", "n").join(_sized(label), "node", "left").withColumn("label", F.coalesce("label", "node")), "tagged")
         several = tagged.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("members")).where("lo < hi")
-        open_ = materialise(tagged.join(several.select("token", "members"), "token").select("token", "node", "n", "label", "members"), "open")
+        open_ = materialise(tagged.join(several.select("token", "members"), "token").select("at", "token", "node", "n", "label", "members"), "open")
         pairs = _group_candidates(open_, bits, percent, block, most, small=turn == 0)
         open_ = open_.where(F.col("members") > SMALL)  # the small groups have been asked for all their pairs
         label = _labels(label, materialise(verified(pairs, docs, classes, width, percent), "links"))
