@@ -20,8 +20,8 @@ import pyarrow.compute as pc
 from . import kernels as K
 from . import worker
 
-#: distinct words that a worker's cache holds before it is emptied; plain words encoded as one text
-CACHE_WORDS, TOGETHER = 150_000, 2000
+#: distinct words of one generation of a worker's cache, which holds two; plain words encoded as one text
+CACHE_WORDS, TOGETHER = 100_000, 2000
 #: how the vocabulary marks the end of a word
 WORD_END = "</w>"
 
@@ -57,6 +57,7 @@ class TokenCache:
         self.ends_word[[k for t, k in vocabulary.items() if t.endswith(WORD_END)]] = True
         self.special = [str(t.content) for t in self.tokenizer.get_added_tokens_decoder().values()]
         self._empty()
+        self.former = self.place, self.first, self.size, self.ids
 
     def _empty(self) -> None:
         self.place: dict[bytes, int] = {}
@@ -84,8 +85,25 @@ class TokenCache:
         more = np.fromiter(map(len, found), np.int64, len(found))
         return light + rest, np.concatenate([ids, np.fromiter(chain.from_iterable(found), np.uint32, int(more.sum()))]), np.concatenate([sizes, more])
 
+    def _turn(self) -> None:
+        """Begin a generation: words of the last one are taken over when they are met again, others are forgotten."""
+        self.former = self.place, self.first, self.size, self.ids
+        self._empty()
+
     def _add(self, words: list[bytes]) -> None:
-        order, ids, sizes = self._encode_words([w.decode() for w in words])
+        place, first, size, ids = self.former
+        known = [w for w in words if w in place]
+        if known:
+            at = np.fromiter(map(place.__getitem__, known), np.int64, len(known))
+            sizes = size[at]
+            inner = np.arange(int(sizes.sum())) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+            self._store(known, ids[np.repeat(first[at], sizes) + inner], sizes)
+            words = [w for w in words if w not in place]
+        if words:
+            order, ids, sizes = self._encode_words([w.decode() for w in words])
+            self._store([words[k] for k in order], ids, sizes)
+
+    def _store(self, words: list[bytes], ids: np.ndarray, sizes: np.ndarray) -> None:
         at, total = len(self.place), len(ids)
         while at + len(words) > len(self.first):
             self.first, self.size = np.resize(self.first, 2 * len(self.first)), np.resize(self.size, 2 * len(self.size))
@@ -95,7 +113,7 @@ class TokenCache:
         self.size[at : at + len(words)] = sizes
         self.ids[self.used : self.used + total] = ids
         self.used += total
-        self.place.update(zip([words[k] for k in order], range(at, at + len(words))))
+        self.place.update(zip(words, range(at, at + len(words))))
 
     def encode(self, col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all rows end to end (null: none), and the n+1 offsets."""
@@ -135,9 +153,11 @@ class TokenCache:
         used = np.zeros(len(coded.dictionary), bool)
         used[code] = True
         used = np.flatnonzero(used)
-        words = coded.dictionary.take(pa.array(used)).to_pylist()
+        _, bounds, store = coded.dictionary.buffers()
+        bounds, store = np.frombuffer(bounds, np.int64), store.to_pybytes()
+        words = [store[a:b] for a, b in zip(bounds[used].tolist(), bounds[used + 1].tolist())]
         if len(self.place) > CACHE_WORDS:
-            self._empty()
+            self._turn()
         new = [w for w in words if w not in self.place]
         if new:
             self._add(new)

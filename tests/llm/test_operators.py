@@ -6,10 +6,11 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from geoindex.llm import ann, jaccard, kernels, langid, licenses, mixing, packing, quality, token_files, toxicity, warc
+from geoindex.llm import ann, jaccard, kernels, langid, licenses, mixing, packing, quality, token_files, tokens, toxicity, warc
 from geoindex.llm.components import components
 from geoindex.llm.queries import vocabulary_path
 
@@ -266,6 +267,17 @@ def test_packing_and_token_files(spark, odd, empty):
         assert Counter((r["doc_id"], r["n_tokens"], r["ids_crc32"]) for r in rows) == want
 
 
+def test_token_cache_over_generations(monkeypatch):
+    monkeypatch.setattr(tokens, "CACHE_WORDS", 40)
+    cache = tokens.TokenCache(vocabulary_path())
+    rng = np.random.default_rng(3)
+    texts = [" ".join(f"{'aé&'[k % 3]}word{k}" for k in rng.zipf(1.3, 30).tolist() if k < 10**9) for _ in range(60)] + [None, "", "<|endoftext|> Word7"]
+    for at in range(0, len(texts), 4):
+        part = texts[at : at + 4]
+        ids, off = cache.encode(pa.array(part, pa.string()))
+        assert [ids[a:b].tolist() for a, b in zip(off, off[1:])] == [cache.tokenizer.encode(t or "", add_special_tokens=False).ids for t in part]
+
+
 def test_ranks_are_those_of_the_corpus(spark, odd, tmp_path):
     manifest = token_files.write_token_files(odd, vocabulary_path(), str(tmp_path), file_bytes=2000)
     assert manifest.count() > 1 and not list(tmp_path.glob("*.raw"))
