@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .common import fresh, materialise
+from .common import discard, fresh, materialise
 from .components import components
 from .worker import arrow_map, grouped_arrow_map
 
@@ -274,10 +274,10 @@ def _candidates(percent: int, most: int | None):
 
 
 def _group_pairs(table: pa.Table, edges: np.ndarray, percent: int, most: int | None) -> pa.RecordBatch:
-    """Pairs of the groups between ``edges``, by their trees."""
+    """Pairs of the groups between ``edges``, by their trees, and the tokens of groups that have more pairs than these."""
     n, label, side, i, j = (table.column(c).to_numpy() for c in ("n", "label", "side", "i", "j"))
     bits = [x.as_buffer() for x in table.column("bits")]
-    us, vs = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    us, vs, cut = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], []
     for g in range(len(edges) - 1):
         rows = np.arange(edges[g], edges[g + 1])
         m = _matrix([bits[r] for r in rows.tolist()])
@@ -296,14 +296,20 @@ def _group_pairs(table: pa.Table, edges: np.ndarray, percent: int, most: int | N
         else:
             continue
         if most is not None and len(x):
+            found = len(x)
             x, y = _few(x, y, bound, label, most)
+            if len(x) < found:
+                cut.append(rows[0])
         us.append(x)
         vs.append(y)
     # groups share many pairs
     node = table.column("node").to_numpy()
     u, v = (node[np.concatenate(x)] for x in (us, vs))
     u, v = np.unique(np.stack([np.minimum(u, v), np.maximum(u, v)]), axis=1)
-    return pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], ["u", "v"])
+    more = np.unique(table.column("token").to_numpy()[np.array(cut, np.int64)])
+    pairs, tokens = pa.nulls(len(u), pa.int64()), pa.nulls(len(more), pa.int64())
+    columns = [pa.concat_arrays([pa.array(u), tokens]), pa.concat_arrays([pa.array(v), tokens]), pa.concat_arrays([pairs, pa.array(more)])]
+    return pa.RecordBatch.from_arrays(columns, ["u", "v", "again"])
 
 
 def _few(x: np.ndarray, y: np.ndarray, bound: np.ndarray, label: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
@@ -416,8 +422,8 @@ def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, width: int,
     return arrow_map(both.select("u", "v", "_a", "_b"), test, "u long, v long").distinct()
 
 
-def _classes(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Classes (print, node, id, size) of equal shingle sets, and one row of signatures for each: (node, n, prefix, bits).
+def _classes(rows: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Classes (print, node, id, size) of equal shingle sets, one row of signatures for each: (node, n, prefix, bits), and the rows without signatures.
 
     node is the smallest doc_id of the class, or 64 bits of its fingerprint if
     doc_ids are null or shared by different sets. Rows that have no equal are
@@ -434,11 +440,14 @@ def _classes(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     lone = passing(full, "key", bits, keep=False).select((F.col("key") if clash else F.col("doc_id")).alias("node"), "n", "prefix", "bits")
     same = (F.col("print") == F.col("_print")) & F.col("doc_id").eqNullSafe(F.col("id"))
     rest = passing(full, "key", bits).join(found.select(F.col("print").alias("_print"), "id", "node"), same)
-    return found, materialise(lone.union(rest.select("node", "n", "prefix", "bits").dropDuplicates(["node"])), "single")
+    single = materialise(lone.union(rest.select("node", "n", "prefix", "bits").dropDuplicates(["node"])), "single")
+    slim = materialise(rows.select("doc_id", "mark", "n", "print"), "rows")
+    discard(rows)
+    return found, single, slim
 
 
-def _group_candidates(open_: DataFrame, bits: DataFrame, percent: int, block: int, most: int | None = None, small: bool = True) -> DataFrame:
-    """Pairs (u, v) of other labels in the groups of (token, node, n, label, members) that the largest possible overlap leaves: small groups side by side (if asked for), the others by trees (at most ``most`` pairs of a label in a traversal, if given)."""
+def _group_candidates(open_: DataFrame, bits: DataFrame, percent: int, block: int, most: int | None = None, small: bool = True) -> tuple[DataFrame, DataFrame]:
+    """Pairs (u, v) of other labels in the groups of (token, node, n, label, members) that the largest possible overlap leaves: small groups side by side (if asked for), the others by trees (at most ``most`` pairs of a label in a traversal, if given). Besides, the tokens of groups of which ``most`` held pairs back."""
     few = None
     if small:
         few = arrow_map(open_.where(F.col("members") <= SMALL).repartition("token").sortWithinPartitions("token"), _side_by_side(percent), "u long, v long")
@@ -458,11 +467,14 @@ def _group_candidates(open_: DataFrame, bits: DataFrame, percent: int, block: in
     up = f"transform(sequence(0, coalesce(upper, 1) - 1), k -> {cell.format(base='home', i='mine', j='-1 - k', side='0')})"
     down = f"transform(sequence(0, coalesce(lower, 1) - 1), k -> {cell.format(base='home - 1', i='k', j='-1 - mine', side='1')})"
     cells = dealt.select("token", "node", "n", "label", F.explode(F.expr(f"concat({within}, IF(upper IS NULL, slice({up}, 1, 0), {up}), IF(lower IS NULL, slice({down}, 1, 0), {down}))")).alias("cell"))
-    cells = cells.select("token", "node", F.col("n").cast("long").alias("n"), "label", "cell.*").join(bits.select("node", "bits"), "node")
+    nodes = materialise(open_.select("node").distinct(), "cell-nodes")
+    bits = bits.select("node", "bits").join(_sized(nodes), "node", "left_semi")
+    cells = cells.select("token", "node", F.col("n").cast("long").alias("n"), "label", "cell.*").join(bits, "node")
     key = ["token", "base", "i", "j"]
-    pairs = arrow_map(cells.repartition(*key).sortWithinPartitions(*key), _candidates(percent, most), "u long, v long")
-    pairs = pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
-    return materialise((pairs.union(few) if small else pairs).distinct(), "late-pairs")
+    found = materialise(arrow_map(cells.repartition(*key).sortWithinPartitions(*key), _candidates(percent, most), "u long, v long, again long"), "cell-pairs")
+    pairs = found.where("again IS NULL").select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
+    again = found.where("again IS NOT NULL").select(F.col("again").alias("token")).distinct()
+    return materialise((pairs.union(few) if small else pairs).distinct(), "late-pairs"), materialise(again, "again")
 
 
 def _slim(docs: DataFrame) -> DataFrame:
@@ -479,7 +491,7 @@ def _shared_tokens(single: DataFrame) -> DataFrame:
 
 
 def _neighbours(shared: DataFrame, percent: int) -> DataFrame:
-    """(u, v) of members next to each other in the order of (token, n, node), if their sizes are within the threshold.
+    """(u, v) of members next to each other in the order of (token, n, node), if their sizes are within the threshold and enough shingles are left from the shared one on.
 
     The order is cut into ranges of rows, so a token that most classes have lies
     in many tasks; the pairs across cuts are left to later steps.
@@ -488,27 +500,31 @@ def _neighbours(shared: DataFrame, percent: int) -> DataFrame:
     def pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = None
         for b in batches:
-            token, node, n = (b.column(c).to_numpy() for c in ("token", "node", "n"))
+            token, node, n, at = (b.column(c).to_numpy() for c in ("token", "node", "n", "at"))
             if held is not None:
-                token, node, n = (np.concatenate(x) for x in zip(held, (token, node, n)))
-            held = token[-1:], node[-1:], n[-1:]
-            ok = (token[1:] == token[:-1]) & (100 * n[:-1].astype(np.int64) >= percent * n[1:].astype(np.int64))
+                token, node, n, at = (np.concatenate(x) for x in zip(held, (token, node, n, at)))
+            held = token[-1:], node[-1:], n[-1:], at[-1:]
+            n = n.astype(np.int64)
+            left = n - at  # as in _side_by_side
+            ok = (token[1:] == token[:-1]) & (100 * n[:-1] >= percent * n[1:])
+            ok &= (100 + percent) * np.minimum(left[:-1], left[1:]) >= percent * (n[:-1] + n[1:])
             u, v = node[:-1][ok], node[1:][ok]
             yield pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v))], ["u", "v"])
 
     parts = int(shared.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     order = ["token", "n", "node"]
-    return arrow_map(shared.select(*order).repartitionByRange(parts, *order).sortWithinPartitions(*order), pairs, "u long, v long")
+    return arrow_map(shared.select(*order, "at").repartitionByRange(parts, *order).sortWithinPartitions(*order), pairs, "u long, v long")
 
 
 def _links(docs: DataFrame, width: int, percent: int, block: int) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Signature rows, classes, and every pair (u, v) of different classes that reaches the threshold."""
     docs = _slim(docs)
     rows = materialise(signatures(docs, width, percent, frequency_classes(docs, width)), "signatures")
-    classes, single = _classes(rows)
+    classes, single, rows = _classes(rows)
     shared = materialise(_shared_tokens(single).withColumn("label", F.col("node")), "shared")
     bits = materialise(passing(single.select("node", "n", "bits"), "node", id_filter(shared.select("node"))), "bitmaps")
-    return rows, classes, materialise(verified(_group_candidates(shared, bits, percent, block), docs, classes, width, percent), "links")
+    discard(single)
+    return rows, classes, materialise(verified(_group_candidates(shared, bits, percent, block)[0], docs, classes, width, percent), "links")
 
 
 def jaccard_links(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
@@ -551,11 +567,12 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
 def _components(docs: DataFrame, width: int, percent: int, block: int) -> tuple[DataFrame, DataFrame]:
     """Signature rows of (doc_id, mark, text), and the classes with the component of each."""
     rows = materialise(signatures(docs, width, percent, frequency_classes(docs, width)), "signatures")
-    classes, single = _classes(rows)
+    classes, single, rows = _classes(rows)
     shared = materialise(_shared_tokens(single).drop("members"), "shared")
     # signatures of the classes that still have a possible partner
     keep = id_filter(shared.select("node"))
     bits = materialise(passing(single.select("node", "n", "bits"), "node", keep), "bitmaps")
+    discard(single)
 
     # Neighbours by size in the groups first: the two partners of a class, and then the two pairs of two
     # components, that are neighbours in most groups. Most components come out of these few pairs.
@@ -580,9 +597,12 @@ def _components(docs: DataFrame, width: int, percent: int, block: int) -> tuple[
         tagged = materialise(open_.select("at", "token", "node", "n").join(_sized(label), "node", "left").withColumn("label", F.coalesce("label", "node")), "tagged")
         several = tagged.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("members")).where("lo < hi")
         open_ = materialise(tagged.join(several.select("token", "members"), "token").select("at", "token", "node", "n", "label", "members"), "open")
-        pairs = _group_candidates(open_, bits, percent, block, most, small=turn == 0)
-        open_ = open_.where(F.col("members") > SMALL)  # the small groups have been asked for all their pairs
+        pairs, again = _group_candidates(open_, bits, percent, block, most, small=turn == 0)
         label = _labels(label, materialise(verified(pairs, docs, classes, width, percent), "links"))
+        # all other groups have been asked for all their pairs
+        open_ = open_.where(F.col("members") > SMALL).join(_sized(again), "token", "left_semi")
+        if again.isEmpty():
+            break
 
     known = classes.join(_sized(label), "node", "left").withColumn("component", F.coalesce("label", "node")).drop("label")
     return rows, materialise(known, "class-components")
