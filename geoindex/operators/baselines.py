@@ -23,9 +23,10 @@ def scan(points: DataFrame, queries: DataFrame, d: int) -> DataFrame:
 
 def scan_cost(points: DataFrame, queries: DataFrame, d: int) -> DataFrame:
     """Per query: R = 1, T = points of the largest machine, W = all points, all machines touched."""
-    size = points.groupBy(F.spark_partition_id().alias("m")).agg(F.count(F.lit(1)).alias("c")).agg(F.max("c").alias("T"), F.sum("c").alias("W"), F.count(F.lit(1)).alias("touched"))
-    k = scan(points, queries, d).groupBy("qid").agg(F.count(F.lit(1)).alias("k"))
-    return queries.select("qid").join(k, "qid", "left").crossJoin(size).select("qid", F.lit(1).alias("R"), "T", "W", "touched", F.coalesce("k", F.lit(0)).alias("k"))
+    hit = F.coalesce(F.expr(_residual(d)).cast("long"), F.lit(0))
+    size = points.crossJoin(F.broadcast(queries)).groupBy("qid", F.spark_partition_id().alias("m")).agg(F.count(F.lit(1)).alias("c"), F.sum(hit).alias("k"))
+    found = size.groupBy("qid").agg(F.max("c").alias("T"), F.sum("c").alias("W"), F.count(F.lit(1)).alias("touched"), F.sum("k").alias("k"))
+    return queries.select("qid").join(found, "qid", "left").na.fill(0).select("qid", F.lit(1).alias("R"), "T", "W", "touched", "k")
 
 
 def local_trees(points: DataFrame, queries: DataFrame, d: int, kind: str = "kd") -> DataFrame:
@@ -35,6 +36,15 @@ def local_trees(points: DataFrame, queries: DataFrame, d: int, kind: str = "kd")
     with a null pid for every machine and query. A machine's points must fit its
     memory; with one partition this is the classical sequential structure.
     """
+    return _on_machines(points, queries, d, kind, False)
+
+
+def _on_machines(points: DataFrame, queries: DataFrame, d: int, kind: str, only_counts: bool) -> DataFrame:
+    """:func:`local_trees`; with ``only_counts`` (qid, machine, visited, tested, k) instead, the points counted where they are found.
+
+    A kd-tree is cut only where a query crosses it, with the visits of the whole
+    tree; points with a null or NaN coordinate belong to no cell of it.
+    """
     held = queries.toArrow()
     xs = [f"x{k}" for k in range(d)]
 
@@ -48,10 +58,16 @@ def local_trees(points: DataFrame, queries: DataFrame, d: int, kind: str = "kd")
             return
         x = np.stack([table.column(c).to_numpy() for c in xs], axis=1)
         pid = table.column("pid").to_numpy()
+        if kind == "kd" and (gone := np.isnan(x).any(1)).any():
+            x, pid = x[~gone], pid[~gone]
         h, me = id_hash(pid), TaskContext.get().partitionId()
         if kind == "kd":
-            tree = KdTree.build(x, h, x.min(0), x.max(0))
-        elif kind == "simplex":
+            for batch in held.combine_chunks().to_batches():
+                qids = batch.column("qid").to_numpy()
+                for rows, matrix in _query_matrix(batch, kind, d):
+                    yield from _kd_answers(x, pid, h, matrix, qids[rows], me, only_counts)
+            return
+        if kind == "simplex":
             lo, hi = x.min(0), x.max(0)
             tree = SimplexTree.build(x, h, SimplexTree.root_corners(lo, hi), scale=hi - lo)
         else:
@@ -67,17 +83,51 @@ def local_trees(points: DataFrame, queries: DataFrame, d: int, kind: str = "kd")
             for rows, matrix in _query_matrix(batch, kind, d):
                 got = tree.report(matrix)
                 visits = np.bincount(got["visited_query"], minlength=len(rows))
-                tested = np.zeros(len(rows), np.int64)
+                tested, k = np.zeros(len(rows), np.int64), np.zeros(len(rows), np.int64)
                 for q, node, inside in zip(got["query"], got["node"], got["inside"]):
                     own = by_leaf[edge[first[node]] : edge[last[node]]]
                     if not inside:
                         tested[q] += len(own)
                         own = own[_matches(kind, x[own], matrix[q], d)]
-                    yield _rows(np.full(len(own), qids[rows[q]]), pid[own], me, 0, 0)
-                for q in range(len(rows)):
-                    yield _rows(np.array([qids[rows[q]]]), [None], me, int(visits[q]), int(tested[q]))
-
-    return points.select("pid", *xs).mapInArrow(run, "qid long, pid long, machine int, visited long, tested long")
+                    k[q] += len(own)
+                    if not only_counts:
+                        yield _rows(np.full(len(own), qids[rows[q]]), pid[own], me, 0, 0)
+                yield from _work_rows(qids[rows], me, visits, tested, k, only_counts)
+
+    return points.select("pid", *xs).mapInArrow(run, "qid long, machine int, visited long, tested long, k long" if only_counts else "qid long, pid long, machine int, visited long, tested long")
+
+
+#: points of a batch that a machine sends
+SEND_ROWS = 1 << 16
+
+
+def _kd_answers(x: np.ndarray, pid: np.ndarray, h: np.ndarray, matrix: np.ndarray, qids: np.ndarray, machine: int, only_counts: bool) -> Iterator[pa.RecordBatch]:
+    """The points of one machine in a batch of boxes, and the work of each."""
+    got = KdTree.search(x, h, matrix)
+    size = got["last"] - got["first"]
+    crossed = np.flatnonzero(~got["inside"])
+    point = x[got["order"][got["first"][crossed]]]
+    box = matrix[got["query"][crossed]]
+    size[crossed] = ((point >= box[:, : x.shape[1]]) & (point <= box[:, x.shape[1] :])).all(1)
+    tested, k = np.bincount(got["query"][crossed], minlength=len(qids)), np.zeros(len(qids), np.int64)
+    np.add.at(k, got["query"], size)
+    for q in range(0 if only_counts else len(qids)):
+        mine = np.flatnonzero((got["query"] == q) & (size > 0))
+        at = np.repeat(got["first"][mine] - (np.cumsum(size[mine]) - size[mine]), size[mine])
+        own = got["order"][at + np.arange(len(at))]
+        for a in range(0, len(own), SEND_ROWS):
+            part = pid[own[a : a + SEND_ROWS]]
+            yield _rows(np.full(len(part), qids[q]), part, machine, 0, 0)
+    yield from _work_rows(qids, machine, got["visits"], tested, k, only_counts)
+
+
+def _work_rows(qids: np.ndarray, machine: int, visits: np.ndarray, tested: np.ndarray, k: np.ndarray, only_counts: bool) -> Iterator[pa.RecordBatch]:
+    if only_counts:
+        cols = [pa.array(qids, pa.int64()), pa.array(np.full(len(qids), machine), pa.int32()), *(pa.array(v, pa.int64()) for v in (visits, tested, k))]
+        yield pa.RecordBatch.from_arrays(cols, ["qid", "machine", "visited", "tested", "k"])
+        return
+    for q in range(len(qids)):
+        yield _rows(np.array([qids[q]]), [None], machine, int(visits[q]), int(tested[q]))
 
 
 def _rows(qid, pid, machine: int, visited: int, tested: int) -> pa.RecordBatch:
@@ -98,9 +148,9 @@ def _matches(kind: str, x: np.ndarray, query: np.ndarray, d: int) -> np.ndarray:
     return ok
 
 
-def local_cost(found: DataFrame) -> DataFrame:
-    """Per query of :func:`local_trees`: R = 1, T, W and machines touched."""
-    work = found.groupBy("qid", "machine").agg((F.sum("visited") + F.sum("tested") + F.count("pid")).alias("work"), F.count("pid").alias("k"))
+def local_cost(points: DataFrame, queries: DataFrame, d: int, kind: str = "kd") -> DataFrame:
+    """Per query of :func:`local_trees`: R = 1, T, W, machines touched and k; no point leaves its machine."""
+    work = _on_machines(points, queries, d, kind, True).withColumn("work", F.expr("visited + tested + k"))
     return work.groupBy("qid").agg(F.lit(1).alias("R"), F.max("work").alias("T"), F.sum("work").alias("W"), F.count(F.lit(1)).alias("touched"), F.sum("k").alias("k"))
 
 

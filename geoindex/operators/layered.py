@@ -60,8 +60,10 @@ class Layer:
         lo = np.searchsorted(v, x, side="left")
         hi = np.searchsorted(v, x, side="right")
         out = lo.copy()
-        for k in np.flatnonzero(hi > lo):
-            out[k] = lo[k] + np.searchsorted(t[lo[k] : hi[k]], h[k], side="left")
+        tied = np.flatnonzero(hi > lo)
+        for a in np.unique(lo[tied]).tolist():  # points that tie with a cut, all of one cut value together
+            rows = tied[lo[tied] == a]
+            out[rows] = a + np.searchsorted(t[a : hi[rows[0]]], h[rows], side="left")
         return out
 
     def between(self, sid: int, low: float, high: float) -> tuple[int, int]:
@@ -72,11 +74,21 @@ class Layer:
 
 @dataclass
 class LayeredIndex:
+    """``copies`` are the stored lists; None if they are made when a query asks for them, from ``base``, the table the last fan-out starts from."""
+
     d: int
     layers: list[Layer]
-    copies: DataFrame
+    copies: DataFrame | None
     points: DataFrame
     meta: dict
+    base: DataFrame | None = None
+
+    def lists(self, sids: np.ndarray | None = None) -> DataFrame:
+        """The rows of some lists, or of all."""
+        if self.copies is None:
+            xs = [f"x{k}" for k in range(self.d)]
+            return _fan_out(self.base, self.layers[-1], xs[-2], xs, self.meta["step"], sids)
+        return self.copies if sids is None else self.copies.where(F.col("sid").isin([int(s) for s in sids]))
 
 
 def _cuts(table: pa.Table, groups: dict[int, int], axis: str, s: int) -> Layer:
@@ -96,18 +108,21 @@ def _cuts(table: pa.Table, groups: dict[int, int], axis: str, s: int) -> Layer:
     return layer
 
 
-def build_layered(points: DataFrame, d: int, machines: int = 8, model: MachineModel | None = None, deterministic: bool = False, fanout: int = 2, seed: int = 42, max_d: int = 3) -> LayeredIndex:
+def build_layered(points: DataFrame, d: int, machines: int = 8, model: MachineModel | None = None, deterministic: bool = False, fanout: int = 2, seed: int = 42, max_d: int = 3, stored: bool = False, keep_lists: bool = True) -> LayeredIndex:
     """Build over (pid, x0.., payload); rows with null or NaN coordinates are left out.
 
     ``fanout`` 2**b keeps only every b-th level of structures (fewer copies, up
     to ``fanout`` siblings a level in queries). d over ``max_d`` is refused: the
-    copies grow by log n with every dimension.
+    copies grow by log n with every dimension. ``stored`` points are read from a
+    table and need not be written again. Without ``keep_lists`` (d > 1) only the
+    cuts are made, and a query makes the lists it asks for (:func:`layered_cost`).
     """
     if d > max_d:
         raise ValueError(f"{d} dimensions would need about log^{d - 1} n copies; raise max_d to allow it")
     step = int(math.log2(fanout))
     xs = [f"x{k}" for k in range(d)]
-    points = materialise(points.where(" AND ".join(f"{c} IS NOT NULL AND NOT isnan({c})" for c in xs)), "points")
+    points = points.where(" AND ".join(f"{c} IS NOT NULL AND NOT isnan({c})" for c in xs))
+    points = points if stored else materialise(points, "points")
     n = points.count()
     model = model or MachineModel(n, machines)
     current = points.select(F.lit(1).cast("long").alias("sid"), "pid", *xs)
@@ -122,14 +137,16 @@ def build_layered(points: DataFrame, d: int, machines: int = 8, model: MachineMo
             sample = current.join(F.broadcast(share), "sid").where(F.pmod(F.xxhash64(F.lit(0 if deterministic else seed), "pid"), F.lit(1 << 30)) < F.col("_p") * (1 << 30)).select("sid", "pid", axis)
         layer = _cuts(sample.toArrow(), groups, axis, model.s)
         layers.append(layer)
+        if axis == xs[-2] and not keep_lists:
+            return LayeredIndex(d, layers, None, points, {"n": n, "s": model.s, "m": model.m, "fanout": fanout, "step": step, "depth": layers[0].depth.get(1, 0)}, current)
         current = materialise(_fan_out(current, layer, axis, xs, step), "copies")
     parts = int(points.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     copies = materialise(current.repartitionByRange(parts, "sid", xs[-1]).sortWithinPartitions("sid", xs[-1]), "layered")
     return LayeredIndex(d, layers, copies, points, {"n": n, "s": model.s, "m": model.m, "fanout": fanout, "step": step, "depth": layers[0].depth.get(1, 0) if layers else 0})
 
 
-def _fan_out(points: DataFrame, layer: Layer, axis: str, xs: list[str], step: int) -> DataFrame:
-    """One copy of every point for each structure on its path; structure ids are paths, so no communication names them."""
+def _fan_out(points: DataFrame, layer: Layer, axis: str, xs: list[str], step: int, only: np.ndarray | None = None) -> DataFrame:
+    """One copy of every point for each structure on its path (of those in ``only``); structure ids are paths, so no communication names them."""
     shared = points.sparkSession.sparkContext.broadcast(layer)
 
     def copy(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -141,9 +158,10 @@ def _fan_out(points: DataFrame, layer: Layer, axis: str, xs: list[str], step: in
                 rows = np.flatnonzero(sid == g)
                 leaf, depth = layer.leaf(g, x[rows], h[rows]), layer.depth[g]
                 for up in {depth - (v.bit_length() - 1) for v in ancestors(0, depth, step)}:
-                    node = ((1 << depth) + leaf) >> up
-                    out = b.take(pa.array(rows))
-                    yield out.set_column(0, "sid", pa.array((g << 20) | node))
+                    own = (g << 20) | (((1 << depth) + leaf) >> up)
+                    asked = slice(None) if only is None else np.isin(own, only)
+                    out = b.take(pa.array(rows[asked]))
+                    yield out.set_column(0, "sid", pa.array(own[asked]))
 
     return points.select("sid", "pid", *xs).mapInArrow(copy, "sid long, pid long, " + ", ".join(f"{c} double" for c in xs))
 
@@ -153,22 +171,26 @@ def structures(index: LayeredIndex, queries: DataFrame) -> DataFrame:
     shared = queries.sparkSession.sparkContext.broadcast((index.layers, index.meta["step"]))
 
     def descend(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        layers, step = shared.value
         for b in batches:
-            rows, sids = [], []
-            for r in range(b.num_rows):
-                found = [1]
-                for k, layer in enumerate(layers):
-                    low, high = b.column(f"lo{k}")[r].as_py(), b.column(f"hi{k}")[r].as_py()
-                    found = [(g << 20) | node for g in found if g in layer.depth for node in _needed(layer, g, low, high, step)]
-                rows += [r] * len(found)
-                sids += found
-            yield b.take(pa.array(rows, pa.int64())).append_column("sid", pa.array(sids, pa.int64()))
+            yield _descend(*shared.value, b)
 
     fields = ", ".join(f"`{c}` {t}" for c, t in queries.dtypes)
     return queries.mapInArrow(descend, f"{fields}, sid long")
 
 
+def _descend(layers: list[Layer], step: int, b: pa.RecordBatch) -> pa.RecordBatch:
+    """A batch of queries with the structures that each needs."""
+    rows, sids = [], []
+    for r in range(b.num_rows):
+        found = [1]
+        for k, layer in enumerate(layers):
+            low, high = b.column(f"lo{k}")[r].as_py(), b.column(f"hi{k}")[r].as_py()
+            found = [(g << 20) | node for g in found if g in layer.depth for node in _needed(layer, g, low, high, step)]
+        rows += [r] * len(found)
+        sids += found
+    return b.take(pa.array(rows, pa.int64())).append_column("sid", pa.array(sids, pa.int64()))
+
+
 def _needed(layer: Layer, sid: int, low: float, high: float, step: int) -> list[int]:
     """Stored structures that cover the range: canonical nodes (or their stored descendants) and end leaves."""
     depth = layer.depth[sid]
@@ -207,10 +229,21 @@ def layered_count(index: LayeredIndex, queries: DataFrame) -> DataFrame:
 def layered_cost(index: LayeredIndex, queries: DataFrame) -> DataFrame:
     """Per query (d > 1): T (largest list), W (points tested and reported), lists touched and k.
 
-    A stored list is tested point by point here, where a sorted one would be cut by search.
+    A list is tested point by point here, where a sorted one would be cut by
+    search. A batch of few queries descends on the driver, and only the lists it
+    asks for are read (or made).
     """
+    from ..plans.query import LOCAL_QUERIES
+
     inside = F.expr(" AND ".join(f"x{k} BETWEEN lo{k} AND hi{k}" for k in range(index.d))).cast("long")
-    lists = structures(index, queries).join(index.copies, "sid").groupBy("qid", "sid").agg(F.count(F.lit(1)).alias("c"), F.sum(inside).alias("out"))
+    few = queries.limit(LOCAL_QUERIES + 1).toArrow()
+    asked, sids = structures(index, queries), None
+    if few.num_rows <= LOCAL_QUERIES:
+        parts = [_descend(index.layers, index.meta["step"], b) for b in few.combine_chunks().to_batches()]
+        table = pa.Table.from_batches(parts) if parts else few
+        if parts and len(table):
+            asked, sids = F.broadcast(queries.sparkSession.createDataFrame(table)), np.unique(table.column("sid").to_numpy())
+    lists = index.lists(sids).join(asked, "sid").groupBy("qid", "sid").agg(F.count(F.lit(1)).alias("c"), F.sum(inside).alias("out"))
     found = lists.groupBy("qid").agg(F.max(F.col("c") + F.col("out")).alias("T"), F.sum(F.col("c") + F.col("out")).alias("W"), F.count(F.lit(1)).alias("touched"), F.sum("out").alias("k"))
     return queries.select("qid").join(found, "qid", "left").na.fill(0)
 

@@ -59,9 +59,17 @@ def prefix_sum(df: DataFrame, order: Sequence[str], value: Column, name: str = "
 
 
 def dense_position(df: DataFrame, order: Sequence[str], name: str, parts: int | None = None) -> DataFrame:
-    """0-based position of every row in a total order: a prefix sum of ones."""
-    out = prefix_sum(df, order, F.lit(1).cast("long"), name, inclusive=False, parts=parts)
-    return out.select(F.col(name), *df.columns)
+    """0-based position of every row in a total order: its place in its sorted range partition, and the rows of those before.
+
+    The sorted table is moved and written once; the positions are a projection of it.
+    """
+    spark = df.sparkSession
+    parts = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    placed = materialise(df.repartitionByRange(parts, *order).sortWithinPartitions(*order).withColumn("_place", F.monotonically_increasing_id()), "placed")
+    placed = placed.withColumn("_part", F.shiftright("_place", 33).cast("int"))
+    offsets = _offsets(placed.groupBy("_part").agg(F.count(F.lit(1)).alias("_total")), "_total", None)
+    place = F.col("_place").bitwiseAND(F.lit((1 << 33) - 1))
+    return placed.join(F.broadcast(offsets), "_part").select((place + F.col("_offset")).alias(name), *df.columns)
 
 
 def tree_fold(df: DataFrame, value: Column, how: str, fanout: int = 4) -> DataFrame:

@@ -198,6 +198,41 @@ class KdTree(BoxTree):
             stack += [(tree.left[node], order[:half], at + 1), (tree.right[node], order[half:], at + 1)]
         return tree
 
+    @staticmethod
+    def search(x: np.ndarray, h: np.ndarray, queries: np.ndarray) -> dict[str, np.ndarray]:
+        """What :meth:`report` gives on the whole tree :meth:`build` makes (one point a leaf, cyclic axes), cutting only cells that a query crosses.
+
+        Cells are runs of ``order``, the rows dealt by all cuts so far: ``query``, ``first``, ``last``, ``inside`` of
+        the cells to read, and ``visits`` of every query. No node is kept, so the memory is that of the points.
+        """
+        n, d = x.shape
+        order, visits = np.arange(n), np.zeros(len(queries), np.int64)
+        first, last = np.zeros(min(n, 1), np.int64), np.full(min(n, 1), n)
+        lo, hi = (x.min(0)[None], x.max(0)[None]) if n else (np.zeros((0, d)), np.zeros((0, d)))
+        q = np.arange(len(queries)) if n else np.zeros(0, np.int64)
+        cell, at, out = np.zeros(len(q), np.int64), 0, []
+        while len(q):
+            visits += np.bincount(q, minlength=len(queries))
+            qlo, qhi = queries[q, :d], queries[q, d:]
+            apart = ((hi[cell] < qlo) | (lo[cell] > qhi)).any(1)
+            inside = ~apart & ((qlo <= lo[cell]) & (hi[cell] <= qhi)).all(1)
+            done = inside | (~apart & (last[cell] - first[cell] == 1))
+            out.append((q[done], first[cell[done]], last[cell[done]], inside[done]))
+            go = ~apart & ~done
+            cut, cell = np.unique(cell[go], return_inverse=True)
+            q, axis = q[go], at % d
+            first, last, lo, hi = first[cut], last[cut], lo[cut], hi[cut]
+            middle = first + (last - first + 1) // 2
+            _halve(order, x[:, axis], h, first, middle, last)
+            value = x[order[middle - 1], axis]
+            llast, lhi, rlo = middle, hi.copy(), lo.copy()
+            lhi[:, axis] = rlo[:, axis] = value
+            first, last = np.concatenate([first, middle]), np.concatenate([llast, last])
+            lo, hi = np.concatenate([lo, rlo]), np.concatenate([lhi, hi])
+            q, cell, at = np.concatenate([q, q]), np.concatenate([cell, cell + len(cut)]), at + 1
+        found = [np.concatenate(c) for c in zip(*out)] if out else [np.zeros(0, np.int64)] * 3 + [np.zeros(0, bool)]
+        return dict(zip(("query", "first", "last", "inside"), found)) | {"order": order, "visits": visits}
+
     def _make(self, name: str) -> np.ndarray:
         if name == "axis":
             return np.array([s[0] if s else 0 for s in self.split])
@@ -213,6 +248,27 @@ class KdTree(BoxTree):
         return (value > cut) | ((value == cut) & (h > self.array("cut_hash")[node]))
 
 
+#: rows of a cell from which its median is selected, not sorted
+SELECT_ROWS = 2048
+
+
+def _halve(order: np.ndarray, x: np.ndarray, h: np.ndarray, first: np.ndarray, middle: np.ndarray, last: np.ndarray) -> None:
+    """Deal the rows of every run so that the smaller ones by (coordinate, id hash) stand before its middle and their largest just there."""
+    small = last - first < SELECT_ROWS
+    for a, m, b in zip(*(v[~small].tolist() for v in (first, middle, last))):
+        own = order[a:b]
+        value = x[own]
+        cut = np.partition(value, m - a - 1)[m - a - 1]
+        left, ties = np.flatnonzero(value < cut), np.flatnonzero(value == cut)
+        ties = ties[np.argpartition(h[own[ties]], m - a - len(left) - 1)]
+        order[a:b] = own[np.concatenate([left, ties, np.flatnonzero(value > cut)])]
+    first, size = first[small], (last - first)[small]
+    run = np.repeat(np.arange(len(first)), size)
+    place = np.arange(len(run)) + np.repeat(first - (np.cumsum(size) - size), size)
+    own = order[place]
+    order[place] = own[np.lexsort((h[own], x[own], run))]
+
+
 class NestedBoxTree(BoxTree):
     """Cells are boxes or boxes without one inner box, all dyadic in the padded root, so aspect ratios stay at most 2.
 

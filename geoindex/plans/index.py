@@ -205,19 +205,20 @@ def _graft(tree: Tree, leaf: int, sub: Tree, level: int) -> None:
         tree.split[ids[k]] = sub.split[k]
 
 
-def build_index(points: DataFrame, kind: str, d: int, model: MachineModel | None = None, machines: int = 16, r: int | None = None, deterministic: bool = False, beta: float = 0.2, seed: int = 42, max_restarts: int = 8, **options) -> Index:
+def build_index(points: DataFrame, kind: str, d: int, model: MachineModel | None = None, machines: int = 16, r: int | None = None, deterministic: bool = False, beta: float = 0.2, seed: int = 42, max_restarts: int = 8, stored: bool = False, **options) -> Index:
     """Build a kd, simplex or nested_box index over (pid, x0.., payload).
 
     Rows with a null or NaN coordinate go to block -1 and never match. r is the
     number of leaves of a top tree: in the wide profile the wanted number of
     blocks (one level), in the strict profile s**(1/5) (or s**beta), recursing
-    until every block fits a machine.
+    until every block fits a machine. ``stored`` points are read from a table and
+    need not be written again.
     """
     if kind not in ("kd", "simplex", "nested_box"):
         raise ValueError("kind is kd, simplex or nested_box")
     xs = [f"x{k}" for k in range(d)]
-    points = materialise(points, "points")
-    valid = points.where(" AND ".join(f"{c} IS NOT NULL AND NOT isnan({c})" for c in xs))
+    points = points if stored else materialise(points, "points")
+    valid = points.select("pid", *xs).where(" AND ".join(f"{c} IS NOT NULL AND NOT isnan({c})" for c in xs))
     head = valid.agg(F.count(F.lit(1)), *[f(c) for c in xs for f in (F.min, F.max)]).first()
     n = head[0]
     model = model or MachineModel(n, machines)
@@ -275,10 +276,11 @@ def _draw(valid, tree, groups, kind, d, r, n, model, deterministic, seed, scale,
     """A sample of every active group, and its top tree."""
     xs = [f"x{k}" for k in range(d)]
     spark = valid.sparkSession
-    where = _located(valid, tree, list(groups), d) if len(tree) > 1 else valid.withColumn("_group", F.lit(0).cast("long"))
+    where = lambda df: _located(df, tree, list(groups), d) if len(tree) > 1 else df.withColumn("_group", F.lit(0).cast("long"))
     factor = 8.0 * r * r if model.profile == "strict" else 16.0 * r
     want = factor * math.log(max(2, n))
     if deterministic:
+        where = where(valid)
         out = {}
         size = min(4096, max(4 * r, 64))
         for g in groups:  # few groups: a level of a deterministic build has r of them
@@ -291,7 +293,9 @@ def _draw(valid, tree, groups, kind, d, r, n, model, deterministic, seed, scale,
         ledger.add("sample", {k: float(size) for k in range(len(groups))})
         return out
     share = spark.createDataFrame([(g, min(1.0, want / c)) for g, c in groups.items()], "_group long, _p double")
-    picked = where.join(F.broadcast(share), "_group").where(F.pmod(F.xxhash64(F.lit(seed), "pid"), F.lit(1 << 30)) < F.col("_p") * (1 << 30))
+    draw = F.pmod(F.xxhash64(F.lit(seed), "pid"), F.lit(1 << 30))
+    most = max(min(1.0, want / c) for c in groups.values())  # no group's share is larger, so fewer points descend the tree
+    picked = where(valid.where(draw < F.lit(most) * (1 << 30))).join(F.broadcast(share), "_group").where(draw < F.col("_p") * (1 << 30))
     got = picked.select("_group", "pid", *xs).toArrow()
     model.check_sample(len(got) * (d + 1) if model.profile == "strict" and options.get("enforce") else 0)
     ledger.add("sample", {0: float(len(got))})
@@ -353,14 +357,17 @@ def _finish(kind: str, d: int, tree: Tree, points: DataFrame, meta: dict, capaci
     xs = [f"x{k}" for k in range(d)]
     placed = locate(points, tree)
     parts = int(points.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    stored = materialise(placed.repartitionByRange(max(parts, min(len(blocks), 4 * parts)), "block_id").sortWithinPartitions("block_id", *xs), f"{kind}-blocks")
+    parts = max(parts, min(len(blocks), 4 * parts))
+    # ranges of block ids without a pass that samples them: blocks are of about one size
+    part = F.floor(F.greatest("block_id", F.lit(0)) * F.lit(min(1.0, parts / max(1, len(blocks))))).cast("int")
+    stored = materialise(placed.withColumn("_part", part).repartitionById(parts, "_part").drop("_part").sortWithinPartitions("block_id", *xs), f"{kind}-blocks")
     facts = stored.where("block_id >= 0").groupBy("block_id").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("pid", *xs)).alias("rep")).collect()
     ids = np.array([r["block_id"] for r in facts], np.int64)
     tree.add_counts(blocks[ids] if len(ids) else ids, np.array([r["n"] for r in facts], np.int64))
     if capacity and any(r["n"] > capacity for r in facts):
         full = {int(blocks[r["block_id"]]): r["n"] for r in facts if r["n"] > capacity}
         model = MachineModel(sum(r["n"] for r in facts), max(1, sum(r["n"] for r in facts) // capacity))
-        valid = points.where(" AND ".join(f"{c} IS NOT NULL AND NOT isnan({c})" for c in xs))
+        valid = points.select("pid", *xs).where(" AND ".join(f"{c} IS NOT NULL AND NOT isnan({c})" for c in xs))
         tops = _draw(valid, tree, full, kind, d, 4, model.n, model, False, meta.get("seed", 42), np.ones(d), {}, Ledger())
         for leaf, sub in tops.items():
             _graft(tree, leaf, sub, tree.level[leaf] + 1)

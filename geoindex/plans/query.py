@@ -194,9 +194,11 @@ def cost(index: Index, queries: DataFrame) -> DataFrame:
     """
     spark = queries.sparkSession
     sizes = spark.createDataFrame([(k, int(index.tree.count[node])) for k, node in enumerate(index.blocks)], "block_id int, cnt long")
-    cand = candidates(index, queries).join(F.broadcast(sizes), "block_id")
+    cand, blocks = _planned(index, queries)
+    crossed = cand.where("NOT inside")
     hit = F.expr(_residual(index.kind, index.d))
-    tested = cand.where("NOT inside").join(index.points, "block_id").groupBy("qid", "block_id").agg(F.sum(hit.cast("long")).alias("out"))
+    cand = cand.join(F.broadcast(sizes), "block_id")
+    tested = only_blocks(index.points, blocks).join(crossed, "block_id").groupBy("qid", "block_id").agg(F.sum(hit.cast("long")).alias("out"))
     work = cand.join(tested, ["qid", "block_id"], "left").withColumn("out", F.when(F.col("inside"), F.col("cnt")).otherwise(F.coalesce("out", F.lit(0))))
     work = work.withColumn("work", F.col("out") + F.when(F.col("inside"), 0).otherwise(F.col("cnt")))
     return work.groupBy("qid").agg(F.lit(2).alias("R"), (F.max("visited") + F.max("work")).alias("T"), (F.max("visited") + F.sum("work")).alias("W"), F.count(F.lit(1)).alias("touched"), F.sum("out").alias("k"), F.max("out").alias("k_max"))

@@ -47,17 +47,21 @@ def project_points(df: DataFrame, coords: Sequence[Column], pid: Column, payload
 LINEITEM = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate")
 
 
-def _lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """lineitem has no key: pid is the position in the order of all columns."""
+#: the point sets of lineitem
+OF_LINEITEM = ("PS1", "PS2", "PS3", "PS4", "PS9")
+
+
+def numbered_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """lineitem has no key: pid is the position in the order of all columns. The rows are stored, so all its point sets can share them."""
     df = load_table(spark, sf_dir, "lineitem").select(*LINEITEM)
     return dense_position(df, list(LINEITEM), "pid")
 
 
-def point_set(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """The named point sets on the given tables."""
+def point_set(spark: SparkSession, sf_dir: str, name: str, lineitem: DataFrame | None = None) -> DataFrame:
+    """The named point sets on the given tables; ``lineitem`` is the numbered table, if there is one already."""
     t = lambda x: load_table(spark, sf_dir, x)
-    if name in ("PS1", "PS2", "PS3", "PS4", "PS9"):
-        df = _lineitem(spark, sf_dir)
+    if name in OF_LINEITEM:
+        df = numbered_lineitem(spark, sf_dir) if lineitem is None else lineitem
         price, qty, ship = F.col("l_extendedprice"), F.col("l_quantity"), day("l_shipdate")
         coords = {"PS1": [price, ship], "PS2": [qty, price], "PS3": [qty, price, ship], "PS4": [F.col("l_discount"), F.col("l_tax")], "PS9": [price]}[name]
         return project_points(df, coords, F.col("pid"), LINEITEM[:4])

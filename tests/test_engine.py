@@ -286,3 +286,38 @@ def test_deterministic_builds_use_weights_for_all_trees(spark):
             a, b = (build_index(df.repartition(k), kind, 2, machines=8, deterministic=True, beta=beta) for k in (2, 5))
             assert a.tree.split == b.tree.split and a.points.count() == 3000
             assert a.ledger.T <= a.ledger.W
+
+
+def test_costs_of_batches_without_stored_lists(spark):
+    from geoindex.operators import baselines, layered
+
+    df = points_from_rows(spark, [*ROWS, *[(0.5, 0.5)] * 40], 2)
+    q = Q.box_queries(spark, [(1, [(0.2, 0.6), (0.1, 0.9)]), (2, [(-2, -1), (0, 1)]), (3, [(0, 1), (0, 1)])], 2)
+    spread = df.repartition(4, "pid")
+    rows = lambda df: {r["qid"]: r.asDict() for r in df.collect()}
+    scan, local = rows(baselines.scan_cost(spread, q, 2)), rows(baselines.local_cost(spread, q, 2))
+    found = baselines.local_trees(spread, q, 2).groupBy("qid").agg(F.count("pid").alias("k"), (F.sum("visited") + F.sum("tested") + F.count("pid")).alias("W"), F.count_distinct("machine").alias("touched"))
+    assert {k: (r["k"], r["W"], r["touched"]) for k, r in rows(found).items()} == {k: (r["k"], r["W"], r["touched"]) for k, r in local.items()}
+    assert all(r["W"] == 342 and r["touched"] == 4 for r in scan.values())
+    kept, made = (layered.build_layered(df, 2, machines=4, keep_lists=k) for k in (True, False))
+    assert made.copies is None and rows(layered.layered_cost(kept, q)) == rows(layered.layered_cost(made, q))
+    assert sorted(kept.lists().select("sid", "pid").collect()) == sorted(made.lists().select("sid", "pid").collect())
+    kd = rows(Q.cost(I.build_index(df, "kd", 2, machines=4), q))
+    costs = [scan, local, kd, rows(layered.layered_cost(made, q))]
+    inside = sum(0.2 <= a <= 0.6 and 0.1 <= b <= 0.9 for a, b in ROWS[:300]) + 40
+    assert all([c.get(k, {"k": 0})["k"] for k in (1, 2, 3)] == [inside, 0, 340] for c in costs)
+
+
+@pytest.mark.parametrize("parts", [1, 7])
+def test_positions_of_a_total_order(spark, parts):
+    rows = [((k * 37) % 101, None if k % 9 == 0 else k % 5) for k in range(400)]
+    got = prefix.dense_position(spark.createDataFrame(rows, "a long, b long").repartition(5), ["a", "b"], "pid", parts).collect()
+    assert [r["pid"] for r in sorted(got, key=lambda r: r["pid"])] == list(range(400))
+    assert [(r["a"], r["b"]) for r in sorted(got, key=lambda r: r["pid"])] == sorted(rows, key=lambda r: (r[0], -1 if r[1] is None else r[1]))
+
+
+def test_point_sets_of_lineitem_share_one_table(spark):
+    from geoindex.plans import workloads as Wl
+
+    a, b = (set(Wl.points(spark, SF, name).inputFiles()) for name in ("PS1", "PS2"))
+    assert a and a == b

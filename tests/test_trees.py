@@ -177,3 +177,55 @@ def test_simplex_edge_rules_agree_on_points():
     for rule in ("longest", "test_lines"):
         tree = SimplexTree.build(x, h, SimplexTree.root_corners(lo, hi), scale=hi - lo, edge_rule=rule)
         assert len(np.unique(tree.assign(x, h))) == len(x)
+
+
+@pytest.mark.parametrize("rows", [2, 64, 2048])
+def test_search_cuts_as_the_whole_tree(monkeypatch, rows):
+    from geoindex.operators import trees
+
+    monkeypatch.setattr(trees, "SELECT_ROWS", rows)  # medians by selection and by sorting
+    rng = np.random.default_rng(rows)
+    for x in [*SETS.values(), rng.random((900, 3)), rng.integers(0, 4, (900, 1)).astype(float), np.repeat(rng.random((60, 2)), 15, axis=0)]:
+        d, h = x.shape[1], id_hash(rng.permutation(len(x)))
+        ends = np.sort(x[rng.integers(0, len(x), (6, 2))], axis=1)
+        boxes = np.concatenate([ends[:, 0], ends[:, 1]], axis=1)
+        boxes[0] = [-np.inf] * d + [np.inf] * d
+        boxes[1] = [-9.0] * d + [-8.0] * d
+        whole = KdTree.build(x, h, x.min(0), x.max(0))
+        want, leaf = whole.report(boxes), whole.assign(x, h)
+        got = KdTree.search(x, h, boxes)
+        assert got["visits"].tolist() == np.bincount(want["visited_query"], minlength=len(boxes)).tolist()
+        assert sorted(got["order"].tolist()) == list(range(len(x)))
+        order, first, last = whole.leaf_span()
+        for q in range(len(boxes)):
+            for inside in (True, False):
+                a = [r for f, t, k, i in zip(got["first"], got["last"], got["query"], got["inside"]) if k == q and i == inside for r in got["order"][f:t].tolist()]
+                nodes = want["node"][(want["query"] == q) & (want["inside"] == inside)]
+                b = [r for v in nodes for r in np.flatnonzero(np.isin(leaf, order[first[v] : last[v]])).tolist()]
+                assert sorted(a) == sorted(b)
+
+
+def test_search_of_many_points_keeps_no_nodes():
+    """A machine's share of a large table: the whole tree of 1.5 million points takes minutes and gigabytes."""
+    import time
+
+    rng = np.random.default_rng(8)
+    x = np.stack([np.round(rng.random(1_500_000) * 1e5, 2), rng.integers(9000, 11000, 1_500_000).astype(float)], 1)
+    boxes = np.array([[5e4, 10227, 51000, 10258], [1e4, 9496, 9e4, 11322], [5e4, -np.inf, 50500, np.inf]])
+    began = time.process_time()
+    got = KdTree.search(x, id_hash(np.arange(len(x))), boxes)
+    assert time.process_time() - began < 20
+    size = np.where(got["inside"], got["last"] - got["first"], 0)
+    crossed = ~got["inside"]
+    at, box = x[got["order"][got["first"][crossed]]], boxes[got["query"][crossed]]
+    size[crossed] = ((at >= box[:, :2]) & (at <= box[:, 2:])).all(1)
+    assert np.bincount(got["query"], size).tolist() == [((x >= b[:2]) & (x <= b[2:])).all(1).sum() for b in boxes]
+
+
+def test_layered_leaves_of_tied_points():
+    rng = np.random.default_rng(4)
+    value, tie = np.array([1.0, 1.0, 2.0, 2.0, 2.0, 5.0]), np.sort(rng.integers(0, 1 << 40, 6).astype(np.uint64))
+    layer = layered.Layer({1: 3}, {1: value}, {1: tie})
+    x, h = rng.integers(0, 7, 500).astype(float), rng.integers(0, 1 << 40, 500).astype(np.uint64)
+    want = [next((k for k in range(6) if (x[r], h[r]) <= (value[k], tie[k])), 6) for r in range(500)]
+    assert layer.leaf(1, x, h).tolist() == want
