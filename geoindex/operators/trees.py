@@ -242,6 +242,24 @@ class KdTree(BoxTree):
             return np.array([s[2] if s else 0 for s in self.split], np.uint64)
         return super()._make(name)
 
+    def assign(self, x: np.ndarray, h: np.ndarray, start: np.ndarray | int = 0) -> np.ndarray:
+        """As in all trees; looks at one coordinate a level, and at the hash of ties only. A node has two children or none."""
+        left, right, axis, cut, cut_hash = (self.array(c) for c in ("left", "right", "axis", "cut", "cut_hash"))
+        flat, out = np.ascontiguousarray(x).ravel(), np.full(len(x), start, np.int64)
+        active = np.flatnonzero(left[out] >= 0)
+        node = out[active]
+        while len(active):
+            value, at = flat[active * self.d + axis[node]], cut[node]
+            go = value > at
+            tied = np.flatnonzero(value == at)
+            go[tied] = h[active[tied]] > cut_hash[node[tied]]
+            node = np.where(go, right[node], left[node])
+            inner = left[node] >= 0
+            if not inner.all():
+                out[active[~inner]] = node[~inner]
+                active, node = active[inner], node[inner]
+        return out
+
     def goes_right(self, node: np.ndarray, x: np.ndarray, h: np.ndarray) -> np.ndarray:
         value = x[np.arange(len(x)), self.array("axis")[node]]
         cut = self.array("cut")[node]

@@ -333,17 +333,20 @@ def _count(valid: DataFrame, tree: Tree, tops: dict[int, Tree], d: int) -> tuple
         from pyspark import TaskContext
 
         tree, tops = shared.value
-        machine = TaskContext.get().partitionId()
+        seen, total = 0, {g: np.zeros(len(top), np.int64) for g, top in tops.items()}
         for b in batches:
-            yield pa.RecordBatch.from_arrays([pa.array([-1]), pa.array([machine]), pa.array([b.num_rows])], ["g", "leaf", "c"])
+            seen += b.num_rows
             x, pid = _batch_xyz(b, d)
             h = id_hash(pid)
             group = tree.assign(x, h)
-            for g in np.unique(group).tolist():
+            for g in np.flatnonzero(np.bincount(group, minlength=len(tree))).tolist():
                 if g in tops:
-                    rows = group == g
-                    leaf, c = np.unique(tops[g].assign(x[rows], h[rows]), return_counts=True)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(leaf), g)), pa.array(leaf), pa.array(c)], ["g", "leaf", "c"])
+                    rows = slice(None) if len(tree) == 1 else np.flatnonzero(group == g)
+                    total[g] += np.bincount(tops[g].assign(x[rows], h[rows]), minlength=len(tops[g]))
+        yield pa.RecordBatch.from_arrays([pa.array([-1]), pa.array([TaskContext.get().partitionId()]), pa.array([seen])], ["g", "leaf", "c"])
+        for g, c in total.items():
+            leaf = np.flatnonzero(c)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(leaf), g)), pa.array(leaf), pa.array(c[leaf])], ["g", "leaf", "c"])
 
     out: dict[int, dict[int, int]] = {}
     for g, leaf, c in valid.mapInArrow(count, "g long, leaf long, c long").groupBy("g", "leaf").agg(F.sum("c")).collect():

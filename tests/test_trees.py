@@ -229,3 +229,16 @@ def test_layered_leaves_of_tied_points():
     x, h = rng.integers(0, 7, 500).astype(float), rng.integers(0, 1 << 40, 500).astype(np.uint64)
     want = [next((k for k in range(6) if (x[r], h[r]) <= (value[k], tie[k])), 6) for r in range(500)]
     assert layer.leaf(1, x, h).tolist() == want
+
+
+def test_kd_descent_as_by_its_rule():
+    rng = np.random.default_rng(9)
+    for x in SETS.values():
+        h = id_hash(np.arange(len(x)))
+        tree = KdTree.build(x, h, x.min(0), x.max(0), 3)
+        for at, p in enumerate([*x, *(rng.random((5, 2)) * 9)]):
+            node = 0
+            while tree.left[node] >= 0:
+                right = tree.goes_right(np.array([node]), p[None], id_hash(np.array([at])))[0]
+                node = tree.right[node] if right else tree.left[node]
+            assert tree.assign(p[None], id_hash(np.array([at]))).tolist() == [node]
